@@ -11,10 +11,11 @@ of 22, 21 and 21 bits, each a word of the Golay code with zeros above.  Of at mo
 
 * 0 and at most 2: keys are the exact segment with each index of the other
   segment's list (both sides hold the lists, which meet at distance 2), or
-* 1 and 1: keys are pairs of indices; a fingerprint is filed under its own pair and
-  looked up under all pairs of its lists (a neighbour's index is in the list).
+* 1 and at most 2, the former in segment 0 or 1: keys are again a segment and an index
+  of the next one's list; a fingerprint is filed under the segment as it is and looked up
+  under each with one more bit set (of two segments one bit apart, one becomes the other).
 
-So no link is missed.  Links are found in two passes that never list all pairs of a
+So no link is missed, and a key has 33 bits or more, which keeps chance meetings rare.  Links are found in two passes that never list all pairs of a
 group: (1) every fingerprint is compared with one leader of each of its keys, the
 one that most documents have, and components are taken; (2) only keys that then
 still hold several components are joined, and only pairs of different components
@@ -41,6 +42,8 @@ from .components import connected_components
 SHINGLE = 4
 MAX_BITS = 4
 SEED = 42
+#: Fingerprints whose keys one task makes.
+ROWS_A_TASK = 5000
 #: (shift, bits) of the three segments.
 SEGMENTS = ((0, 22), (22, 21), (43, 21))
 
@@ -88,11 +91,10 @@ def fuzzy_keys(fps):
     64-bit keys, and whether the fingerprint is filed under the key or only looks it up."""
     import numpy as np
 
-    from .golay import index_lists, index_table
+    from .golay import index_lists
 
     parts = [((fps >> np.uint64(shift)) & np.uint64((1 << bits) - 1)).astype(np.int64) for shift, bits in SEGMENTS]
     lists = [index_lists(p, bits) for p, (_, bits) in zip(parts, SEGMENTS)]
-    own = [index_table()[p].astype(np.int64) for p in parts]
     owner, key, filed = [], [], []
     for i in range(3):
         for j in range(3):
@@ -101,16 +103,17 @@ def fuzzy_keys(fps):
                 owner.append(rows)
                 key.append(((i * 3 + j) << 40) | (parts[i][rows] << 12) | lists[j][rows, at])
                 filed.append(np.ones(len(rows), dtype=bool))
-    for i, j in ((0, 1), (0, 2), (1, 2)):  # both within 1
-        for a in range(lists[i].shape[1]):
-            for rows in [np.nonzero(lists[i][:, a] >= 0)[0]]:
-                if len(rows):
-                    r, at = np.nonzero(lists[j][rows] >= 0)
-                    src = rows[r]
-                    x, y = lists[i][src, a], lists[j][src, at]
-                    owner.append(src)
-                    key.append(((16 + i * 3 + j) << 40) | (x << 12) | y)
-                    filed.append((x == own[i][src]) & (y == own[j][src]))
+    for i, j in ((0, 1), (1, 2)):  # segment i one bit apart, segment j within 2
+        rows, at = np.nonzero(lists[j] >= 0)
+        index = lists[j][rows, at]
+        owner.append(rows)
+        key.append(((16 + i) << 40) | (parts[i][rows] << 12) | index)
+        filed.append(np.ones(len(rows), dtype=bool))
+        for bit in range(SEGMENTS[i][1]):
+            unset = (parts[i][rows] >> bit & 1) == 0
+            owner.append(rows[unset])
+            key.append(((16 + i) << 40) | ((parts[i][rows[unset]] | 1 << bit) << 12) | index[unset])
+            filed.append(np.zeros(int(unset.sum()), dtype=bool))
     return np.concatenate(owner), np.concatenate(key), np.concatenate(filed)
 
 
@@ -140,7 +143,8 @@ def fingerprint_components(prints: DataFrame, max_bits: int = MAX_BITS) -> DataF
     """(v, root) for the fingerprints of ``prints`` (fp, docs) that have a link."""
     if not 0 <= max_bits <= MAX_BITS:
         raise ValueError(f"max_bits must be 0 to {MAX_BITS}: the keys promise no more")
-    rows = _keyed(prints)
+    # a row becomes some 150: deal the small table out by its size first
+    rows = _keyed(prints.repartition(max(8, prints.count() // ROWS_A_TASK), "fp"))
     leaders = rows.groupBy("key").agg(
         F.max(F.when(F.col("filed"), F.struct("docs", "fp"))).alias("lead"), F.count(F.lit(1)).alias("n"),
     ).where("n > 1 and lead is not null").select(F.col("key").alias("k"), F.col("lead.fp").alias("leader"))
