@@ -149,7 +149,8 @@ def fingerprint_components(prints: DataFrame, max_bits: int = MAX_BITS) -> DataF
         F.max(F.when(F.col("filed"), F.struct("docs", "fp"))).alias("lead"), F.count(F.lit(1)).alias("n"),
     ).where("n > 1 and lead is not null").select(F.col("key").alias("k"), F.col("lead.fp").alias("leader"))
     leaders = materialise(leaders, "simhash-leaders")
-    shared = materialise(rows.join(leaders, F.col("key") == F.col("k")).select("key", "fp", "filed", "leader"), "simhash-rows")
+    # the same kind of join at every size, whatever the leaders weigh
+    shared = materialise(rows.join(leaders.hint("merge"), F.col("key") == F.col("k")).select("key", "fp", "filed", "leader"), "simhash-rows")
     first = shared.where(F.col("fp") != F.col("leader")).where(_near("fp", "leader", max_bits))
     labels = connected_components(first.select(F.col("fp").alias("a"), F.col("leader").alias("b")))
 
