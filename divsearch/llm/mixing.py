@@ -152,7 +152,8 @@ def mix_plan(
         if left.isEmpty():
             break
         # what is still wanted comes from later, smaller documents
-        rest = left.select("s", F.col("left").alias("budget"), (F.col("cut") + 1).alias("lo"), F.floor("left").alias("most"))
+        rest = materialise(
+            left.select("s", F.col("left").alias("budget"), (F.col("cut") + 1).alias("lo"), F.floor("left").alias("most")), "mix-rest")
         pool = sizes.join(rest, sizes["source"].eqNullSafe(F.col("s"))).where("h >= lo and size <= most").select("source", "size", "h")
         budgets, bounds = rest.select("s", "budget"), rest.select("s", "lo", "most")
         # sources whose later small documents all fit end here with one open rule
