@@ -2,20 +2,17 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 import uuid
-import zipfile
-from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..shipping import ship_code  # noqa: F401  (used by the operators)
+
 #: ASCII white space: space and U+0009 to U+000D (fixed values of the contracts).
 SPACE_CHARS = " \t\n\x0b\x0c\r"
 
-_shipped: set[str] = set()
-
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -46,24 +43,6 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def ship_code(spark: SparkSession) -> None:
-    """Give executors this package (once per application)."""
-    sc = spark.sparkContext
-    if sc.applicationId in _shipped:
-        return
-    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    fd, path = tempfile.mkstemp(prefix="divsearch-", suffix=".zip")
-    os.close(fd)
-    with zipfile.ZipFile(path, "w") as z:
-        for folder, _, files in os.walk(root):
-            for f in sorted(files):
-                if f.endswith(".py"):
-                    full = os.path.join(folder, f)
-                    z.write(full, os.path.relpath(full, os.path.dirname(root)))
-    sc.addPyFile(path)
-    _shipped.add(sc.applicationId)
-
-
 def crc_mod(key: str, mod: int) -> Column:
     """crc32 of the key written as text, modulo ``mod``; a null key counts as ''."""
     return F.crc32(F.coalesce(F.col(key).cast("string"), F.lit("")).cast("binary")) % mod
@@ -77,13 +56,3 @@ def mix64(*cols: Column, seed: int = 0) -> Column:
 def word_count(text: Column) -> Column:
     """Number of runs of characters that are not ASCII white space; null is 0."""
     return F.coalesce(F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("long")
-
-
-def bounded_sample(df: DataFrame, key: str, n: int, seed: int = 0) -> DataFrame:
-    """At most ``n`` rows, those of the smallest hash of ``key``: the same at each
-    run and on any partitioning.  Used only to fit models; ``n`` is a parameter."""
-    return df.orderBy(mix64(F.col(key), seed=seed), F.col(key)).limit(n)
-
-
-def any_of(conds: list[Column]) -> Column:
-    return reduce(lambda a, b: a | b, conds)
