@@ -2,21 +2,41 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from functools import wraps
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 LETTERS = "abcdefghijklmnopqrstuvwxyz"
 
 
+def stored(make: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+    """Vectors are written once (a checkpoint in the shared folder) before they are indexed:
+    else every use of a coordinate would repeat the expressions that made the array."""
+    @wraps(make)
+    def run(*args, **options) -> DataFrame:
+        from .tables import cut_lineage
+
+        return cut_lineage(make(*args, **options))
+
+    return run
+
+
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def smoothed(counts: list[Column], alpha: float = 1.0) -> Column:
     """Counts plus alpha each, as shares of their sum."""
-    up = [c.cast("double") + F.lit(alpha) for c in counts]
-    whole = F.aggregate(F.array(*up), F.lit(0.0), lambda a, x: a + x)
-    return F.transform(F.array(*up), lambda x: x / whole)
+    return shares(F.array(*[c.cast("double") + F.lit(alpha) for c in counts]))
+
+
+def shares(values: Column) -> Column:
+    """An array over its sum.  The fold over one element binds the array to a variable, so
+    that it is made once and not for every element."""
+    whole = lambda a: F.aggregate(a, F.lit(0.0), lambda s, y: s + y)
+    return F.aggregate(F.array(values), F.array().cast("array<double>"), lambda _, a: F.transform(a, lambda x: x / whole(a)))
 
 
 def letter_counts(text: Column) -> list[Column]:
@@ -24,6 +44,7 @@ def letter_counts(text: Column) -> list[Column]:
     return [F.char_length(text) - F.char_length(F.translate(text, c + c.upper(), "")) for c in LETTERS]
 
 
+@stored
 def letter_hist(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """26-letter distributions of texts (id, vec)."""
     return df.select(F.col(id_col).cast("bigint").alias("id"), smoothed(letter_counts(F.col(text_col))).alias("vec"))
@@ -32,8 +53,11 @@ def letter_hist(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 def positions(df: DataFrame, order: list[str]) -> DataFrame:
     """Add ``pos``, the global row number from 0, without gathering rows in one task: range
     partition, number inside partitions, add the broadcast sizes of those before."""
-    placed = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__p", F.spark_partition_id()).withColumn(
-        "__m", F.monotonically_increasing_id())
+    from .tables import cut_lineage
+
+    # cut: numbers and sizes must come from one and the same partitioning
+    placed = cut_lineage(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__p", F.spark_partition_id()).withColumn(
+        "__m", F.monotonically_increasing_id()))
     inner = F.col("__m") - F.shiftleft(F.col("__p").cast("long"), 33)
     sizes = placed.groupBy("__p").count()
     before = F.coalesce(F.sum("count").over(Window.orderBy("__p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
@@ -64,6 +88,7 @@ def windows_of(rows: DataFrame, categories: int, width: int, step: int) -> DataF
     return per.select("id", F.array(*[F.coalesce(F.col("m")[c], F.lit(0)) for c in range(categories)]).alias("counts"))
 
 
+@stored
 def ship_windows(spark: SparkSession, sf_dir: str, width: int = 500, step: int = 10) -> DataFrame:
     """72-category distributions over sliding row windows of line items in shipping order."""
     items = positions(read(spark, sf_dir, "lineitem").select(*SHIP_ORDER, "l_returnflag", "l_linestatus"), SHIP_ORDER)
@@ -71,6 +96,7 @@ def ship_windows(spark: SparkSession, sf_dir: str, width: int = 500, step: int =
     return counts.select("id", smoothed([F.col("counts")[i] for i in range(72)]).alias("vec"))
 
 
+@stored
 def event_windows(spark: SparkSession, sf_dir: str, width: int = 500, step: int = 10) -> DataFrame:
     """60-category (type, two-hour slot) distributions over row windows of events."""
     types = F.array(*map(F.lit, sorted(r[0] for r in read(spark, sf_dir, "events").select("event_type").distinct().limit(64).collect())))
@@ -94,6 +120,7 @@ def field_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return every.join(hist, F.col("id") == F.col("cust"), "left").select("id", *[F.coalesce(f"n{b}", F.lit(0)).alias(f"n{b}") for b in range(8)])
 
 
+@stored
 def customer_fields(spark: SparkSession, sf_dir: str) -> DataFrame:
     """8-band distributions of customers (id, vec)."""
     return field_counts(spark, sf_dir).select("id", smoothed([F.col(f"n{b}") for b in range(8)]).alias("vec"))
@@ -108,6 +135,7 @@ def co_customers(spark: SparkSession, sf_dir: str, shared: int = 6) -> DataFrame
         F.col("count") >= shared).select(F.col("cust").alias("src"), F.col("other").alias("dst"))
 
 
+@stored
 def hop_average(points: DataFrame, edges: DataFrame, hops: int, d: int) -> DataFrame:
     """Mean vector over everything within ``hops`` edges, oneself included, all alike.
 
@@ -128,6 +156,7 @@ def hop_average(points: DataFrame, edges: DataFrame, hops: int, d: int) -> DataF
     return mean.select(F.col("root").alias("id"), F.array(*[F.col(f"m{i}") for i in range(d)]).alias("vec"))
 
 
+@stored
 def lineitem_box(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Near-uniform 4-dimensional measures of line items; id is the shipping position."""
     cols = [*SHIP_ORDER, "l_extendedprice", "l_discount", "l_tax"]
@@ -136,6 +165,7 @@ def lineitem_box(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.col("l_quantity") / 50, F.col("l_extendedprice") / 105000, (F.col("l_discount") + 0.01) / 0.11, (F.col("l_tax") + 0.01) / 0.09).alias("vec"))
 
 
+@stored
 def lineitem_box8(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The 8-dimensional variant, with measures of part, order and supplier."""
     cols = [*SHIP_ORDER, "l_extendedprice", "l_discount", "l_tax"]
@@ -155,11 +185,13 @@ def uniform(seed: str, key: Column, i) -> Column:
     return F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("double") / F.lit(4294967296.0)
 
 
+@stored
 def md5_uniform(ids: DataFrame, d: int, seed: str = "u") -> DataFrame:
     """Uniform vectors in [0.001, 1) keyed by id, to 6 digits."""
     return ids.select("id", F.array(*[F.round(0.001 + 0.999 * uniform(seed, F.col("id"), i), 6) for i in range(d)]).alias("vec"))
 
 
+@stored
 def md5_mixture(ids: DataFrame, d: int, seed: str = "g", components: int = 4, noise: float = 0.01) -> DataFrame:
     """Gaussian mixture with uniform noise, clipped to [0.001, 1], to 6 digits.  Centres are
     uniform, variances uniform in [0, 0.5]; normals by the Box-Muller transform."""
@@ -179,6 +211,7 @@ def order_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("id"))
 
 
+@stored
 def user_spectrum(spark: SparkSession, sf_dir: str) -> DataFrame:
     """24-hour spectra of users: summed values per hour plus 1."""
     events = read(spark, sf_dir, "events")
@@ -186,6 +219,7 @@ def user_spectrum(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sums.select("id", F.array(*[F.col(f"h{h}") + 1 for h in range(24)]).alias("vec"))
 
 
+@stored
 def user_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Packed 2x2 covariances of (value / 100, hour / 24) per user, plus 0.01 on the diagonal."""
     x, y = F.col("value") / 100, F.hour("ts") / 24
@@ -193,15 +227,15 @@ def user_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.array(F.avg(x * x) - F.avg(x) * F.avg(x) + 0.01, F.avg(x * y) - F.avg(x) * F.avg(y), F.avg(y * y) - F.avg(y) * F.avg(y) + 0.01).alias("vec"))
 
 
+@stored
 def embed_raw(spark: SparkSession, sf_dir: str, d: int = 64) -> DataFrame:
     return read(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.array(*[F.col("embedding")[i].cast("double") for i in range(d)]).alias("vec"))
 
 
+@stored
 def embed_simplex(spark: SparkSession, sf_dir: str, d: int = 16, tau: float = 8.0) -> DataFrame:
     """Softmax of the first d coordinates."""
-    up = embed_raw(spark, sf_dir, d).withColumn("vec", F.transform("vec", lambda x: F.exp(tau * x)))
-    whole = F.aggregate("vec", F.lit(0.0), lambda a, x: a + x)
-    return up.withColumn("s", whole).select("id", F.transform("vec", lambda x: x / F.col("s")).alias("vec"))
+    return embed_raw(spark, sf_dir, d).select("id", shares(F.transform("vec", lambda x: F.exp(tau * x))).alias("vec"))
 
 
 def query_sample(points: DataFrame, n: int, seed: int = 0) -> DataFrame:
