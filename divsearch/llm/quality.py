@@ -32,7 +32,7 @@ from .common import ship_code, table
 from .labelled import is_held_out, training_texts
 
 _LETTERS = re.compile(r"[\W_]+")
-_RUNS = ((re.compile(r"[^\W\d_]*[a-zß-öø-ÿ][^\W\d_]*"), "l"), (re.compile(r"[^\W\d_]+"), "U"), (re.compile(r"\d+"), "9"))
+_RUN = re.compile(r"[^\W\d_]+|\d+")
 
 
 @dataclass(frozen=True)
@@ -49,9 +49,12 @@ class Settings:
 
 def shape(word: str) -> str:
     """'Word.' -> 'l.', 'WORD!!' -> 'U!', 'x9$$' -> 'l9$'."""
-    for pattern, mark in _RUNS:
-        word = pattern.sub(mark, word)
-    return "".join(c for i, c in enumerate(word) if i == 0 or c != word[i - 1])
+    word = _RUN.sub(_mark, word)
+    return word if len(word) < 2 else "".join(c for i, c in enumerate(word) if i == 0 or c != word[i - 1])
+
+
+def _mark(run: re.Match) -> str:
+    return "9" if run[0][0].isdigit() else "U" if run[0].isupper() else "l"
 
 
 class Terms:
@@ -64,7 +67,7 @@ class Terms:
     def __call__(self, word: str) -> tuple[int, int]:
         found = self.memo.get(word)
         if found is None:
-            letters = _LETTERS.sub("", word).lower().encode()
+            letters = (word if word.isalpha() else _LETTERS.sub("", word)).lower().encode()
             found = (crc32(letters) % self.dims, crc32(shape(word).encode(), 1) % self.dims)
             if len(word) <= 64:
                 if len(self.memo) >= 1 << 19:
@@ -72,6 +75,15 @@ class Terms:
                 self.memo[word] = found
         return found
 
+    def present(self, text: str | None) -> np.ndarray:
+        """Which terms a text has: each different word is looked at once."""
+        words = (text or "").split()
+        out = np.zeros(self.dims, dtype=bool)
+        if words:
+            out[np.array(list(map(self, set(words))), dtype=np.int64).ravel()] = True
+            out[self.again] |= any(map(eq, words, words[1:]))
+        return out
+
     def counts(self, text: str | None) -> np.ndarray:
         words = (text or "").split()
         out = np.zeros(self.dims)
@@ -91,7 +103,7 @@ def document_frequencies(texts: DataFrame, s: Settings) -> tuple[np.ndarray, int
         df, n = np.zeros(terms.dims, dtype=np.int64), 0
         for b in batches:
             for text in b.column(0).to_pylist():
-                df += terms.counts(text) > 0
+                df += terms.present(text)
                 n += 1
         yield pa.RecordBatch.from_arrays(
             [pa.array(np.arange(-1, terms.dims), pa.int32()), pa.array(np.append(n, df), pa.int64())], names=["i", "n"])
