@@ -71,12 +71,14 @@ class BallTree:
     d: int
 
     @staticmethod
-    def build(points: DataFrame, gen: str | Generator, leaf_size: int = 50, iters: int = 5, slabs: int = 4) -> "BallTree":
+    def build(points: DataFrame, gen: str | Generator, leaf_size: int = 50, iters: int = 5, slab_points: int = 20_000) -> "BallTree":
+        """A tree per slab of about ``slab_points`` points: no task's group grows with the data."""
         gen = generator(gen)
         if not gen.separable or gen.np_inv is None:
             raise ValueError("ball trees need a separable generator with an inverse derivative")
         ship_code(points.sparkSession)
         d = dimension(points)
+        slabs = max(4, -(-points.count() // slab_points))
         lifted = lift(points.select("id", "vec"), gen, d).withColumn("slab", F.pmod(F.xxhash64("id"), F.lit(slabs)))
 
         def local(pdf: pd.DataFrame) -> pd.DataFrame:

@@ -19,9 +19,22 @@ from .search import projection, top_k
 
 def bound_table(boxes: DataFrame, vectors: DataFrame, gen: Generator, d: int, bound: str) -> DataFrame:
     """(qid, leaf_id, n, lb, ub) for each box and broadcast query."""
+    return bounds_of(boxes.join(vectors, how="cross"), gen, d, bound)
+
+
+def bounds_of(met: DataFrame, gen: Generator, d: int, bound: str) -> DataFrame:
+    """(qid, leaf_id, n, lb, ub) of boxes that have met their queries."""
     c = F.col
     low, high = box_bounds(c("lo"), c("hi"), c("q"), c("v"), c("offset"), gen, d, bound)
-    return boxes.join(vectors, how="cross").select("qid", "leaf_id", "n", low.alias("lb"), high.alias("ub"))
+    return met.select("qid", "leaf_id", "n", low.alias("lb"), high.alias("ub"))
+
+
+def within_reach(bounds: DataFrame, k: int) -> DataFrame:
+    """Boxes whose lower bound is within the least upper bound that holds k points."""
+    by_ub = Window.partitionBy("qid").orderBy("ub", "leaf_id").rowsBetween(Window.unboundedPreceding, 0)
+    held = bounds.withColumn("held", F.sum("n").over(by_ub))
+    limit = F.min(F.when(F.col("held") >= k, F.col("ub"))).over(Window.partitionBy("qid"))
+    return held.withColumn("t0", limit).where("t0 is null or lb <= t0").drop("held", "t0")
 
 
 def _distances(points: DataFrame, chosen: DataFrame, vectors: DataFrame, d: int) -> DataFrame:
@@ -47,7 +60,11 @@ def knn(points: DataFrame, boxes: DataFrame, vectors: DataFrame, k: int, gen: Ge
     """Exact k nearest neighbours: (qid, id, distance, rank)."""
     if k <= 0:
         raise ValueError("k must be positive")
-    bounds = bound_table(boxes, vectors, gen, d, bound)
+    return knn_over(points, bound_table(boxes, vectors, gen, d, bound), vectors, k, d)
+
+
+def knn_over(points: DataFrame, bounds: DataFrame, vectors: DataFrame, k: int, d: int) -> DataFrame:
+    """The answer from bounds of all boxes that may hold one."""
     theta = threshold(bounds, points, vectors, k, d)
     chosen = bounds.join(theta, "qid").where("lb <= theta").select("qid", "leaf_id")
     return top_k(_distances(points, chosen, vectors, d), k)

@@ -44,6 +44,13 @@ def box_table(points: DataFrame, keys: list[str], d: int) -> DataFrame:
     return wide.select(*keys, F.array(*[F.col(f"a{i}") for i in range(d + 1)]).alias("lo"), F.array(*[F.col(f"b{i}") for i in range(d + 1)]).alias("hi"), "n")
 
 
+def box_union(boxes: DataFrame, keys: list[str], d: int) -> DataFrame:
+    """(keys, lo, hi, n): boxes around groups of boxes."""
+    aggs = [fn(F.col(c)[i]).alias(f"{c}{i}") for i in range(d + 1) for c, fn in (("lo", F.min), ("hi", F.max))]
+    wide = boxes.groupBy(*keys).agg(*aggs, F.sum("n").alias("n"))
+    return wide.select(*keys, F.array(*[F.col(f"lo{i}") for i in range(d + 1)]).alias("lo"), F.array(*[F.col(f"hi{i}") for i in range(d + 1)]).alias("hi"), "n")
+
+
 def _cuts(sample: np.ndarray, depth: int, weight: np.ndarray) -> tuple[list[int], list[float]]:
     """Dimension and position of each inner node of a complete binary tree, in heap order."""
     dims, cuts, parts = [], [], [sample]
@@ -216,7 +223,7 @@ class RTree:
             step = [F.floor(F.col("leaf_id") / F.lit(float(fanout) ** lv)).cast("long") for lv in range(levels, -1, -1)]
             placed = placed.withColumn("path", F.array(*step))
         elif method == "insert":
-            placed = _insert_built(placed, d, capacity, fanout, expansion, stats.weight if stats else None, seed, seed_pairs, min_fill)
+            placed = _insert_built(placed, slab_points, d, capacity, fanout, expansion, stats.weight if stats else None, seed, seed_pairs, min_fill)
         else:
             raise ValueError("method must be bulk or insert")
         options = dict(method=method, expansion=expansion, stats=stats, seed=seed, slab_points=slab_points, seed_pairs=seed_pairs, min_fill=min_fill)
@@ -225,19 +232,45 @@ class RTree:
     def vectors(self, queries: DataFrame) -> DataFrame:
         return bounded(query_vectors(queries, self.gen, self.d))
 
-    def knn(self, queries: DataFrame, k: int, bound: str = "both") -> DataFrame:
+    def knn(self, queries: DataFrame, k: int, bound: str = "both", mode: str = "flat") -> DataFrame:
+        """``flat`` compares queries with every leaf box; ``descend`` goes down level by level
+        and looks only at children of nodes that may still hold an answer, for directories
+        that are too large to be compared with every query."""
+        if mode not in ("flat", "descend"):
+            raise ValueError("mode must be flat or descend")
+        if mode == "descend":
+            return bx.knn_over(self.points, self.descend(queries, k, bound), self.vectors(queries), k, self.d)
         return bx.knn(self.points, self.leaves, self.vectors(queries), k, self.gen, self.d, bound)
 
+    def descend(self, queries: DataFrame, k: int, bound: str = "both") -> DataFrame:
+        """(qid, leaf_id, n, lb, ub) of the leaves that survive on every level.  A level's
+        threshold is the least upper bound within which its nodes hold k points."""
+        if k <= 0:
+            raise ValueError("k must be positive")
+        deep = self.leaves.agg(F.max(F.size("path"))).first()[0] or 0
+        vectors = self.vectors(queries)
+        at = lambda lv: F.element_at("path", F.least(F.lit(lv + 1), F.size("path")))
+        alive = None
+        for lv in range(deep - 1):
+            tagged = self.leaves.select("lo", "hi", "n", at(lv).alias("leaf_id"), (at(lv - 1) if lv else F.lit(0)).alias("parent"))
+            nodes = box_union(tagged, ["leaf_id", "parent"], self.d)
+            if alive is None:
+                found = bx.bound_table(nodes, vectors, self.gen, self.d, bound)
+            else:
+                found = bx.bounds_of(nodes.join(alive.withColumnRenamed("leaf_id", "parent"), "parent").join(vectors, "qid"), self.gen, self.d, bound)
+            alive = bx.within_reach(found, k).select("qid", "leaf_id")
+        leaves = self.leaves.withColumn("parent", at(deep - 2)) if deep > 1 else self.leaves
+        if alive is None:
+            return bx.bound_table(leaves, vectors, self.gen, self.d, bound)
+        return bx.bounds_of(leaves.join(alive.withColumnRenamed("leaf_id", "parent"), "parent").join(vectors, "qid"), self.gen, self.d, bound)
+
     def range(self, queries: DataFrame, theta: float, bound: str = "both") -> DataFrame:
         return bx.within(self.points, self.leaves, self.vectors(queries), theta, self.gen, self.d, bound).drop("tested")
 
     def nodes(self) -> DataFrame:
         """All nodes with level (0: root): (level, node, lo, hi, n); leaves come last."""
         spread = self.leaves.select(F.posexplode("path").alias("level", "node"), "lo", "hi", "n")
-        wide = self.d + 1
-        aggs = [fn(F.col(c)[i]).alias(f"{c}{i}") for i in range(wide) for c, fn in (("lo", F.min), ("hi", F.max))]
-        return spread.groupBy("level", "node").agg(*aggs, F.sum("n").alias("n")).select(
-            "level", "node", F.array(*[F.col(f"lo{i}") for i in range(wide)]).alias("lo"), F.array(*[F.col(f"hi{i}") for i in range(wide)]).alias("hi"), "n")
+        return box_union(spread, ["level", "node"], self.d)
 
     def insert(self, more: DataFrame) -> "RTree":
         """Each new point goes to the leaf whose box grows least (margin, or distortion under
@@ -269,20 +302,27 @@ class RTree:
         return replace(self, points=rest, leaves=full).insert(loose)
 
 
-def _insert_built(placed: DataFrame, d: int, capacity: int, fanout: int, expansion: str, weight, seed: int, pairs: int, fill: float) -> DataFrame:
-    """Grow a local tree inside every slab; node numbers are made unique by the slab."""
+def _insert_built(placed: DataFrame, slab_points: int, d: int, capacity: int, fanout: int, expansion: str, weight, seed: int, pairs: int, fill: float) -> DataFrame:
+    """Grow a local tree inside every slab; node numbers are made unique by the slab.  Cuts
+    cannot part equal points, so slabs over twice the usual size are dealt to several trees by
+    a hash of the id (any grouping gives valid boxes): no group grows with the data."""
     measure_of(expansion, weight)
     ship_code(placed.sparkSession)
+    node_bits = (8 * slab_points).bit_length()  # a tree has fewer than two nodes a point
 
     def grow(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("id").reset_index(drop=True)
         slab = int(pdf["leaf_id"].iloc[0])
         x = np.hstack([np.stack(pdf["vec"].to_numpy()), pdf[["f"]].to_numpy()])
         place, paths = LocalTree(x, capacity, fanout, measure_of(expansion, weight), seed + slab, pairs, fill).placement()
-        base = slab << 24
+        base = ((slab << 20) + int(pdf["salt"].iloc[0])) << node_bits
         return pd.DataFrame({
             "id": pdf["id"], "vec": pdf["vec"], "f": pdf["f"], "leaf_id": base + place,
             "path": [[-1, *(base + k for k in paths[p])] for p in place]})
 
-    return placed.select("id", "vec", "f", "leaf_id").groupBy("leaf_id").applyInPandas(
+    large = placed.groupBy("leaf_id").count().where(F.col("count") > 2 * slab_points).select(
+        "leaf_id", F.ceil(F.col("count") / slab_points).cast("long").alias("salts"))
+    dealt = placed.select("id", "vec", "f", "leaf_id").join(large, "leaf_id", "left").withColumn(
+        "salt", F.when(F.col("salts").isNull(), F.lit(0)).otherwise(F.pmod(F.xxhash64("id"), F.col("salts"))).cast("long")).drop("salts")
+    return dealt.groupBy("leaf_id", "salt").applyInPandas(
         grow, "id bigint, vec array<double>, f double, leaf_id bigint, path array<bigint>")

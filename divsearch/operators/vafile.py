@@ -121,11 +121,27 @@ class VAFile:
         # cells are decoded once below the join, not once per query above it
         return self.codes.select("id", lo.alias("lo"), hi.alias("hi")).join(self.vectors(queries), how="cross").select("qid", "id", low.alias("lb"), high.alias("ub"))
 
-    def candidates(self, queries: DataFrame, k: int, bound: str = "both") -> DataFrame:
-        """Points whose lower bound is within the k-th smallest upper bound: (qid, id, lb)."""
+    def seed(self, queries: DataFrame, k: int, bound: str = "both", rows: int = 20_000) -> DataFrame:
+        """(qid, t): the k-th smallest upper bound in a sample of about ``rows`` codes (by a
+        hash of the id), for queries with k points in it: no k-th neighbour is beyond it."""
+        share = min(1.0, rows / max(1, self.codes.count()))
+        few = VAFile(self.points, self.codes.where(F.shiftrightunsigned(F.xxhash64("id"), 32) < int(share * (1 << 32))), self.ranges, self.bits, self.gen, self.d)
+        rank = F.row_number().over(Window.partitionBy("qid").orderBy("ub"))
+        return few.bounds(queries, bound).withColumn("r", rank).where(F.col("r") <= k).groupBy("qid").agg(
+            F.max("ub").alias("t"), F.count(F.lit(1)).alias("have")).where(F.col("have") >= k).select("qid", "t")
+
+    def candidates(self, queries: DataFrame, k: int, bound: str = "both", theta_seed: str = "none") -> DataFrame:
+        """Points whose lower bound is within the k-th smallest upper bound: (qid, id, lb).
+        ``theta_seed='sample'`` drops points beyond a sample's threshold during the scan; the
+        candidates stay the same."""
         if k <= 0:
             raise ValueError("k must be positive")
+        if theta_seed not in ("none", "sample"):
+            raise ValueError("theta_seed must be none or sample")
         found = self.bounds(queries, bound)
+        if theta_seed == "sample":
+            first = F.broadcast(self.seed(queries, k, bound))
+            found = found.join(first, "qid", "left").where("t is null or lb <= t").drop("t")
         rank = F.row_number().over(Window.partitionBy("qid").orderBy("ub"))
         kth = found.select("qid", "ub").withColumn("r", rank).where(F.col("r") <= k).groupBy("qid").agg(
             F.max("ub").alias("t"), F.count(F.lit(1)).alias("have"))

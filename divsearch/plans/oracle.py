@@ -56,6 +56,25 @@ def md5_uniform(d: int, seed: str = "u") -> str:
     return "SELECT o_orderkey AS id, [" + ", ".join(f"round(0.001 + 0.999 * {uniform(seed, 'o_orderkey', i)}, 6)" for i in range(d)) + "] AS vec FROM orders"
 
 
+def mixture(d: int, seed: str = "g") -> str:
+    """Coordinates v0.. of the Gaussian mixture; named draws keep the text short."""
+    key = "o_orderkey"
+    comp = f"floor({uniform(seed + 'c', key, 0)} * 4)::INT"
+    draws = ", ".join(
+        f"{uniform(seed + 'm', 'comp', i)} AS m{i}, sqrt(0.5 * {uniform(seed + 's', 'comp', i)}) AS s{i}, {uniform(seed + 'a', key, i)} AS a{i}, {uniform(seed + 'b', key, i)} AS b{i}"
+        for i in range(d))
+    value = ", ".join(
+        f"round(CASE WHEN noise THEN 0.001 + 0.999 * a{i} ELSE least(greatest(m{i} + s{i} * (sqrt(-2 * ln(1 - a{i})) * cos(2 * 3.141592653589793::DOUBLE * b{i})), 0.001), 1.0) END, 6) AS v{i}"
+        for i in range(d))
+    return f"SELECT o_orderkey AS id, {value} FROM (SELECT *, {draws} FROM (SELECT o_orderkey, {comp} AS comp, {uniform(seed + 'n', key, 0)} < 0.01 AS noise FROM orders))"
+
+
+SESSIONS = (
+    "WITH e AS (SELECT *, (ts - lag(ts) OVER w <= INTERVAL 1 HOUR) IS NOT TRUE AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), "
+    "g AS (SELECT *, sum(fresh::INT) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM e) "
+    "SELECT user_id, min(ts) AS start, count(*) AS n, round(sum(value), 4) AS total FROM g GROUP BY user_id, s")
+
+
 def sample(n: int, seed: int = 0) -> str:
     return f"SELECT id AS qid, vec FROM pts ORDER BY md5('{seed}|' || id), id LIMIT {n}"
 

@@ -12,12 +12,14 @@ from ..functions.bounds import naive_bounds, separable_bounds
 from ..functions.generators import generator
 from ..functions.workload import allocate_bits, allocate_bits_real, diagonal, expected_distortion, grid_distortion, query_stats, stats_table
 from ..operators import costs
-from ..operators.balltree import BallTree
+from ..operators.baselines import EuclideanRTree, metric_prune_recall
+from ..operators.joins import asof_join, range_join
 from ..operators.rtree import RTree
-from ..operators.search import divergence, flat, knn_scan, lift, metric_violations, query_vectors, range_by_intervals, range_scan
-from ..operators.vafile import VAFile
+from ..operators.search import divergence, flat, knn_scan, lift, metric_violations, query_vectors, range_by_intervals
+from ..operators.vafile import VAFile, encode, fit_ranges
+from ..sources import datasource, sqlapi
 from ..sources import fixtures as fx
-from ..streaming.windows import as_timestamps, hour_windows, sessions
+from ..streaming.windows import as_timestamps, drain, hour_windows, row_windows, running_stats, sessions
 from . import experiments as ex
 from . import oracle as sql
 
@@ -220,13 +222,210 @@ def exp_size(s: SparkSession, d: str) -> DataFrame:
 def exp_euclid(s: SparkSession, d: str) -> DataFrame:
     points = fx.customer_fields(s, d)
     q = fx.query_sample(points, 5)
-    return reduce(DataFrame.unionByName, [ex.measure("R-B", points, q, g, g, 0) for g in ("kl", "sq_euclidean")])
+    lifted = [ex.measure("R-B", points, q, g, g, 0) for g in ("kl", "sq_euclidean")]
+    return reduce(DataFrame.unionByName, [*lifted, ex._row(EuclideanRTree.build(points).cost(q, K), "Euclidean R", "plain", 0, "bounds_made", "distances")])
 
 
 def report(s: SparkSession, d: str) -> DataFrame:
     return ex.report_cube(_grid("k", [5, 20], ["LS", "R-B"])(s, d))
 
 
+def euclid_tree(s: SparkSession, d: str) -> DataFrame:
+    points = fx.customer_fields(s, d)
+    return answer(EuclideanRTree.build(points).knn(fx.query_sample(points, M), K))
+
+
+def descended(s: SparkSession, d: str) -> DataFrame:
+    points = fx.customer_fields(s, d)
+    return answer(RTree.build(points, "kl").knn(fx.query_sample(points, M), K, mode="descend"))
+
+
+def seeded_va(s: SparkSession, d: str) -> DataFrame:
+    points = fx.customer_fields(s, d)
+    queries, va = fx.query_sample(points, M), VAFile.build(points, "kl", 6)
+    from ..operators.search import top_k
+
+    return answer(top_k(va.refine(va.candidates(queries, K, theta_seed="sample"), queries).drop("lb"), K))
+
+
+def prune_recall(s: SparkSession, d: str) -> DataFrame:
+    points = fx.customer_fields(s, d)
+    return metric_prune_recall(points, fx.query_sample(points, 50), K, "kl")
+
+
+PRUNE_SQL = sql.distances(sql.FIELDS, sql.sample(50), "kl") + (
+    f", near AS (SELECT *, max(d) OVER (PARTITION BY qid) AS t FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(d, 9), id) AS rank FROM dist) WHERE rank <= {K}), "
+    "piv AS (SELECT id AS pv, vec AS q FROM pts ORDER BY id LIMIT 3), "
+    f"side AS (SELECT id, pv, list_sum(list_transform(range(1, len(p) + 1), lambda i: {sql.DIV['kl']})) AS d FROM (SELECT id, pv, vec AS p, q FROM pts, piv)), "
+    "gap AS (SELECT near.qid, near.id, any_value(t) AS t, max(abs(a.d - b.d)) AS gap FROM near JOIN side a ON a.id = near.id JOIN side b ON b.id = near.qid AND b.pv = a.pv GROUP BY 1, 2) "
+    "SELECT qid, count(*) AS wanted, count(*) FILTER (WHERE gap <= t + 1e-9) AS got FROM gap GROUP BY 1")
+
+
+def joined_range(s: SparkSession, d: str) -> DataFrame:
+    points = letters(s, d)
+    return answer(range_join(points, fx.query_sample(points, M), THETA, "kl"))
+
+
+def last_view(s: SparkSession, d: str) -> DataFrame:
+    """Each event of even id with the user's last event of odd id before or at its time."""
+    events = fx.read(s, d, "events").select("event_id", "user_id", "ts")
+    found = asof_join(events.where("event_id % 2 = 0"), events.where("event_id % 2 = 1"), "user_id", "ts", "event_id")
+    return found.select("event_id", F.col("found.event_id").alias("before_id"))
+
+
+LAST_SQL = (
+    "SELECT a.event_id, arg_max(b.event_id, (b.ts, b.event_id)) AS before_id FROM events a LEFT JOIN events b "
+    "ON a.user_id = b.user_id AND b.event_id % 2 = 1 AND b.ts <= a.ts WHERE a.event_id % 2 = 0 GROUP BY 1")
+
+
+def shared_answers(s: SparkSession, d: str) -> DataFrame:
+    """Neighbours that both divergences find, and those that only one finds."""
+    points = fx.customer_fields(s, d)
+    q = fx.query_sample(points, 50)
+    a, b = (knn_scan(points, q, K, g).select("qid", "id") for g in ("kl", "sq_euclidean"))
+    parts = {"both": a.intersect(b), "kl": a.exceptAll(b), "sq_euclidean": b.exceptAll(a)}
+    return reduce(DataFrame.unionByName, [t.withColumn("found_by", F.lit(n)) for n, t in parts.items()])
+
+
+def _ranked(gen: str) -> str:
+    return sql.distances(sql.FIELDS, sql.sample(50), gen) + f"SELECT qid, id FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(d, 9), id) AS rank FROM dist) WHERE rank <= {K}"
+
+
+SHARED_SQL = (
+    f"WITH a AS MATERIALIZED ({_ranked('kl')}), b AS MATERIALIZED ({_ranked('sq_euclidean')}) "
+    "SELECT *, 'both' AS found_by FROM (SELECT * FROM a INTERSECT SELECT * FROM b) UNION ALL SELECT *, 'kl' FROM (SELECT * FROM a EXCEPT SELECT * FROM b) "
+    "UNION ALL SELECT *, 'sq_euclidean' FROM (SELECT * FROM b EXCEPT SELECT * FROM a)")
+
+
+def events_rollup(s: SparkSession, d: str) -> DataFrame:
+    rows = fx.read(s, d, "events").select("event_type", F.hour("ts").alias("hour"), "value")
+    return rows.rollup("event_type", "hour").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 2).alias("total"), F.grouping_id().alias("grouping"))
+
+
+def type_pivot(s: SparkSession, d: str) -> DataFrame:
+    """Histogram of event types per user by pivot over the types that occur (at most 64)."""
+    events = fx.read(s, d, "events").select("user_id", "event_type")
+    types = sorted(r[0] for r in events.select("event_type").distinct().limit(64).collect())
+    return events.groupBy("user_id").pivot("event_type", types).count().na.fill(0).select("user_id", *[F.col(t).alias(f"t{i}") for i, t in enumerate(types)])
+
+
+PIVOT_SQL = "WITH t AS (SELECT event_type, row_number() OVER (ORDER BY event_type) - 1 AS i FROM (SELECT DISTINCT event_type FROM events)) SELECT user_id, " + ", ".join(
+    f"count(*) FILTER (WHERE i = {i}) AS t{i}" for i in range(5)) + " FROM events JOIN t USING (event_type) GROUP BY 1"
+
+
+def grid(s: SparkSession, d: str) -> DataFrame:
+    ranges = fit_ranges(lift(fx.customer_fields(s, d), "kl", 8), 8)
+    return s.createDataFrame([(i, round(a, 6), round(b, 6)) for i, (a, b) in enumerate(ranges)], "dim int, low double, high double")
+
+
+GRID_SQL = (
+    f"WITH pts AS ({sql.FIELDS}), v AS (SELECT unnest(range(0, 9)) AS dim, unnest(list_append(vec, list_sum(list_transform(vec, lambda x: x * ln(x))))) AS x FROM pts) "
+    "SELECT dim::INT AS dim, round(min(x), 6) AS low, round(max(x), 6) AS high FROM v GROUP BY 1")
+
+
+def cells(s: SparkSession, d: str) -> DataFrame:
+    """Interval numbers of line items, 6 bits a dimension."""
+    lifted = lift(fx.md5_uniform(fx.order_ids(s, d), 4), "kl", 4)
+    return encode(lifted, fit_ranges(lifted, 4), [6] * 5).select("id", *[F.col("codes")[i].alias(f"c{i}") for i in range(4)])
+
+
+CELLS_SQL = (
+    f"WITH pts AS MATERIALIZED ({sql.md5_uniform(4)}), r AS (SELECT " + ", ".join(f"min(vec[{i}]) AS a{i}, max(vec[{i}]) AS b{i}" for i in range(1, 5)) + " FROM pts) "
+    "SELECT id, " + ", ".join(f"least(floor((vec[{i}] - a{i}) / ((b{i} - a{i}) / 64)), 63)::INT AS c{i - 1}" for i in range(1, 5)) + " FROM pts, r")
+
+
+def pages(s: SparkSession, d: str) -> DataFrame:
+    n = fx.customer_fields(s, d).count()
+    rows = [(p, costs.scan_pages(n, 8, p), costs.code_pages(n, [12] * 9, p)) for p in (4096, 8192, 16384, 32768)]
+    return s.createDataFrame(rows, "page_bytes int, ls_pages bigint, code_pages bigint")
+
+
+PAGES_SQL = (
+    "SELECT p::INT AS page_bytes, ceil(n / (p // 64))::BIGINT AS ls_pages, ceil(n * 108 / (8 * p))::BIGINT AS code_pages "
+    "FROM (SELECT count(*) AS n FROM customer), (SELECT unnest([4096, 8192, 16384, 32768]) AS p)")
+
+
+def sql_search(s: SparkSession, d: str) -> DataFrame:
+    """Searches through the SQL table functions."""
+    points = fx.customer_fields(s, d)
+    sqlapi.register(s)
+    sqlapi.register_search(s, "fields", points, "kl", K)
+    parts = []
+    for r in fx.query_sample(points, 3).collect():
+        q = "array(" + ", ".join(f"{float(x)!r}D" for x in r["vec"]) + ")"
+        parts += [s.sql(f"SELECT {r['qid']}L AS qid, 'knn' AS task, id, round(distance, 6) + 0D AS distance FROM fields_knn({q})"),
+                  s.sql(f"SELECT {r['qid']}L AS qid, 'range' AS task, id, round(distance, 6) + 0D AS distance FROM fields_range({q}, {THETA}D)")]
+    return reduce(DataFrame.unionByName, parts)
+
+
+SQL_SEARCH = (
+    f"SELECT qid, 'knn' AS task, id, distance FROM ({sql.knn(sql.FIELDS, sql.sample(3), 'kl', K)}) UNION ALL "
+    f"SELECT qid, 'range', id, distance FROM ({sql.within(sql.FIELDS, sql.sample(3), 'kl', THETA)})")
+
+
+def seeded_source(s: SparkSession, d: str) -> DataFrame:
+    datasource.register(s)
+    points = s.read.format("divsearch_uniform").option("rows", 2000).option("d", 3).load()
+    return points.select("id", *[F.col("vec")[i].alias(f"v{i}") for i in range(3)])
+
+
+SOURCE_SQL = "SELECT id, " + ", ".join(f"round(0.001 + 0.999 * {sql.uniform('u', 'id', i)}, 6) AS v{i}" for i in range(3)) + " FROM (SELECT unnest(range(0, 2000)) AS id)"
+
+
+def _stream(s: SparkSession, d: str, name: str) -> DataFrame:
+    path = f"{d}/{name}.parquet"
+    # a pattern: a file stream takes a plain path for a folder, and the table may be one file
+    return s.readStream.schema(s.read.parquet(path).schema).parquet(f"{d}/{name}.parque[t]")
+
+
+def streamed_hist(s: SparkSession, d: str) -> DataFrame:
+    """The tumbling histogram of ``events_window_hist`` from a stream of the file."""
+    found = hour_windows(as_timestamps(_stream(s, d, "events")), "6 hours", None)
+    return drain(found, "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "event_type", "n")
+
+
+def streamed_windows(s: SparkSession, d: str) -> DataFrame:
+    """Windows of 500 rows every 10, per type of event, over 12 two-hour slots, in state."""
+    rows = _stream(s, d, "events").select(F.col("event_type").alias("key"), F.col("event_id").alias("ts"), F.floor(F.hour("ts") / 2).cast("int").alias("cat"))
+    return drain(row_windows(rows, 12), "append").select("key", "id", *[F.col("counts")[c].alias(f"c{c}") for c in range(12)])
+
+
+STREAM_SQL = (
+    "WITH p AS (SELECT event_type AS key, hour(ts) // 2 AS cat, row_number() OVER (PARTITION BY event_type ORDER BY event_id) - 1 AS pos, count(*) OVER (PARTITION BY event_type) AS n FROM events), "
+    "w AS (SELECT key, cat, unnest(range(greatest(0, (pos - 490) // 10), least(pos // 10, (n - 500) // 10) + 1)) AS id, pos FROM p WHERE n >= 500) "
+    "SELECT key, id, " + ", ".join(f"count(*) FILTER (WHERE cat = {c}) AS c{c}" for c in range(12)) + " FROM w WHERE pos >= id * 10 AND pos < id * 10 + 500 GROUP BY 1, 2")
+
+
+def streamed_stats(s: SparkSession, d: str) -> DataFrame:
+    """Workload statistics from a stream of queries: the letter shares of documents."""
+    docs = _stream(s, d, "documents")
+    text = fx.smoothed(fx.letter_counts(F.col("text")))
+    found = drain(running_stats(docs.select(F.col("doc_id").alias("qid"), text.alias("vec")), "kl", 26), "complete")
+    return found.select(F.col("dim").cast("int").alias("dim"), F.round("pos", 4).alias("pos"), (F.round("neg", 4) + 0.0).alias("neg"), "n")
+
+
+STREAM_STATS_SQL = (
+    f"WITH pts AS ({sql.letters('documents', 'doc_id')}), v AS (SELECT unnest(range(0, 27)) AS dim, unnest(list_append(list_transform(vec, lambda x: -ln(x) - 1), 1.0)) AS x FROM pts) "
+    "SELECT dim::INT AS dim, round(sum(greatest(x, 0.0)), 4) AS pos, round(sum(least(x, 0.0)), 4) + 0.0 AS neg, count(*) AS n FROM v GROUP BY 1")
+
+
+def build_seconds(s: SparkSession, d: str) -> DataFrame:
+    """Wall seconds to build each index on customers (a measurement: values vary)."""
+    points = fx.customer_fields(s, d)
+    return s.createDataFrame([(m, float(t)) for m, t in ex.build_times(points, fx.query_sample(points, M), "kl").items()], "method string, seconds double")
+
+
+AGREE_SQL = (
+    f"SELECT qid, round(avg((a.lang = b.lang)::INT), 6) AS agreement FROM ({sql.knn(sql.letters('documents', 'doc_id'), sql.sample(50), 'kl', K)}) "
+    "JOIN documents a ON id = a.doc_id JOIN documents b ON qid = b.doc_id GROUP BY 1")
+
+METRIC_SQL = (
+    f"WITH pts AS ({sql.FIELDS} ORDER BY id LIMIT 30), dist AS MATERIALIZED (SELECT a, b, list_sum(list_transform(range(1, 9), lambda i: {sql.DIV['kl']})) AS x "
+    "FROM (SELECT l.id AS a, r.id AS b, l.vec AS p, r.vec AS q FROM pts l, pts r WHERE l.id <> r.id)) "
+    "SELECT * FROM (SELECT count(*) AS pairs, count(*) FILTER (WHERE abs(l.x - r.x) > 1e-9) AS asymmetric FROM dist l JOIN dist r ON l.a = r.b AND l.b = r.a), "
+    "(SELECT count(*) AS triples, count(*) FILTER (WHERE z.x > l.x + r.x + 1e-9) AS broken FROM dist l JOIN dist r ON l.b = r.a AND l.a <> r.b JOIN dist z ON z.a = l.a AND z.b = r.b)")
+
+
 def queries() -> dict[str, Query]:
     f = fx.customer_fields
     found: dict[str, Query] = {
@@ -249,6 +448,14 @@ def queries() -> dict[str, Query]:
         "exp_theta": _grid("theta", [0.005, 0.02, 0.08], ["R-B", "V"]), "exp_euclid": exp_euclid,
         "exp_ablation": _grid("k", [10], ["R", "R-B", "R-Q", "R-BQ", "V", "V-B", "V-Q", "V-BQ"]), "method_report_cube": report,
     }
+    found |= {
+        "euclid_knn": euclid_tree, "rtree_descend_knn": descended, "va_seeded_knn": seeded_va, "metric_prune_recall": prune_recall, "range_join_kl": joined_range,
+        "asof_events": last_view, "answer_set_ops": shared_answers, "events_rollup": events_rollup, "event_type_pivot": type_pivot, "grid_fit": grid, "va_cells": cells,
+        "scan_pages": pages, "sql_search": sql_search, "datasource_uniform": seeded_source, "stream_window_hist": streamed_hist, "stream_row_windows": streamed_windows,
+        "stream_query_stats": streamed_stats, "packet_range": _search(fx.ship_windows, "LS", "kl", None, 0.005, n=3), "field_knn_neglog": _search(f, "R-BQ", "neglog"),
+        "exp_bits_io": _grid("bits", [4, 6, 8, 12], ["V", "V-Q"], fx.embed_simplex), "exp_k_packets": _grid("k", [5, 20], ["R-B", "V-B"], fx.ship_windows),
+        "exp_page_packets": _grid("page_bytes", [4096, 32768], ["R-B", "V"], fx.ship_windows), "exp_build": build_seconds,
+    }
     for code in ("V", "V-B", "V-Q", "V-BQ"):
         found[f"va_knn_{code.replace('-', '_')}"] = _search(f, code, "kl", bits=6)
     for code in ("R", "R-B", "R-Q", "R-BQ"):
@@ -281,6 +488,15 @@ def oracle_sql() -> dict[str, str]:
         "events_window_hist": "SELECT time_bucket(INTERVAL 6 HOURS, ts, TIMESTAMP '1970-01-01') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2",
         "kl_vs_euclid": f"SELECT a.qid, a.id AS kl, b.id AS euclid FROM ({_first('kl')}) a JOIN ({_first('sq_euclidean')}) b USING (qid)",
     }
+    found |= {
+        "euclid_knn": sql.knn(sql.FIELDS, q, "sq_euclidean", K), "rtree_descend_knn": field, "va_seeded_knn": field, "metric_prune_recall": PRUNE_SQL,
+        "range_join_kl": sql.within(text, q, "kl", THETA), "asof_events": LAST_SQL, "answer_set_ops": SHARED_SQL,
+        "events_rollup": "SELECT event_type, hour(ts)::INT AS hour, count(*) AS n, round(sum(value), 2) AS total, grouping_id(event_type, hour(ts)) AS grouping FROM events GROUP BY ROLLUP (event_type, hour(ts))",
+        "event_type_pivot": PIVOT_SQL, "grid_fit": GRID_SQL, "va_cells": CELLS_SQL, "scan_pages": PAGES_SQL, "sql_search": SQL_SEARCH, "datasource_uniform": SOURCE_SQL,
+        "stream_window_hist": found["events_window_hist"], "stream_row_windows": STREAM_SQL, "stream_query_stats": STREAM_STATS_SQL,
+        "packet_range": sql.within(sql.WINDOWS, sql.sample(3), "kl", 0.005), "field_knn_neglog": sql.knn(sql.FIELDS, q, "neglog", K),
+        "knn_label_vote": AGREE_SQL, "metric_violations": METRIC_SQL, "clustered_points": sql.mixture(8), "session_hist": sql.SESSIONS,
+    }
     return found
 
 

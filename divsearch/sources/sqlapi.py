@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bodies of the scalar SQL functions over two arrays p and q (expressions, so that the
@@ -30,3 +30,21 @@ def register(spark: SparkSession) -> None:
                 yield i, float(sum(counts[i:i + width]))
 
     spark.udtf.register("hist_windows", F.udtf(HistWindows, returnType="at int, total double"))
+
+
+def register_search(spark: SparkSession, name: str, points: DataFrame, gen: str, k: int) -> None:
+    """Two temporary SQL table functions over points (id, vec): ``<name>_knn(q)``, the ``k``
+    nearest, and ``<name>_range(q, theta)``.  Both are plain SQL, planned with the query that
+    calls them: the first keeps k rows a task."""
+    short = {"kl": "kl", "neglog": "neglog", "sq_euclidean": "sq"}
+    if gen not in short:
+        raise ValueError(f"SQL search knows {sorted(short)}")
+    if k <= 0:
+        raise ValueError("k must be positive")
+    body = BODIES[f"bregman_{short[gen]}"]
+    points.select("id", "vec").createOrReplaceTempView(f"{name}_points")
+    scored = f"SELECT id, greatest(aggregate(zip_with(vec, {{q}}, {body[body.index('(x, y)'):]}, 0D) AS distance FROM {name}_points"
+    for suffix, params, tail in (
+            ("knn", "q ARRAY<DOUBLE>", f"ORDER BY round(distance, 9), id LIMIT {k}"), ("range", "q ARRAY<DOUBLE>, theta DOUBLE", f"WHERE distance <= {name}_range.theta")):
+        text = scored.format(q=f"{name}_{suffix}.q")
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}_{suffix}({params}) RETURNS TABLE(id BIGINT, distance DOUBLE) RETURN SELECT id, distance FROM ({text}) {tail}")

@@ -13,13 +13,19 @@ from ..operators.rtree import RTree
 from ..operators.vafile import VAFile
 
 
-def cut_lineage(df: DataFrame) -> DataFrame:
-    """Checkpoint into the session's shared folder; a folder of our own only where no
-    setting names one."""
-    sc = df.sparkSession.sparkContext
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share, from ``spark.checkpoint.dir``; a folder of
+    our own only where no setting names one."""
+    sc = spark.sparkContext
     if not sc._jsc.sc().getCheckpointDir().isDefined():
-        configured = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        configured = spark.conf.get("spark.checkpoint.dir", None)
         sc.setCheckpointDir(configured or tempfile.mkdtemp(prefix="divsearch-ck-"))
+    return str(sc._jsc.sc().getCheckpointDir().get()).rstrip("/")
+
+
+def cut_lineage(df: DataFrame) -> DataFrame:
+    """Checkpoint into the session's shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 

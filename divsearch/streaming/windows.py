@@ -3,6 +3,7 @@ statistics, and query streams against a static index."""
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -75,3 +76,28 @@ def running_stats(queries: DataFrame, gen: Generator, d: int) -> DataFrame:
 def probe(queries: DataFrame, search: Callable[[DataFrame], DataFrame], sink: Callable[[DataFrame, int], None]):
     """Answer a stream of queries (qid, vec) batch by batch with a static index's search."""
     return queries.writeStream.foreachBatch(lambda batch, n: sink(search(batch), n))
+
+
+def drain(found: DataFrame, mode: str) -> DataFrame:
+    """Run a streaming plan over all that its source holds now, and read the outcome back.
+
+    ``append`` keeps every batch's rows, ``complete`` the last batch's.  Batches go to folders
+    by number in the shared folder, so that a batch that is run again replaces itself."""
+    from ..sources.tables import shared_folder
+
+    if mode not in ("append", "complete"):
+        raise ValueError("mode must be append or complete")
+    spark = found.sparkSession
+    base = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
+    done: list[int] = []
+
+    def keep(batch: DataFrame, n: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/out/{n}")
+        done.append(n)
+
+    query = found.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(keep).start()
+    query.awaitTermination()
+    if not done:
+        return spark.createDataFrame([], found.schema)
+    keep_from = sorted(set(done)) if mode == "append" else [max(done)]
+    return spark.read.schema(found.schema).parquet(*[f"{base}/out/{n}" for n in keep_from])
