@@ -155,3 +155,73 @@ def test_non_metric_and_errors(spark, points, queries):
         check_domain(spark.createDataFrame([(1, [0.0, 1.0])], "id bigint, vec array<double>"), "neglog")
     assert knn_scan(points.limit(2), queries, 5, mahalanobis(np.eye(4).tolist())).count() == 6
     assert knn_scan(points.limit(0), queries, 5, "kl").count() == 0
+
+
+def test_descent_and_seeded_thresholds_are_exact(points, queries):
+    from divsearch.operators.search import top_k
+
+    want = brute(points, queries, "kl", 5)
+    for build in ("bulk", "insert"):
+        tree = RTree.build(points, "kl", 256, build, slab_points=60)
+        assert {(r.qid, r.id, r["rank"]) for r in tree.knn(queries, 5, mode="descend").collect()} == want
+    va = VAFile.build(points, "kl", bits=4)
+    plain, seeded = (va.candidates(queries, 5, theta_seed=s) for s in ("none", "sample"))
+    assert {(r.qid, r.id) for r in plain.collect()} == {(r.qid, r.id) for r in seeded.collect()}
+    assert {(r.qid, r.id, r["rank"]) for r in top_k(va.refine(seeded, queries).drop("lb"), 5).collect()} == want
+
+
+def test_copies_of_one_point_are_dealt_to_several_trees(spark, queries):
+    same = spark.range(600).select("id", F.array(*[F.lit(0.25)] * 4).alias("vec"))
+    tree = RTree.build(same, "kl", 512, "insert", slab_points=50)
+    assert tree.leaves.agg(F.sum("n")).first()[0] == 600
+    assert tree.points.groupBy(F.shiftright("leaf_id", (8 * 50).bit_length())).count().agg(F.max("count")).first()[0] <= 150
+    assert {r.id for r in tree.knn(queries.limit(1), 3).collect()} == {0, 1, 2}
+
+
+def test_euclidean_tree_and_metric_pruning(points, queries):
+    from divsearch.operators.baselines import EuclideanRTree, metric_prune_recall, min_dist
+
+    tree = EuclideanRTree.build(points, 512)
+    assert {(r.qid, r.id, r["rank"]) for r in tree.knn(queries, 5).collect()} == brute(points, queries, "sq_euclidean", 5)
+    box = points.limit(1).select(min_dist(F.array(F.lit(0.0), F.lit(2.0)), F.array(F.lit(1.0), F.lit(3.0)), F.array(F.lit(0.5), F.lit(0.5)), 2).alias("x"))
+    assert box.first().x == pytest.approx(2.25)
+    rows = metric_prune_recall(points, points.select(F.col("id").alias("qid"), "vec").limit(40), 5, "kl").collect()
+    assert all(r.wanted == 5 for r in rows) and sum(r.got for r in rows) < sum(r.wanted for r in rows)
+
+
+def test_joins(spark, points, queries):
+    from divsearch.operators.joins import asof_join, interval_join, range_join
+
+    want = {(r.qid, r.id) for r in range_scan(points, queries, 0.05, "kl").collect()}
+    assert {(r.qid, r.id) for r in range_join(points, queries, 0.05, "kl").collect()} == want
+    assert range_join(points, queries.limit(0), 0.05, "kl").count() == 0
+    spans = spark.createDataFrame([(1, -2.0, 3.5), (2, 3.0, 3.0), (3, 9.0, 8.0)], "span int, low double, high double")
+    met = interval_join(spark.range(-3, 6), F.col("id").cast("double"), spans, 0.7)
+    assert {(r.id, r.span) for r in met.collect()} == {(i, 1) for i in range(-2, 4)} | {(3, 2)}
+    left = spark.sql("SELECT * FROM VALUES ('a', timestamp'2024-01-01 00:00:00', 1), ('a', timestamp'2024-01-05 10:00:00', 2), ('b', timestamp'2024-01-02 00:00:00', 3), (NULL, NULL, 4) t(k, t, n)")
+    right = spark.sql("SELECT * FROM VALUES ('a', timestamp'2024-01-01 00:00:00', 10), ('a', timestamp'2024-01-02 00:00:00', 11), ('a', timestamp'2024-01-06 00:00:00', 12), ('b', timestamp'2024-01-03 00:00:00', 13) t(k, t, y)")
+    found = {r.n: r.found.y if r.found else None for r in asof_join(left, right, "k", "t", "y").collect()}
+    assert found == {1: 10, 2: 11, 3: None, 4: None}
+
+
+def test_sql_surface_and_source(spark, points, queries):
+    from divsearch.sources import datasource, sqlapi
+
+    sqlapi.register(spark)
+    sqlapi.register_search(spark, "t", points, "kl", 4)
+    q = "array(" + ", ".join(f"{x!r}D" for x in queries.where("qid = 3").first().vec) + ")"
+    assert [r.id for r in spark.sql(f"SELECT * FROM t_knn({q}) ORDER BY round(distance, 9), id").collect()] == [
+        i for _, i, _ in sorted((x for x in brute(points, queries, "kl", 4) if x[0] == 3), key=lambda x: x[2])]
+    datasource.register(spark)
+    read = lambda rows: spark.read.format("divsearch_uniform").option("rows", rows).option("d", 2).option("partitions", 3).load()
+    assert [r.id for r in read(10).orderBy("id").collect()] == list(range(10)) and read(0).count() == 0
+
+
+def test_index_files_round_trip(spark, points, queries, tmp_path):
+    from divsearch.sources.tables import read_rtree, read_va, write_rtree, write_va
+
+    want = brute(points, queries, "kl", 5)
+    write_rtree(RTree.build(points, "kl", 512), str(tmp_path / "r"))
+    write_va(VAFile.build(points, "kl", 6), str(tmp_path / "v"))
+    for index in (read_rtree(spark, str(tmp_path / "r")), read_va(spark, str(tmp_path / "v"))):
+        assert {(r.qid, r.id, r["rank"]) for r in index.knn(queries, 5).collect()} == want
