@@ -64,7 +64,9 @@ def box_bounds(lo: Column, hi: Column, q: Column, v: Column, offset: Column, gen
     else:
         (l0, h0), (l1, h1) = naive_bounds(lo, hi, v, offset, d), separable_bounds(lo, hi, q, gen, d)
         low, high = F.greatest(l0, l1), F.least(h0, h1)
-    return low - SLACK * (1 + F.abs(low)), high + SLACK * (1 + F.abs(high))
+    # each is named once, to keep generated code short; a negative lower bound stays negative,
+    # which is below any divergence
+    return low * (1 - SLACK) - SLACK, high * (1 + SLACK) + SLACK
 
 
 def stationary_point(lo: float, hi: float, s: float, np_dg, iters: int = 60) -> float:

@@ -59,7 +59,8 @@ class Generator:
     def f(self, x: Column, d: int) -> Column:
         if not self.separable:
             return self.whole(x, d)
-        return total([self.g(x[i]) for i in range(d)])
+        # once a point: with many coordinates a fold leaves the generated method to the scores
+        return total([self.g(x[i]) for i in range(d)]) if d <= 32 else summed(d, lambda i: self.g(x[i]))
 
     def grad(self, x: Column, d: int) -> list[Column]:
         if not self.separable:

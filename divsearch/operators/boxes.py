@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.bounds import box_bounds
 from ..functions.generators import Generator
-from .search import projection, top_k
+from .search import hit_projection, projection, top_k
 
 
 def bound_table(boxes: DataFrame, vectors: DataFrame, gen: Generator, d: int, bound: str) -> DataFrame:
@@ -78,4 +78,5 @@ def within(points: DataFrame, boxes: DataFrame, vectors: DataFrame, theta: float
     chosen = bound_table(boxes, vectors, gen, d, bound).where(F.col("lb") <= theta).select("qid", "leaf_id", (F.col("ub") > theta).alias("tested"))
     score = projection(F.col("vec"), F.col("f"), F.col("v"), d)
     hit = points.join(chosen, "leaf_id").join(vectors, "qid").where(~F.col("tested") | (score <= F.lit(float(theta)) - F.col("offset")))
-    return hit.select("qid", "id", F.greatest(score + F.col("offset"), F.lit(0.0)).alias("distance"), "tested")
+    final = hit_projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset")
+    return hit.select("qid", "id", F.greatest(final, F.lit(0.0)).alias("distance"), "tested")

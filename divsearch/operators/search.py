@@ -54,6 +54,12 @@ def projection(vec: Column, f: Column, v: Column, d: int) -> Column:
     return f + total([vec[i] * v[i] for i in range(d)])
 
 
+def hit_projection(vec: Column, f: Column, v: Column, d: int) -> Column:
+    """The projection for the few rows that passed a test on ``projection``: a fold when there
+    are many coordinates, as two unrolled sums would not fit into one generated method."""
+    return f + summed(d, lambda i: vec[i] * v[i])
+
+
 def divergence(p: Column, q: Column, gen: str | Generator, d: int) -> Column:
     """Straight from the definition: f(p) - f(q) - <gradient at q, p - q>."""
     gen = generator(gen)
@@ -103,7 +109,7 @@ def range_scan(points: DataFrame, queries: DataFrame, theta: float, gen: str | G
     vectors = bounded(query_vectors(queries, gen, d))
     score = projection(F.col("vec"), F.col("f"), F.col("v"), d)
     return lift(points, gen, d).join(vectors, score <= F.lit(float(theta)) - F.col("offset")).select(
-        "qid", "id", F.greatest(score + F.col("offset"), F.lit(0.0)).alias("distance"))
+        "qid", "id", F.greatest(hit_projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset"), F.lit(0.0)).alias("distance"))
 
 
 def range_by_intervals(points: DataFrame, query: list[float], theta: float, gen: str | Generator) -> DataFrame:

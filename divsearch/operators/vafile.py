@@ -167,10 +167,10 @@ class VAFile:
         """Cells beyond theta are dropped, cells wholly within accepted, others refined."""
         if theta < 0:
             raise ValueError("theta must not be negative")
-        near = self.bounds(queries, bound).where(F.col("lb") <= theta)
-        exact = self.refine(near.select("qid", "id", "lb", "ub"), queries)
-        return exact.join(near.select("qid", "id", "ub"), ["qid", "id"]).where(
-            (F.col("ub") <= theta) | (F.col("distance") <= theta)).select("qid", "id", "distance")
+        near = self.bounds(queries, bound).where(F.col("lb") <= theta).select("qid", "id", (F.col("ub") <= theta).alias("inside"))
+        score = projection(F.col("vec"), F.col("f"), F.col("v"), self.d) + F.col("offset")
+        exact = near.join(self.points, "id").join(self.vectors(queries), "qid").select("qid", "id", "inside", F.greatest(score, F.lit(0.0)).alias("distance"))
+        return exact.where(F.col("inside") | (F.col("distance") <= theta)).select("qid", "id", "distance")
 
     def append(self, more: DataFrame) -> "VAFile":
         """New points under the same grid (codes at the edge for values outside it: check
