@@ -71,3 +71,16 @@ def test_row_windows_over_batches(spark, tmp_path):
     stream = spark.readStream.schema("key string, ts bigint, cat int").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
     got = {(x.key, x.id): list(x.counts) for x in drain(row_windows(stream, 3, width=20, step=5), "append").collect()}
     assert got == {(k, i): [cats[k][5 * i:5 * i + 20].count(c) for c in range(3)] for k in cats for i in range(8)}
+
+
+def test_query_stream_against_a_static_index(spark, points, queries, tmp_path):
+    from divsearch.operators.rtree import RTree
+    from divsearch.operators.search import knn_scan
+    from divsearch.streaming.windows import probe
+
+    queries.repartition(2).write.parquet(str(tmp_path / "q"))
+    tree, found = RTree.build(points, "kl"), []
+    stream = spark.readStream.schema(queries.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "q"))
+    run = probe(stream, lambda batch: tree.knn(batch, 3), lambda answer, n: found.extend((r.qid, r.id) for r in answer.collect()))
+    run.option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start().awaitTermination()
+    assert set(found) == {(r.qid, r.id) for r in knn_scan(points, queries, 3, "kl").collect()} and len(found) == 15
