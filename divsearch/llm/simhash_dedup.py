@@ -174,25 +174,45 @@ def fingerprint_components(prints: DataFrame, max_bits: int = MAX_BITS) -> DataF
     return every.join(more, F.col("root") == F.col("mv"), "left").select("v", F.coalesce("mr", "root").alias("root"))
 
 
-def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, max_bits: int = MAX_BITS) -> DataFrame:
-    """One row per document: id, ``fingerprint`` (16 hex digits), ``component_id``."""
+def _named(docs: DataFrame, id_col: str, text_col: str, shingle: int, max_bits: int) -> DataFrame:
+    """(id, ``fp``, ``root``, ``component_id``) of every row.  ``root`` tells components apart
+    even where ids repeat or are null."""
     printed = materialise(fingerprints(docs, id_col, text_col, shingle).withColumnRenamed(id_col, "id"), "simhash-docs")
     prints = materialise(printed.groupBy("fp").agg(F.count(F.lit(1)).alias("docs"), F.min("id").alias("first_id")), "simhash-prints")
     roots = materialise(fingerprint_components(prints.select("fp", "docs"), max_bits), "simhash-roots")
     placed = materialise(prints.join(roots, F.col("fp") == F.col("v"), "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root")), "simhash-placed")
     firsts = materialise(placed.groupBy(F.col("root").alias("r")).agg(F.min("first_id").alias("component_id")), "simhash-firsts")
-    named = materialise(placed.join(firsts, F.col("root") == F.col("r")).select(F.col("fp").alias("p"), "component_id"), "simhash-named")
-    return printed.join(named, F.col("fp") == F.col("p")).select(
+    named = materialise(placed.join(firsts, F.col("root") == F.col("r")).select(F.col("fp").alias("p"), "root", "component_id"), "simhash-named")
+    return printed.join(named, F.col("fp") == F.col("p")).drop("p")
+
+
+def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, max_bits: int = MAX_BITS) -> DataFrame:
+    """One row per document: id, ``fingerprint`` (16 hex digits), ``component_id``."""
+    return _named(docs, id_col, text_col, shingle, max_bits).select(
         F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """One document of each component, the one of the smallest id."""
-    stay = near_components(docs, id_col, text_col, **options).where(F.col(id_col).eqNullSafe(F.col("component_id")))
-    hit = docs.join(stay.select(F.col(id_col).alias("__k")), docs[id_col].eqNullSafe(F.col("__k")), "left_semi")
+def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, max_bits: int = MAX_BITS) -> DataFrame:
+    """One document of each component, the one of the smallest id (null ids last)."""
+    named = _named(docs, id_col, text_col, shingle, max_bits)
     if docs.groupBy(id_col).count().where("count > 1").isEmpty():
-        return hit
-    return hit.dropDuplicates([id_col])
+        stay = named.where(F.col("id").eqNullSafe(F.col("component_id"))).select(F.col("id").alias("__k"))
+        return docs.join(stay, docs[id_col].eqNullSafe(F.col("__k")), "left_semi")
+    # an id that stands for several rows: its fingerprint tells which of them stays
+    best = named.groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("nul"), "id", "fp")).alias("w"))
+    stay = materialise(best.select(F.col("w.id").alias("__k"), F.col("w.fp").alias("__p")), "simhash-stay")
+    own = docs.withColumn("__fp", _print_column(shingle)(F.col(text_col)))
+    hit = own.join(stay, own[id_col].eqNullSafe(F.col("__k")) & (F.col("__fp") == F.col("__p")), "left_semi")
+    return hit.dropDuplicates([id_col, "__fp"]).drop("__fp")
+
+
+def _print_column(shingle: int):
+    """The fingerprint of a text column, as ``fingerprints`` gives it."""
+    def signed(text: str | None) -> int:
+        fp = fingerprint(text, shingle)
+        return fp - (1 << 64) if fp >> 63 else fp
+
+    return F.udf(signed, T.LongType(), useArrow=True)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
