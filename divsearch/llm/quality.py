@@ -7,10 +7,10 @@ Document frequencies come from all documents.  A truncated singular value decomp
 of a bounded labelled sample gives the latent space; the sample's unit vectors (bounded
 by ``per_class``) are broadcast.  Every document's cosines with all of them come from
 blocked matrix products, exactly, and the ``neighbours`` nearest vote with weights
-``max(cosine, 0) ** power``; equal cosines go to the smaller row of the sample.
+``max(cosine, 0) ** power`` over the sampling rate of their class; equal cosines go to the smaller row of the sample.
 
-Defined cases: a null or empty text, or one whose vector is zero, gets the sample's
-share of label 1, as does any document when nobody can vote; without training rows the
+Defined cases: a null or empty text, or one whose vector is zero, gets the weighted
+share of label 1 in the sample, as does any document when nobody can vote; without training rows the
 score is 0; empty table, empty result; extra columns and repeated rows need no rule.
 """
 
@@ -120,6 +120,7 @@ class Voters:
     basis: np.ndarray  # (dims, rank): idf times right singular vectors
     vectors: np.ndarray  # (sample, rank), unit length
     labels: np.ndarray
+    weights: np.ndarray  # inverse sampling rates
     settings: Settings
 
     def embed(self, counts: np.ndarray) -> np.ndarray:
@@ -135,9 +136,9 @@ class Voters:
         above, equal = cos > kth, cos == kth
         room = k - above.sum(axis=1, keepdims=True)
         near = above | (equal & (np.cumsum(equal, axis=1) <= room))
-        w = np.where(near, np.maximum(cos, 0) ** self.settings.power, 0)
+        w = np.where(near, np.maximum(cos, 0) ** self.settings.power, 0) * self.weights
         total = w.sum(axis=1)
-        return np.where(total > 0, (w @ self.labels) / np.where(total > 0, total, 1), self.labels.mean())
+        return np.where(total > 0, (w @ self.labels) / np.where(total > 0, total, 1), np.average(self.labels, weights=self.weights))
 
 
 def latent_basis(x: np.ndarray, rank: int, seed: int, rounds: int = 3) -> np.ndarray:
@@ -150,7 +151,7 @@ def latent_basis(x: np.ndarray, rank: int, seed: int, rounds: int = 3) -> np.nda
     return q @ vt[:rank].T
 
 
-def fit(texts: list[str], labels: list[int], df: np.ndarray, docs: int, s: Settings = Settings()) -> Voters | None:
+def fit(texts: list[str], labels: list[int], df: np.ndarray, docs: int, s: Settings = Settings(), weights: list[float] | None = None) -> Voters | None:
     if not texts:
         return None
     terms = Terms(s)
@@ -159,7 +160,7 @@ def fit(texts: list[str], labels: list[int], df: np.ndarray, docs: int, s: Setti
     norm = np.linalg.norm(x, axis=1, keepdims=True)
     x /= np.where(norm > 0, norm, 1)
     basis = idf[:, None] * latent_basis(x, s.rank, s.seed).astype(np.float32)
-    voters = Voters(basis, np.zeros((0, 0)), np.array(labels, dtype=np.float64), s)
+    voters = Voters(basis, np.zeros((0, 0)), np.array(labels, dtype=np.float64), np.ones(len(labels)) if weights is None else np.array(weights), s)
     voters.vectors = np.concatenate(
         [voters.embed(np.stack([terms.counts(t) for t in texts[at:at + s.block]])) for at in range(0, len(texts), s.block)])
     return voters
@@ -188,8 +189,8 @@ def score(docs: DataFrame, voters: Voters | None, id_col: str = "doc_id", text_c
 
 def query(spark: SparkSession, sf_dir: str, settings: Settings = Settings()) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    texts, labels = training_texts(docs, table(spark, sf_dir, "labels"), "quality", settings.per_class)
-    voters = fit(texts, labels, *document_frequencies(docs.select("text"), settings), settings)
+    sample = training_texts(docs, table(spark, sf_dir, "labels"), "quality", settings.per_class)
+    voters = fit(sample.texts, sample.labels, *document_frequencies(docs.select("text"), settings), settings, sample.weights)
     return score(docs, voters).select(
         "doc_id", is_held_out().alias("held_out"), "score",
         (F.col("score") >= settings.threshold).cast("int").alias("predicted"))

@@ -5,7 +5,8 @@ document, words far more frequent among toxic than among clean training document
 the log-likelihood ratio) carry the toxic tag, all others the plain one.  Emission
 features of a token are hashes of the word, of its first letters and of its neighbours.
 Weights are fitted by AdaGrad on the conditional log-likelihood with L2 shrinkage, over
-a bounded sample of ``per_class`` documents of each class.
+a bounded sample of ``per_class`` documents of each class; the link from document
+features to the score weights each class by its inverse sampling rate.
 
 Scoring takes whole texts.  The tokens of a batch form one chain whose transition
 matrices reset at document starts; it is folded into blocks so that forward and backward
@@ -219,18 +220,20 @@ def document_features(p: np.ndarray) -> tuple[float, float, float]:
     return float(p.max()), log(1 + total), total / len(p)
 
 
-def _fit_link(x: np.ndarray, y: np.ndarray, ridge: float = 0.05) -> np.ndarray:
-    """Ridge logistic regression by Newton steps; bias last, unpenalised."""
+def _fit_link(x: np.ndarray, y: np.ndarray, weights: np.ndarray | None = None, ridge: float = 0.05) -> np.ndarray:
+    """Ridge logistic regression by Newton steps; bias last, unpenalised.  Weights count
+    relative to their mean."""
+    each = np.ones(len(y)) if weights is None else weights / weights.mean()
     x = np.hstack([x, np.ones((len(x), 1))])
     w, penalty = np.zeros(x.shape[1]), np.append(np.full(x.shape[1] - 1, ridge), 1e-6)
     for _ in range(30):
         q = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        h = (x * (q * (1 - q))[:, None]).T @ x + np.diag(penalty)
-        w = w - np.linalg.solve(h, x.T @ (q - y) + penalty * w)
+        h = (x * (each * q * (1 - q))[:, None]).T @ x + np.diag(penalty)
+        w = w - np.linalg.solve(h, x.T @ (each * (q - y)) + penalty * w)
     return w
 
 
-def fit(texts: list[str], labels: list[int], s: Settings = Settings()) -> Crf | None:
+def fit(texts: list[str], labels: list[int], s: Settings = Settings(), weights: list[float] | None = None) -> Crf | None:
     """None when a class has no training row."""
     if len(set(labels)) < 2:
         return None
@@ -246,7 +249,7 @@ def fit(texts: list[str], labels: list[int], s: Settings = Settings()) -> Crf |
     emit, start, step = _train_chains(chains, s)
     crf = Crf(emit, start, step, np.zeros(4), s)
     rows = np.array([document_features(p) for p in _per_document(crf, features, docs)])
-    crf.link = _fit_link(rows, np.array(labels, dtype=float))
+    crf.link = _fit_link(rows, np.array(labels, dtype=float), None if weights is None else np.array(weights))
     return crf
 
 
@@ -315,7 +318,8 @@ def score(docs: DataFrame, crf: Crf | None, id_col: str = "doc_id", text_col: st
 
 def query(spark: SparkSession, sf_dir: str, settings: Settings = Settings()) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    crf = fit(*training_texts(docs, table(spark, sf_dir, "labels"), "toxic", settings.per_class), settings)
+    sample = training_texts(docs, table(spark, sf_dir, "labels"), "toxic", settings.per_class)
+    crf = fit(sample.texts, sample.labels, settings, sample.weights)
     return score(docs, crf).select(
         "doc_id", is_held_out().alias("held_out"), "score",
         (F.col("score") >= settings.threshold).cast("int").alias("predicted"), F.size("spans").alias("n_spans"))

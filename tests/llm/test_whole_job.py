@@ -2,7 +2,10 @@
 
 import random
 
-from divsearch.llm import simhash_dedup
+import numpy as np
+import pytest
+
+from divsearch.llm import labelled, quality, simhash_dedup, toxicity
 
 DOC = "doc_id bigint, text string"
 
@@ -22,3 +25,28 @@ def test_near_dedup_keeps_unrelated_rows_of_one_id(spark):
         want = {simhash_dedup.fingerprint(t) for _, t in rows}
         assert len(kept) == 5 and all(any((x ^ y).bit_count() <= 4 for y in prints) for x in want)
         assert {(x.doc_id, x.text) for x in kept} == {(None, a), (None, b), (3, c), (5, d), (5, e)}
+
+
+def toxic_tables(spark, clean=900, toxic=90):
+    r = random.Random(3)
+    rows = [(i, prose(r, 30) + (f" slur{i % 9}" if i < toxic else "")) for i in range(clean + toxic)]
+    labels = spark.createDataFrame([(i, int(i < toxic), int(i >= toxic)) for i, _ in rows], "doc_id bigint, toxic int, quality int")
+    return spark.createDataFrame(rows, DOC), labels
+
+
+def test_sampling_rates_are_undone(spark):
+    docs, labels = toxic_tables(spark)
+    whole, some = (labelled.training_texts(docs, labels, "toxic", n) for n in (1000, 40))
+    for y in (0, 1):
+        n = whole.labels.count(y)
+        assert set(whole.weights) == {1.0}
+        assert sum(w for w, v in zip(some.weights, some.labels) if v == y) == pytest.approx(n, rel=0.35)
+    assert 6 < max(some.weights) / min(some.weights) < 15
+    r = np.random.default_rng(2)
+    y = (r.random(20000) < 0.1).astype(float)
+    x = r.normal(size=(20000, 3)) + y[:, None]
+    keep = (y == 1) | (r.random(20000) < 0.12)
+    near = toxicity._fit_link(x[keep], y[keep], np.where(y == 1, 1, 1 / 0.12)[keep])
+    assert near[-1] == pytest.approx(toxicity._fit_link(x, y)[-1], abs=0.25)
+    v = quality.Voters(np.zeros((1, 1)), np.ones((2, 1)), np.array([0.0, 1.0]), np.array([1.0, 3.0]), quality.Settings())
+    assert v.score(np.ones((1, 1))) == pytest.approx([0.75]) and v.score(np.zeros((1, 1))) == pytest.approx([0.75])
