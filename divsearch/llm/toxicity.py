@@ -2,7 +2,9 @@
 
 The labels speak of documents, so the training tokens are labelled by lift: in a toxic
 document, words far more frequent among toxic than among clean training documents (by
-the log-likelihood ratio) carry the toxic tag, all others the plain one.  Emission
+the log-likelihood ratio) carry the toxic tag, all others the plain one.  Frequencies
+count all training rows; the least ratio is the one whose tags, as document features,
+tell a third of the sample apart best after counting without that third.  Emission
 features of a token are hashes of the word, of its first letters and of its neighbours.
 Weights are fitted by AdaGrad on the conditional log-likelihood with L2 shrinkage, over
 a bounded sample of ``per_class`` documents of each class; the link from document
@@ -31,12 +33,12 @@ from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ship_code, table
-from .labelled import is_held_out, training_texts
+from .common import materialise, ship_code, table
+from .labelled import Sample, is_check, is_held_out, known_labels, training_texts
 
 _WORD = re.compile(r"\S+")
 #: What may stand around a word without being part of it.
@@ -47,7 +49,8 @@ _MARKS = string.punctuation + "¿¡«»„“”‘’…"
 class Settings:
     per_class: int = 1500  # bound of the fitting sample
     dims_log2: int = 18
-    least_lift: float = 25.0  # log-likelihood ratio from which a word is labelled
+    least_lift: float = 25.0  # log-likelihood ratio from which a word is labelled, where no rows can choose it
+    lowest_lift: float = 6.0  # where the choice begins
     segment: int = 64  # training chains are cut to this many tokens
     batch: int = 256
     epochs: int = 4
@@ -103,6 +106,69 @@ def lifted_words(texts: list[str], labels: list[int], least: float) -> set[str]:
     return found
 
 
+def training_lifts(docs: DataFrame, labels: DataFrame, s: Settings, id_col: str = "doc_id", text_col: str = "text") -> tuple[dict[str, float], dict[str, float]]:
+    """Log-likelihood ratios of ``lifted_words`` by word, where at least ``lowest_lift``: over
+    all training rows, and over those outside the third for choices."""
+    ship_code(docs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: Counter = Counter()
+        for b in batches:
+            for text, slot in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                # the empty word counts documents
+                seen.update((w, slot) for w in {w.strip(_MARKS) for w in (text or "").lower().split()} | {""})
+                if len(seen) > 1 << 18:
+                    yield pack(seen)
+                    seen.clear()
+        yield pack(seen)
+
+    def pack(seen: Counter) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays(
+            [pa.array([w for w, _ in seen], pa.string()), pa.array([i for _, i in seen], pa.int32()), pa.array(list(seen.values()), pa.int64())],
+            names=["w", "slot", "n"])
+
+    known = known_labels(labels, "toxic", id_col).select("k", (F.col("y") * 2 + is_check().cast("int")).cast("int").alias("slot"))
+    rows = docs.where(~is_held_out(id_col)).join(known, docs[id_col] == F.col("k")).select(F.col(text_col), "slot")
+    slots = [F.sum(F.when(F.col("slot") == i, F.col("n")).otherwise(0)).cast("double").alias(f"n{i}") for i in range(4)]
+    counts = materialise(rows.mapInArrow(run, "w string, slot int, n bigint").groupBy("w").agg(*slots), "toxic-words")
+    size = counts.where("w = ''").first()
+    if size is None:
+        return {}, {}
+    n = F.col
+    every = _lift(n("n2") + n("n3"), n("n0") + n("n1"), size["n2"] + size["n3"], size["n0"] + size["n1"])
+    part = _lift(n("n2"), n("n0"), size["n2"], size["n0"])
+    found = counts.where("w <> ''").select("w", every.alias("every"), part.alias("part")).where(F.greatest("every", "part") >= s.lowest_lift).collect()
+    return {r["w"]: r["every"] for r in found}, {r["w"]: r["part"] for r in found}
+
+
+def _lift(a: Column, b: Column, toxic: float, clean: float) -> Column:
+    if not toxic or not clean:
+        return F.lit(0.0)
+    rate = (a + b) / (toxic + clean)
+    g = a * F.ln(a / (toxic * rate)) + F.when(b > 0, b * F.ln(b / (clean * rate))).otherwise(0.0)
+    return F.when((a > 0) & (a / toxic > b / clean), 2 * g).otherwise(0.0)
+
+
+def choose_lift(part: dict[str, float], sample: Sample, s: Settings) -> float:
+    """The least ratio with the smallest logarithmic loss on the sample's third for choices;
+    ``part`` are ratios counted without it."""
+    check, y, w = np.array(sample.check, dtype=bool), np.array(sample.labels, dtype=float), np.array(sample.weights)
+    if len(set(y[check])) < 2 or len(set(y[~check])) < 2:
+        return s.least_lift
+    lifts = [np.array([part.get(x.strip(_MARKS), 0.0) for x in t.lower().split()]) for t in sample.texts]
+    best, cut = (np.inf, s.least_lift), s.lowest_lift
+    top = max(part.values(), default=0.0)
+    while cut <= top:
+        x = np.array([document_features((v >= cut).astype(float)) for v in lifts])
+        link = _fit_link(x[~check], y[~check], w[~check])
+        z = np.clip(x[check] @ link[:-1] + link[-1], -30, 30)
+        loss = float(np.average(np.logaddexp(0, np.where(y[check] > 0, -z, z)), weights=w[check]))
+        if loss <= best[0]:
+            best = (loss, cut)
+        cut *= 1.3
+    return best[1]
+
+
 @dataclass
 class Crf:
     emit: np.ndarray  # (dims,) logit of the toxic tag against the plain one, per feature
@@ -233,11 +299,13 @@ def _fit_link(x: np.ndarray, y: np.ndarray, weights: np.ndarray | None = None, r
     return w
 
 
-def fit(texts: list[str], labels: list[int], s: Settings = Settings(), weights: list[float] | None = None) -> Crf | None:
-    """None when a class has no training row."""
+def fit(texts: list[str], labels: list[int], s: Settings = Settings(), weights: list[float] | None = None, lifted: set[str] | None = None) -> Crf | None:
+    """None when a class has no training row.  ``lifted``: the words for the toxic tag, by
+    default those of the given texts."""
     if len(set(labels)) < 2:
         return None
-    lifted, features, chains = lifted_words(texts, labels, s.least_lift), Features(s), []
+    lifted = lifted_words(texts, labels, s.least_lift) if lifted is None else lifted
+    features, chains = Features(s), []
     docs = [text.lower().split() for text in texts]
     for words, y in zip(docs, labels):
         feats = features.matrix(words)
@@ -316,10 +384,18 @@ def score(docs: DataFrame, crf: Crf | None, id_col: str = "doc_id", text_col: st
     return docs.select(id_col, text_col).mapInArrow(run, schema)
 
 
+def fit_tables(docs: DataFrame, labels: DataFrame, settings: Settings = Settings()) -> Crf | None:
+    sample = training_texts(docs, labels, "toxic", settings.per_class)
+    if len(set(sample.labels)) < 2:
+        return None
+    every, part = training_lifts(docs, labels, settings)
+    least = choose_lift(part, sample, settings)
+    return fit(sample.texts, sample.labels, settings, sample.weights, {w for w, g in every.items() if g >= least})
+
+
 def query(spark: SparkSession, sf_dir: str, settings: Settings = Settings()) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    sample = training_texts(docs, table(spark, sf_dir, "labels"), "toxic", settings.per_class)
-    crf = fit(sample.texts, sample.labels, settings, sample.weights)
+    crf = fit_tables(docs, table(spark, sf_dir, "labels"), settings)
     return score(docs, crf).select(
         "doc_id", is_held_out().alias("held_out"), "score",
         (F.col("score") >= settings.threshold).cast("int").alias("predicted"), F.size("spans").alias("n_spans"))

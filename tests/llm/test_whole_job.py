@@ -34,6 +34,19 @@ def toxic_tables(spark, clean=900, toxic=90):
     return spark.createDataFrame(rows, DOC), labels
 
 
+def test_toxic_words_are_counted_over_all_training_rows(spark):
+    """Words of some seven toxic training documents carry the tag although the sample holds few of them."""
+    docs, labels = toxic_tables(spark)
+    s = toxicity.Settings(per_class=30, epochs=1)
+    every, part = toxicity.training_lifts(docs, labels, s)
+    sample = labelled.training_texts(docs, labels, "toxic", 1000)
+    held = toxicity.lifted_words(sample.texts, sample.labels, s.lowest_lift)
+    assert {w for w, g in every.items() if g >= s.lowest_lift} == held and {f"slur{i}" for i in range(9)} <= held
+    fit_rows = [(t, y) for t, y, c in zip(sample.texts, sample.labels, sample.check) if not c]
+    assert {w for w, g in part.items() if g >= s.lowest_lift} == toxicity.lifted_words(*map(list, zip(*fit_rows)), s.lowest_lift)
+    assert toxicity.choose_lift(part, sample, s) < s.least_lift
+
+
 def test_sampling_rates_are_undone(spark):
     docs, labels = toxic_tables(spark)
     whole, some = (labelled.training_texts(docs, labels, "toxic", n) for n in (1000, 40))
