@@ -5,7 +5,7 @@ import random
 import numpy as np
 import pytest
 
-from divsearch.llm import labelled, quality, simhash_dedup, toxicity
+from divsearch.llm import labelled, media, quality, simhash_dedup, toxicity
 
 DOC = "doc_id bigint, text string"
 
@@ -63,3 +63,18 @@ def test_sampling_rates_are_undone(spark):
     assert near[-1] == pytest.approx(toxicity._fit_link(x, y)[-1], abs=0.25)
     v = quality.Voters(np.zeros((1, 1)), np.ones((2, 1)), np.array([0.0, 1.0]), np.array([1.0, 3.0]), quality.Settings())
     assert v.score(np.ones((1, 1))) == pytest.approx([0.75]) and v.score(np.zeros((1, 1))) == pytest.approx([0.75])
+
+
+def test_shared_passages_are_shared_chunks(spark):
+    """Passages of 50 words in unrelated texts become equal chunks."""
+    r, s = random.Random(8), media.Settings()
+    met = 0
+    for _ in range(20):
+        passage = prose(r, 50)
+        a, b = (media.chunks_of(media.payload_of(f"{prose(r, n)} {passage} {prose(r, 70)}")[0], s) for n in (60, 90))
+        met += bool(set(a) & set(b))
+    assert met >= 15  # none at a minimum of 2 KB
+    p = prose(r, 50)
+    rows = [(i, f"{prose(r, 60)} {p} {prose(r, 60)}") for i in range(6)]
+    payloads, chunks = media.stored_bytes(spark.createDataFrame(rows, DOC))
+    assert payloads - chunks > len(p) // 2
