@@ -1,4 +1,5 @@
-"""Executors get this package from the driver, so that its Python functions run anywhere."""
+"""Executors get this package from the driver, so that its Python functions run anywhere;
+intermediate folders go when the application does."""
 
 from __future__ import annotations
 
@@ -27,3 +28,9 @@ def ship_code(spark: SparkSession) -> None:
                     z.write(full, os.path.relpath(full, os.path.dirname(root)))
     sc.addPyFile(path)
     _shipped.add(sc.applicationId)
+
+
+def remove_at_end(spark: SparkSession, path: str) -> None:
+    """Have a folder of intermediate rows removed when the application ends."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.sc().hadoopConfiguration()).deleteOnExit(where)
