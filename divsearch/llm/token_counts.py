@@ -10,13 +10,15 @@ space forms one piece, and a cut contraction falls apart into mark and letters.
 Special strings are tokens of their own, as in the library's default.
 
 Defined cases: a null text counts as empty (0 bytes, 0 tokens); an empty table gives
-an empty result; rows are independent, so ties, repeats and extra columns need no rule.
+an empty result; rows are independent, so ties, repeats and extra columns need no rule; a
+very long text takes four bytes a character for its table, one text at a time.
 """
 
 from __future__ import annotations
 
 import json
 from collections.abc import Iterator
+from itertools import accumulate, chain
 
 import pyarrow as pa
 import regex
@@ -56,6 +58,9 @@ class PrefixCounter:
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
+        before = spec.get("pre_tokenizer") or {}
+        if spec.get("normalizer") or before.get("type") != "ByteLevel" or before.get("add_prefix_space") or not before.get("use_regex", True):
+            raise ValueError("the tokenizer file does not split texts as this counter does")
         letters = byte_letters()
         raw = lambda token: bytes(map(letters.__getitem__, token))
         self.vocab = {raw(t): i for t, i in spec["model"]["vocab"].items()}
@@ -67,6 +72,7 @@ class PrefixCounter:
         self.pattern = regex.compile(PATTERN)
         self._fits: dict[int, bool] = {}  # by token numbers of the pair
         self._memo: dict[str, int] = {}
+        self._memo_inner: dict[str, tuple[tuple[int, ...], bool]] = {}
 
     # -- one piece ---------------------------------------------------------
 
@@ -133,77 +139,78 @@ class PrefixCounter:
         if at < len(text):
             yield at, text[at:]
 
-    def count(self, text: str | None) -> int:
-        """Tokens of a whole text."""
-        total, memo, piece = 0, self._memo, self._piece
-        for _, segment in self._segments(text or ""):
-            if segment is None:
-                total += 1
-                continue
-            for p in self.pattern.findall(segment):
-                n = memo.get(p)
-                total += piece(p) if n is None else n
-        return total
-
-    def prefix_table(self, text: str | None) -> list[int]:
-        """Token counts of text[:i] for every i from 0 to the length."""
-        out, plain = [0], ""
+    def _inner(self, piece: str) -> tuple[tuple[int, ...], bool]:
+        """(token counts of a piece's prefixes of 1, 2, ... characters, whether it is white
+        space), from the memo.  A cut contraction falls apart into its mark and letters."""
+        found = self._memo_inner.get(piece)
+        if found is None:
+            counts = self.piece_counts(piece.encode())
+            if piece.isascii():
+                inner = counts[1:]
+            else:
+                ends = accumulate(len(ch.encode()) for ch in piece)
+                inner = [counts[e] for e in ends]
+            if piece[0] == "'" and len(piece) > 2 and piece[1].isalpha():
+                inner[1:-1] = [self._piece("'") + self._piece(piece[1:i + 1]) for i in range(1, len(piece) - 1)]
+            found = (tuple(inner), _SPACE.match(piece[-1]) is not None)
+            if len(piece) <= MEMO_CHARS:
+                if len(self._memo_inner) >= MEMO:
+                    self._memo_inner.clear()
+                self._memo_inner[piece] = found
+        return found
+
+    def _segment_prefixes(self, text: str):
+        """Token counts of text[:i] for every i from 1 on (an int32 array)."""
+        import numpy as np
+
+        parts, bases, base = [], [], 0  # base: tokens of the whole pieces before
+        blank, blank_base = "", 0  # white space that ends where the next piece begins
+        memo = self._memo_inner.get
+        for piece in self.pattern.findall(text):
+            inner, space = memo(piece) or self._inner(piece)
+            bases.append(base)
+            base += inner[-1]
+            if blank and _SPACE.match(piece):  # a prefix that ends here has all of it as one piece
+                counts, i = list(inner), 0
+                while i < len(piece) and _SPACE.match(piece, i):
+                    i += 1
+                    counts[i - 1] = blank_base - bases[-1] + self._piece(blank + piece[:i])
+                inner = counts
+            parts.append(inner)
+            if space:
+                blank, blank_base = (blank + piece, blank_base) if blank else (piece, bases[-1])
+            else:
+                blank = ""
+        out = np.fromiter(chain.from_iterable(parts), np.int32, len(text))
+        out += np.repeat(np.array(bases, dtype=np.int32), np.fromiter(map(len, parts), np.int64, len(parts)))
+        return out
+
+    def prefix_table(self, text: str | None):
+        """Token counts of text[:i] for every i from 0 to the length (an int32 array)."""
+        import numpy as np
+
+        parts, plain, base = [np.zeros(1, dtype=np.int32)], "", 0
         for at, segment in self._segments(text or ""):
+            last = int(parts[-1][-1])
             if segment is not None:
-                plain = segment
-                out += [out[at] + n for n in self._segment_prefixes(segment)[1:]]
+                plain, base = segment, last
+                parts.append(last + self._segment_prefixes(segment))
                 continue
             # a cut special string is ordinary text that goes on from the segment before
             whole = self.special.match(text, at)[0]
-            base, cut = out[at - len(plain)], self._segment_prefixes(plain + whole[:-1])
-            out += [base + n for n in cut[len(plain) + 1:]] + [out[at] + 1]
+            if not plain:
+                base = last
+            cut = self._segment_prefixes(plain + whole[:-1])[len(plain):]
+            parts.append(np.append(base + cut, last + 1).astype(np.int32))
             plain = ""
-        return out
-
-    def _segment_prefixes(self, text: str) -> list[int]:
-        out, base = [0], 0  # base: tokens of the whole pieces before
-        run = run_base = None  # where the white space that ends here began
-        for m in self.pattern.finditer(text):
-            a, piece = m.start(), m[0]
-            inner = self.piece_counts(piece.encode())
-            at_byte, contraction = 0, piece[0] == "'" and len(piece) > 1 and piece[1].isalpha()
-            for i, ch in enumerate(piece):
-                at_byte += len(ch.encode())
-                if _SPACE.match(ch):
-                    if run is None:
-                        run, run_base = a + i, base
-                    out.append(run_base + self._piece(text[run:a + i + 1]))
-                    continue
-                run = None
-                if contraction and 0 < i < len(piece) - 1:
-                    out.append(base + self._piece("'") + self._piece(piece[1:i + 1]))
-                else:
-                    out.append(base + inner[at_byte])
-            base += inner[-1]
-        return out
+        return np.concatenate(parts)
 
-    def chars_within(self, text: str | None, limit: int) -> int:
-        """Length of the longest prefix of at most ``limit`` tokens, reading no more of
-        the text than the pieces about that point."""
-        text = text or ""
-        used, spans = 0, []
-        for at, segment in self._segments(text):
-            found = [(at, text[at:self.special.match(text, at).end()], 1)] if segment is None else (
-                (at + m.start(), m[0], None) for m in self.pattern.finditer(segment))
-            for start, piece, n in found:
-                n = self._piece(piece) if n is None else n
-                spans.append((start, used))
-                if used + n > limit:
-                    # the cut lies in this piece, in white space before it, or at its start
-                    first = max(0, len(spans) - 3)
-                    a, base = spans[first]
-                    end = start + len(piece) - (segment is None)
-                    while end < len(text) and _SPACE.match(text, end):
-                        end += 1
-                    counts = self.prefix_table(text[a:end])
-                    return a + max((i for i, c in enumerate(counts) if base + c <= limit), default=0)
-                used += n
-        return len(text)
+    def answers(self, text: str | None, limit: int) -> tuple[int, int]:
+        """(tokens of the text, length of its longest prefix of at most ``limit`` tokens),
+        both looked up in its table."""
+        counts = self.prefix_table(text)
+        n = int(counts[-1])
+        return n, len(counts) - 1 if n <= limit else int((counts <= limit).nonzero()[0][-1])
 
 
 def counter(path: str) -> PrefixCounter:
@@ -243,8 +250,7 @@ def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         c = counter(path)
         for b in batches:
             texts = [t or "" for t in b.column(1).to_pylist()]
-            n = [c.count(t) for t in texts]
-            within = [c.chars_within(t, limit) if k > limit else len(t) for t, k in zip(texts, n)]
+            n, within = zip(*[c.answers(t, limit) for t in texts]) if texts else ((), ())
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array([len(t.encode()) for t in texts], pa.int64()), pa.array(n, pa.int64()),
                  pa.array([k > limit for k in n], pa.bool_()), pa.array(within, pa.int64())],
