@@ -8,7 +8,7 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..shipping import ship_code  # noqa: F401  (used by the operators)
+from ..shipping import remove_at_end, ship_code  # noqa: F401  (used by the operators)
 
 #: ASCII white space: space and U+0009 to U+000D (fixed values of the contracts).
 SPACE_CHARS = " \t\n\x0b\x0c\r"
@@ -40,6 +40,7 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    remove_at_end(spark, path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -51,7 +51,8 @@ def training_texts(docs: DataFrame, labels: DataFrame, label: str, per_class: in
     if not chosen:
         return Sample([], [], [], [])
     sample = docs.sparkSession.createDataFrame(list(chosen.items()), picked.schema)
-    rows = docs.join(F.broadcast(sample), docs[id_col] == F.col("k")).select(
-        F.col("k"), "y", F.col(text_col).alias("t"), is_check().alias("c")).collect()
+    # only id and text are read: other columns may have any name
+    slim = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("t"))
+    rows = slim.join(F.broadcast(sample), F.col("id") == F.col("k")).select("k", "y", "t", is_check().alias("c")).collect()
     rows = sorted((r["k"], r["t"] or "", r["y"], r["c"]) for r in rows)
     return Sample([r[1] for r in rows], [r[2] for r in rows], [1 / rates[r[2]] for r in rows], [r[3] for r in rows])

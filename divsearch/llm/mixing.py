@@ -185,10 +185,12 @@ def take_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", so
     The plan has a row per source and joins the documents by source, so texts are
     not shuffled while it fits the broadcast limit."""
     _, plan = mix_plan(docs, id_col, text_col, source_col, seed=seed, **options)
-    joined = docs.join(plan, docs[source_col].eqNullSafe(F.col("g")))
-    times = _times(word_count(docs[text_col]), _hash(docs[id_col], seed)).cast("int")
+    # rows travel as one struct, so that their columns may have any name
+    packed = docs.select(
+        F.struct("*").alias("doc"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size"), _hash(F.col(id_col), seed).alias("h"))
+    times = _times(F.col("size"), F.col("h")).cast("int")
     copies = F.when(times > 0, F.sequence(F.lit(1), times)).otherwise(F.array().cast("array<int>"))
-    return joined.select(*[docs[c] for c in docs.columns], F.explode(copies).alias("__copy")).drop("__copy")
+    return packed.join(plan, F.col("source").eqNullSafe(F.col("g"))).select("doc", F.explode(copies).alias("copy")).select("doc.*")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
