@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import time
 import zlib
 
 import numpy as np
@@ -85,21 +86,57 @@ def test_golay_is_perfect():
     assert len(np.unique(t)) == 4096 and np.bincount(t).min() == np.bincount(t).max() == 2048
 
 
+def brute_mix(rows, weights=(5.0, 2.0, 1.0), most_times=3.0, tolerance=mixing.TOLERANCE, rounds=mixing.ROUNDS):
+    """{id: (source size, target, times)} from (id, source, size, hash), one source at a time."""
+    sources = sorted({r[1] for r in rows}, key=lambda s: (s is None, s or ""))
+    sizes = {s: sum(r[2] for r in rows if r[1] == s) for s in sources}
+    free, left, target = {s: weights[i % 3] for i, s in enumerate(sources) if sizes[s]}, float(sum(sizes.values())), dict.fromkeys(sources, 0.0)
+    while free:
+        share = {s: left * w / sum(free.values()) for s, w in free.items()}
+        full = [s for s in free if share[s] > most_times * sizes[s]]
+        for s in full or list(free):
+            target[s] = most_times * sizes[s] if full else share[s]
+            left -= target[s]
+            del free[s]
+    out = {}
+    for s in sources:
+        mine = sorted((r[3], r[2], r[0]) for r in rows if r[1] == s)
+        whole = int(target[s] // sizes[s]) if sizes[s] else 0
+        budget, low, fits, taken = target[s] - whole * sizes[s], 0, 1 << 62, set()
+        for turn in range(rounds):
+            pool = [r for r in mine if r[0] >= low and r[1] <= fits]
+            used, cut = 0, None
+            for h in sorted({r[0] for r in pool}):
+                unit = sum(r[1] for r in pool if r[0] == h)
+                if used + unit > budget:
+                    cut = h
+                    break
+                used += unit
+            if budget > 0:
+                taken |= {r[2] for r in pool if cut is None or r[0] < cut}
+            if cut is None or budget - used < 1 or budget - used <= target[s] * tolerance:
+                break
+            budget, low, fits = budget - used, cut + 1, int(budget - used)
+        out |= {r[2]: (sizes[s], target[s], whole + (r[2] in taken)) for r in mine}
+    return out
+
+
 def test_mixing(docs):
-    rows = mixing.mix(docs).join(docs.select("doc_id", "source"), "doc_id").collect()
-    size = sum(r["size"] for r in rows)
-    by = {}
+    hashes = {r[0]: r[1] for r in docs.select("doc_id", mixing._hash(F.col("doc_id"), 7)).collect()}
+    want = brute_mix([(i, s, len((t or "").split()), hashes[i]) for i, t, _, s in [x[:4] for x in texts()]])
+    rows = mixing.mix(docs).collect()
+    assert len(rows) == len(want)
     for r in rows:
-        assert r.taken <= 3 * r["size"]
-        by.setdefault(r.source, [r.target, r.source_size, 0])[2] += r.taken
-    assert sum(t for t, *_ in by.values()) == pytest.approx(size)
-    for target, source_size, taken in by.values():
-        assert target <= 3 * source_size + 1e-6 and abs(taken - target) <= max(100, 0.05 * target) or source_size > 30000
+        size, target, times = want[r.doc_id]
+        assert (r.source_size, r["times"], r.taken) == (size, times, times * r["size"]) and r.target == pytest.approx(target)
     again = {(r.doc_id, r.taken) for r in mixing.mix(docs.repartition(7)).collect()}
     assert again == {(r.doc_id, r.taken) for r in rows}
-    taken = {r.doc_id: r["times"] for r in rows if r["times"]}
-    assert mixing.take_mix(docs).count() == sum(taken.values())
     assert mixing.mix(docs.limit(0)).count() == 0
+    names = ["g", "whole", "rules", "target", "source_size", "size", "h", "s", "doc", "copy", "a.b"]
+    odd = docs.select("*", *[F.lit(n).alias(n) for n in names])
+    mixed = mixing.take_mix(odd)
+    assert mixed.columns == odd.columns
+    assert sorted(r.doc_id for r in mixed.collect()) == sorted(r.doc_id for r in rows for _ in range(r["times"]))
 
 
 def test_bpe(docs):
@@ -134,10 +171,12 @@ def test_token_counts(docs):
     for _ in range(60):
         x = "".join(rnd.choice(parts) for _ in range(15))
         want = [n(x[:i]) for i in range(len(x) + 1)]
-        assert c.prefix_table(x) == want
+        assert c.prefix_table(x).tolist() == want
         for limit in (1, 4, 9):
-            assert c.chars_within(x, limit) == max(i for i, k in enumerate(want) if k <= limit)
+            assert c.answers(x, limit) == (want[-1], max(i for i, k in enumerate(want) if k <= limit))
     assert token_counts.prefix_tables(docs.limit(3)).count() == 3
+    for x in (" " * 3000, "\n \n  a", "'ll've", "a" * 2000 + " b"):
+        assert c.answers(x, 5)[0] == n(x)
 
 
 def test_media(docs):
@@ -160,6 +199,47 @@ def test_language(docs):
     assert sum(r.lang == r.lang_pred for r in held) >= 0.95 * len(held)
     assert {r.lang_pred for r in langid.identify(docs.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
     assert langid.identify(docs.limit(0)).count() == 0
+    # scores against plain sums over n-grams
+    m = langid.fit(docs.where(~langid.is_held_out()), "doc_id", "text", "lang", langid.Settings())
+    for r in langid.identify(docs).join(docs.select("doc_id", "text"), "doc_id").collect():
+        if r.lang_pred == "und":
+            continue
+        at, n = langid.gram_counts(r.text, m.settings)
+        z = (sum(float(c) * m.table[i].astype(float) for i, c in zip(at, n)) / n.sum() + m.bias) / m.temperature
+        p = np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+        assert r.lang_pred == m.languages[int(p.argmax())] and r.score == pytest.approx(p.max(), abs=1e-6)
+
+
+def test_ftrl_is_the_textbook_update():
+    r, s = np.random.default_rng(2), langid.Settings()
+    ftrl, z, n = langid.FtrlSoftmax(5, 3, s), np.zeros((5, 3)), np.zeros((5, 3))
+    for _ in range(40):
+        rows, x, y = r.choice(5, 3, replace=False), r.random(3), int(r.integers(3))
+        ftrl.learn(rows, x, y)
+        w = [[0.0 if abs(z[i, c]) <= s.l1 else -(z[i, c] - np.sign(z[i, c]) * s.l1) / ((s.beta + n[i, c] ** 0.5) / s.alpha + s.l2) for c in range(3)] for i in rows]
+        e = np.exp([sum(x[j] * w[j][c] for j in range(3)) for c in range(3)])
+        for j, i in enumerate(rows):
+            for c in range(3):
+                g = x[j] * (e[c] / e.sum() - (c == y))
+                sigma = ((n[i, c] + g * g) ** 0.5 - n[i, c] ** 0.5) / s.alpha
+                z[i, c] += g - sigma * w[j][c]
+                n[i, c] += g * g
+    assert ftrl.z == pytest.approx(z) and ftrl.n == pytest.approx(n)
+
+
+def test_votes_are_brute_force():
+    r = np.random.default_rng(3)
+    unit = lambda n: (lambda v: v / np.linalg.norm(v, axis=1, keepdims=True))(r.normal(size=(n, 4)))
+    s = quality.Settings(neighbours=5)
+    known = unit(40)
+    known[7] = known[8]
+    v = quality.Voters(np.eye(4), known, r.integers(0, 2, 40).astype(float), r.random(40) + 0.5, s)
+    asked = np.vstack([unit(30), known[7:8]])
+    for x, got in zip(asked, v.score(asked)):
+        cos = [float(x @ k) for k in known]
+        near = sorted(range(40), key=lambda i: (-round(cos[i], 12), i))[:5]
+        w = {i: max(cos[i], 0) ** s.power * v.weights[i] for i in near}
+        assert got == pytest.approx(sum(w[i] * v.labels[i] for i in near) / sum(w.values()))
 
 
 def test_crf_marginals_are_exact():
@@ -194,10 +274,107 @@ def test_toxicity_and_quality_learn(spark, docs):
     assert got[1] > 0.5 > got[2] and got[3] == pytest.approx(0.5)
 
 
+PAGE = "page_id int, url string, html string"
+
+
 def test_html(spark):
     page = "<html><body><nav><a>Menu</a></nav><div class='ad'>Buy</div><article><h1>A &amp; B</h1><p>One<br>two <b>x</p><p>Two&nbsp;&lt;3</article><section id=comments><p>Nice</section><footer>&copy;</footer>"
     plain = "<body><p>Top</p><p>{}</p><p>End</p></body>"
-    rows = [(1, "http://h/a", page), (2, "http://h2/x/1", plain.format("first")), (3, "http://h2/x/2", plain.format("second")), (4, None, None), (5, "::", "text <script>x</script>")]
-    out = {r.page_id: r.text for r in html_text.extract(spark.createDataFrame(rows, "page_id int, url string, html string").coalesce(1)).collect()}
-    assert out[1] == "A & B\n\nOne two x\n\nTwo <3" and out[4] == "" and out[5] == "text"
-    assert html_text.main_text(html_text.parse_lines(rows[1][2]), html_text.parse_lines(rows[2][2])) == "first"
+    rows = [(1, "http://h/a", page), (2, "http://h2/x/1", plain.format("first one")), (3, "http://h2/x/2", plain.format("second one")), (4, None, None), (5, "::", "text <script>x</script>")]
+    out = {r.page_id: r.text for r in html_text.extract(spark.createDataFrame(rows, PAGE)).collect()}
+    assert out == {1: "A & B\n\nOne two x\n\nTwo <3", 2: "first one", 3: "second one", 4: "", 5: "text"}
+    # pages that share nearly all words are versions of one another: nothing is template
+    whole = "<p>Top</p><p>The very same eleven words on both of the pages here</p><p>{}</p>"
+    rows = [(i, f"http://h2/x/{i}", whole.format(w)) for i, w in ((2, "one"), (3, "two"))]
+    assert [r.n_chars for r in html_text.extract(spark.createDataFrame(rows, PAGE)).collect()] == [62, 62]
+
+
+def test_html_markup():
+    lines = lambda page: [x for x, *_ in html_text.parse_lines(page)]
+    text = lambda page: html_text.main_text(html_text.Page(html_text.parse_lines(page)), [], [])
+    assert text('<body class="has-sidebar"><article class="post comments-open"><p>x</article>') == "x"
+    assert text('<article><h2 class="share-title">Share</h2><p class="advert">Buy<p>stay</article>') == "stay"
+    assert text("<p class=it's>don't lose me</p>1 < 2 <p>a<b") == "don't lose me\n\n1 < 2\n\na"
+    assert text("<ul><li class=promo>a<li>b</ul><!-- c --><!d><?e?></ f>g<script>if (a<b) {}</script >h") == "b\n\ng h"
+    for broken in ('<a "' * 250_000, "<p class=\"" * 90_000, "<div>" * 90_000 + "</p>" * 90_000, "<!--" * 250_000, "<script>" * 90_000, "a<b " * 200_000):
+        began = time.perf_counter()
+        lines(broken)
+        assert time.perf_counter() - began < 2
+    assert lines("a" * 3_000_000) == ["a" * 3_000_000]
+
+
+def brute_lcs(a, b):
+    best = [[0] * (len(b) + 1) for _ in range(len(a) + 1)]
+    for i, x in enumerate(a):
+        for j, y in enumerate(b):
+            best[i + 1][j + 1] = best[i][j] + 1 if x == y else max(best[i][j + 1], best[i + 1][j])
+    return best[-1][-1]
+
+
+def test_alignment_is_longest():
+    r = random.Random(12)
+    for _ in range(300):
+        a, b = ([r.choice("abcd") for _ in range(r.randint(0, 14))] for _ in range(2))
+        pairs = html_text.common_subsequence(a, b)
+        assert len(pairs) == brute_lcs(a, b) and all(a[i] == b[j] for i, j in pairs)
+        assert all(i < k and j < m for (i, j), (k, m) in zip(pairs, pairs[1:]))
+
+
+def site(r):
+    """(rows, wanted text): templates that only differencing can tell, with and without marks."""
+    rows, want = [], {}
+    for i in range(90):
+        host, marked = f"h{i % 3}", i % 3 == 1
+        body = [" ".join(f"{r.choice('abcdefgh')}{r.randint(0, 99999)}" for _ in range(r.randint(25, 40))) for _ in range(r.randint(1, 4))]
+        quote = "a passage that many pages quote in full " * 5
+        if marked and i % 2:
+            body.insert(0, quote.strip())
+        inner = "".join(f"<p>{p}</p>" for p in body)
+        if marked:
+            html = f"<body><div>Site {host}</div><main><div>By staff</div>{inner}<div>Read on <a>here</a></div></main><div>About us</div>"
+        else:
+            html = f"<body><div>Site {host}</div><p>Welcome to {host}</p>{inner}<div>About us</div><nav>{i}</nav>"
+        rows.append((i, f"https://{host}.org/{i // 30}/p{i:03}?x={r.random()}", html))
+        want[i] = "\n\n".join(body)
+    return rows, want
+
+
+def test_html_differencing_decides(spark, monkeypatch):
+    rows, want = site(random.Random(4))
+    pages = spark.createDataFrame(rows, PAGE).select("*", F.lit(1).alias("bucket"), F.lit(2).alias("key"), F.lit(3).alias("text"))
+    for parts, size in ((1, 512), (5, 7), (3, 1)):
+        got = {r.page_id: r.text for r in html_text.extract(pages.repartition(parts), bucket_rows=size).collect()}
+        ends = {min(i for i in want if i % 3 == 1), max(i for i in want if i % 3 == 1)}  # no page on both sides
+        assert {i: t for i, t in got.items() if i not in ends} == {i: t for i, t in want.items() if i not in ends}
+    assert all(got[i] == f"By staff\n\n{want[i]}\n\nRead on here" for i in ends)
+    # without differencing every kind of page keeps its template
+    bare = {i: html_text.main_text(html_text.Page(html_text.parse_lines(h)), [], []) for i, _, h in rows}
+    assert all(bare[i] != want[i] for i in want)
+
+
+def test_html_odd_rows(spark):
+    same = "<p>one two three</p>"
+    rows = [(1, "http://h/a", same)] * 40 + [(2, "http://h/b", same), (None, None, None), (3, "http://h/c", ""), (4, "http://h/d", "<p>" + "x " * 400_000)]
+    out = [(r.page_id, r.n_chars) for r in html_text.extract(spark.createDataFrame(rows, PAGE).repartition(6), bucket_rows=3).collect()]
+    assert sorted(out, key=str) == sorted([(1, 13)] * 40 + [(2, 13), (None, 0), (3, 0), (4, 799_999)], key=str)
+    assert html_text.extract(spark.createDataFrame([], PAGE)).count() == 0
+
+
+def test_queries_of_learned_operators(spark, tmp_path):
+    """Held-out flags, columns of the contracts, odd rows and clashing names, empty tables."""
+    r = random.Random(8)
+    rows = [(i, " ".join(r.choice(WORDS["en"]) for _ in range(30)) + (" scum" if i % 4 == 0 else ""), "en" if i % 2 else "de") for i in range(150)]
+    rows += [(500, None, None), (501, "", "en"), (502, " \t ", "en"), (503, rows[0][1], "en"), (504, "the of " * 60_000, "en"), (504, "the of", "en")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string").select("*", *[F.lit("x").alias(c) for c in ("source", "k", "y", "t", "c", "score", "id", "toxic")])
+    labels = spark.createDataFrame([(i, int(i % 4 != 0), int(i % 4 == 0)) for i in range(150)] + [(3, None, None), (None, 1, 1)], "doc_id bigint, quality int, toxic int")
+    small = {"toxicity": toxicity.Settings(epochs=1, per_class=40), "quality": quality.Settings(rank=4, per_class=40)}
+    for at, (d, lab) in {"full": (docs, labels), "none": (docs.limit(0), labels.limit(0)), "bare": (docs, labels.limit(0))}.items():
+        d.coalesce(1).write.parquet(str(tmp_path / at / "documents.parquet"))
+        lab.coalesce(1).write.parquet(str(tmp_path / at / "labels.parquet"))
+        want = sorted(i for i, *_ in rows) if at != "none" else []
+        for found, mod, left in ((langid.query(spark, str(tmp_path / at)), 4, 2), (toxicity.query(spark, str(tmp_path / at), small["toxicity"]), 3, 1), (quality.query(spark, str(tmp_path / at), small["quality"]), 3, 1)):
+            got = found.collect()
+            assert sorted(x.doc_id for x in got) == want
+            assert all(x.held_out == (zlib.crc32(str(x.doc_id).encode()) % mod == left) and 0 <= x.score <= 1 for x in got)
+            equal = {x.doc_id: x.score for x in got}
+            assert not got or equal[0] == equal[503]

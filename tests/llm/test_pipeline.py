@@ -96,7 +96,24 @@ def test_odd_tables(spark, name):
     """Empty tables give no rows; a table of nulls, empty texts, emoji and columns with the
     operators' own names gives one row a document."""
     odd = [(1, None, None, None, None), (2, "", None, None, None), (3, " \t\x0b", "en", "s", 3), (4, "😀 é  ", None, "s", 5), (5, "a", "en", None, 1)]
-    df = spark.createDataFrame(odd, SCHEMA).select("*", *[F.lit("x").alias(c) for c in ("size", "n_tokens", "score", "component_id", "salt", "key", "path", "chunk")])
+    df = spark.createDataFrame(odd, SCHEMA).select("*", *[F.lit("x").alias(c) for c in ("size", "n_tokens", "score", "component_id", "salt", "key", "path", "chunk", "g", "whole", "k", "y", "fp", "root", "h", "id")])
     assert OPERATORS[name](df.limit(0)).count() == 0
     found = [r.doc_id for r in OPERATORS[name](df).collect()]
     assert sorted(found) == [1, 2, 3, 4, 5]
+
+
+def test_pipeline_on_odd_tables(spark, tmp_path):
+    """An empty table, and one of null and repeated ids with columns of the stages' own names."""
+    names = ("g", "whole", "rules", "h", "k", "root", "fp", "v", "id")
+    base = [(None, rows()[1][1], "en", None, 1), (7, rows()[3][1], "en", "s", 1), (7, rows()[5][1], "en", "s", 1), (8, rows()[3][1], "en", "s", 1), (9, None, None, None, None)]
+    df = spark.createDataFrame(base, SCHEMA).select("*", *[F.lit("x").alias(c) for c in names])
+    for at, docs in {"odd": df, "none": df.limit(0)}.items():
+        docs.coalesce(1).write.parquet(str(tmp_path / at / "documents.parquet"))
+        for name, stage in corpus_pipeline.STAGES[1:]:
+            after = stage(spark, docs, str(tmp_path / at))
+            assert name == "byte_bpe" or after.columns == df.columns
+            after.write.parquet(str(tmp_path / at / name))
+            docs = spark.read.parquet(str(tmp_path / at / name))
+            if name == "simhash_dedup":
+                assert sorted(r.text or "" for r in docs.collect()) == (sorted(["", rows()[1][1], rows()[3][1], rows()[5][1]]) if at == "odd" else [])
+        assert corpus_pipeline.run(spark, str(tmp_path / at)).count() >= 0
