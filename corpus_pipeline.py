@@ -8,6 +8,12 @@ kept, each written as Parquet and read again.
 5. byte-level BPE: ids and decoded bytes of what is left, as digests.
 
 All stages but the last return the columns of ``documents``.
+
+Defined cases: documents with a null or empty text, or one without a letter, go in stage 1;
+of equal texts the longest stays, then the smallest id; rows that repeat count as copies;
+null ids and ids that stand for several texts are kept apart by their texts; a null source is
+a source of its own; texts of any length are read whole; other columns travel along, whatever
+their names; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -17,7 +23,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 from divsearch.llm import bpe, exact_dedup, langid, mixing, simhash_dedup
-from divsearch.llm.common import shared_dir, table
+from divsearch.llm.common import remove_at_end, shared_dir, table
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -58,5 +64,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for name, stage in STAGES:
         path = f"{shared_dir(spark)}/pipeline-{name}-{uuid.uuid4().hex}"
         stage(spark, docs, sf_dir).write.parquet(path)
+        remove_at_end(spark, path)
         docs = spark.read.parquet(path)
     return docs
