@@ -37,13 +37,13 @@ def separable_bounds(lo: Column, hi: Column, q: Column, gen: Generator, d: int)
     floor = 0.0 if gen.domain in ("pos", "unit") else None
 
     def at(t: Column, i: int, open_value: float) -> Column:
+        if gen.domain == "nonneg":  # cells are a hair wider than their points
+            t = F.greatest(t, F.lit(0.0))
         value = gen.term(t, q[i])
         if floor is not None:
             value = F.when(t <= floor, F.lit(open_value)).otherwise(value)
         if gen.domain == "unit":
             value = F.when(t >= 1.0, F.lit(open_value)).otherwise(value)
-        if gen.domain == "nonneg":
-            value = F.when(t < 0, F.lit(open_value)).otherwise(value)
         return value
 
     low = summed(d, lambda i: F.greatest(gen.term(F.least(F.greatest(q[i], lo[i]), hi[i]), q[i]), F.lit(0.0)))
@@ -82,34 +82,47 @@ def stationary_point(lo: float, hi: float, s: float, np_dg, iters: int = 60) ->
     return (lo + hi) / 2
 
 
-def implied_intervals(q: list[float], theta: float, gen: Generator, limits: tuple[float, float] = (1e-12, 1e12)) -> list[tuple[float, float]]:
-    """Per coordinate the interval outside which its term alone exceeds ``theta``.
+def implied_bounds(q: np.ndarray, theta: float, gen: Generator) -> tuple[np.ndarray, np.ndarray]:
+    """Per coordinate the interval outside which its term alone exceeds ``theta``; ``q`` is an
+    array of any shape.
 
     Terms are never negative, so no answer of a range query lies outside; as plain
-    comparisons the intervals reach the Parquet scan and skip row groups."""
+    comparisons the intervals reach the Parquet scan and skip row groups.  An end is open
+    (infinite, or the end of the domain) where terms stay within theta as far as doubles go."""
     if not gen.separable:
         raise ValueError(f"{gen.key} is not separable")
-    least, most = limits
-    if gen.domain == "real":
-        least = -most
-    if gen.domain == "unit":
-        least, most = 1e-15, 1 - 1e-15
-    term = lambda x, y: float(gen.np_g(np.float64(x)) - gen.np_g(np.float64(y)) - gen.np_dg(np.float64(y)) * (x - y))
-    out = []
-    for y in q:
-        ends = []
-        for far in (least, most):
-            with np.errstate(all="ignore"):
-                inside, outside = y, far
-                value = term(far, y)
-                if not (value > theta or math.isnan(value)):
-                    ends.append(0.0 if far == least and gen.domain == "nonneg" else far)
-                    continue
-                for _ in range(200):
-                    mid = (inside + outside) / 2
-                    value = term(mid, y)
-                    inside, outside = (mid, outside) if value <= theta else (inside, mid)
-                ends.append(outside)
-        width = SLACK * (1 + abs(y))
-        out.append((ends[0] - width, ends[1] + width))
-    return out
+    q = np.asarray(q, dtype=float)
+    least, most = {"real": (-math.inf, math.inf), "unit": (0.0, 1.0)}.get(gen.domain, (0.0, math.inf))
+
+    def within(x: np.ndarray) -> np.ndarray:
+        return gen.np_divergence(x[..., None], q[..., None]) <= theta  # False for NaN
+
+    def end(limit: float) -> np.ndarray:
+        inside, outside = q.copy(), np.full(q.shape, limit)
+        if math.isinf(limit):  # steps of doubling size until a term is beyond theta
+            step, near = np.maximum(np.abs(q), 1e-3) * 1e-3, np.ones(q.shape, dtype=bool)
+            for _ in range(1100):
+                trial = np.where(near, inside + math.copysign(1.0, limit) * step, inside)
+                near &= within(trial) & np.isfinite(trial)
+                inside, outside = np.where(near, trial, inside), np.where(near, outside, np.where(np.isinf(outside), trial, outside))
+                step = step * 2
+                if not near.any():
+                    break
+        open_end = ~np.isfinite(outside) | within(outside)
+        far = np.where(open_end, inside, outside)
+        for _ in range(120):
+            mid = inside + (far - inside) / 2
+            ok = within(mid)
+            inside, far = np.where(ok, mid, inside), np.where(ok, far, mid)
+        return np.where(open_end, limit, far)
+
+    with np.errstate(all="ignore"):
+        low, high = end(least), end(most)
+    width = SLACK * (1 + np.abs(q))
+    return low - width, high + width
+
+
+def implied_intervals(q: list[float], theta: float, gen: Generator) -> list[tuple[float, float]]:
+    """``implied_bounds`` of one query."""
+    low, high = implied_bounds(np.array(q, dtype=float), theta, gen)
+    return [(float(a), float(b)) for a, b in zip(low, high)]

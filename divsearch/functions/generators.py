@@ -42,7 +42,8 @@ class Generator:
     """One convex generator.
 
     ``domain``: ``nonneg`` (data at least 0, queries above 0), ``pos``, ``unit`` (inside
-    (0, 1)) or ``real``.
+    (0, 1)) or ``real``.  ``inside`` adds a condition on a whole vector; ``np_term`` is the
+    term of one coordinate where the plain formula has no value (a centre of 0).
     """
 
     key: str
@@ -55,6 +56,8 @@ class Generator:
     separable: bool = True
     whole: Callable[[Column, int], Column] | None = field(default=None)  # f of non-separable ones
     gradient: Callable[[Column, int], list[Column]] | None = field(default=None)
+    inside: Callable[[Column, bool], Column] | None = field(default=None)
+    np_term: Callable | None = field(default=None)
 
     def f(self, x: Column, d: int) -> Column:
         if not self.separable:
@@ -81,12 +84,15 @@ class Generator:
                 return finite & (v > 0) & (v < 1)
             return finite & ((v >= 0) if self.domain == "nonneg" and not query else (v > 0))
 
-        return F.coalesce(F.forall(x, one), F.lit(False))
+        ok = F.forall(x, one)
+        return F.coalesce(ok & self.inside(x, query) if self.inside else ok, F.lit(False))
 
     def np_divergence(self, p: np.ndarray, q: np.ndarray) -> np.ndarray:
         """Sum over the last axis of the coordinate terms."""
         if not self.separable:
             raise ValueError(f"{self.key} has no coordinate terms")
+        if self.np_term:
+            return self.np_term(p, q).sum(axis=-1)
         return (self.np_g(p) - self.np_g(q) - self.np_dg(q) * (p - q)).sum(axis=-1)
 
 
@@ -99,6 +105,13 @@ def _np_xlogx(t):
     return np.where(t > 0, t * np.log(np.where(t > 0, t, 1.0)), 0.0)
 
 
+def _np_kl(p, q):
+    """p ln(p / q) - p + q with its limits where p or q is 0."""
+    p, q = np.broadcast_arrays(np.asarray(p, dtype=float), np.asarray(q, dtype=float))
+    with np.errstate(divide="ignore", invalid="ignore"):
+        return np.where(p > 0, p * np.log(np.where(p > 0, p, 1.0) / q) - p + q, q)
+
+
 def mahalanobis(matrix: list[list[float]]) -> Generator:
     """f(x) = x'Ax for a symmetric positive definite A; not separable."""
     a = np.asarray(matrix, dtype=float)
@@ -133,15 +146,21 @@ def _matrix_gradient(x: Column, d: int) -> list[Column]:
     return [base + slope * x[0], 2 * slope * x[1], base + slope * x[2]]
 
 
+def _is_psd(x: Column, query: bool) -> Column:
+    """Positive semi-definite (queries: definite), for packed 2x2 matrices."""
+    det = x[0] * x[2] - x[1] * x[1]
+    return (F.size(x) == 3) & (x[0] >= 0) & (x[2] >= 0) & ((det > 0) if query else (det >= -1e-12))
+
+
 GENERATORS: dict[str, Generator] = {
-    "kl": Generator("kl", "nonneg", _xlogx, lambda t: F.ln(t) + 1, _np_xlogx, lambda t: np.log(t) + 1, lambda s: np.exp(s - 1)),
+    "kl": Generator("kl", "nonneg", _xlogx, lambda t: F.ln(t) + 1, _np_xlogx, lambda t: np.log(t) + 1, lambda s: np.exp(s - 1), np_term=_np_kl),
     "neglog": Generator("neglog", "pos", lambda t: -F.ln(t), lambda t: -1 / t, lambda t: -np.log(t), lambda t: -1 / t, lambda s: -1 / s),
     "sq_euclidean": Generator("sq_euclidean", "real", lambda t: t * t, lambda t: 2 * t, lambda t: t * t, lambda t: 2 * t, lambda s: s / 2),
     "exp": Generator("exp", "real", F.exp, F.exp, np.exp, np.exp, np.log),
     "logistic": Generator(
         "logistic", "unit", lambda t: _xlogx(t) + _xlogx(1 - t), lambda t: F.ln(t) - F.ln(1 - t),
         lambda t: _np_xlogx(t) + _np_xlogx(1 - t), lambda t: np.log(t) - np.log1p(-t), lambda s: 1 / (1 + np.exp(-s))),
-    "von_neumann": Generator("von_neumann", "real", separable=False, whole=_matrix_f, gradient=_matrix_gradient),
+    "von_neumann": Generator("von_neumann", "real", separable=False, whole=_matrix_f, gradient=_matrix_gradient, inside=_is_psd),
 }
 
 

@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 
 from ..functions.generators import Generator, summed
 from ..functions.workload import QueryStats
-from .costs import kth_distance, rtree_cost
+from .costs import rtree_cost
 from .rtree import RTree
-from .search import bounded, dimension, divergence, knn_scan
+from .search import dimension, divergence, in_blocks, knn_scan
 
 
 def min_dist(lo: Column, hi: Column, q: Column, d: int) -> Column:
@@ -43,8 +43,7 @@ class EuclideanRTree:
     def range(self, queries: DataFrame, theta: float) -> DataFrame:
         return self.tree.range(queries, theta, "separable")
 
-    def cost(self, queries: DataFrame, k: int) -> DataFrame:
-        limits = kth_distance(self.tree.points.select("id", "vec"), queries, k, "sq_euclidean")
+    def cost(self, queries: DataFrame, limits: DataFrame) -> DataFrame:
         return rtree_cost(self.tree, queries, limits, "separable")
 
 
@@ -60,7 +59,7 @@ def metric_prune_recall(points: DataFrame, queries: DataFrame, k: int, gen: str
     true = knn_scan(points, queries, k, gen)
     reach = true.groupBy("qid").agg(F.max("distance").alias("t"))
     to_pivot = divergence(F.col("vec"), F.col("pv"), gen, d)
-    sides = bounded(queries).join(p, how="cross").select("qid", "pivot", to_pivot.alias("dq"))
+    sides = in_blocks(queries, gen, d, lambda vectors: vectors.select("qid", F.col("q").alias("vec")).join(p, how="cross").select("qid", "pivot", to_pivot.alias("dq")))
     near = true.select("qid", "id").join(points.select("id", "vec"), "id").join(p, how="cross").select("qid", "id", "pivot", to_pivot.alias("dx"))
     gaps = near.join(sides, ["qid", "pivot"]).groupBy("qid", "id").agg(F.max(F.abs(F.col("dx") - F.col("dq"))).alias("gap"))
     return gaps.join(reach, "qid").groupBy("qid").agg(F.count(F.lit(1)).alias("wanted"), F.count_if(F.col("gap") <= F.col("t") + 1e-9).alias("got"))

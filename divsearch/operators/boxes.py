@@ -1,21 +1,27 @@
 """Search over any table of boxes: two waves in place of a priority queue.
 
 A box table has (leaf_id, lo, hi, n); points carry (id, vec, f, leaf_id).  (1) bounds of all
-boxes to all queries; (2) a threshold from upper bounds: boxes in their order until they
-hold k points; (3) exact distances in the boxes of least lower bound that hold k points;
-(4) exact distances in every box whose lower bound is within the threshold.  A constant
-number of jobs, and no point outside the waves is read where leaves are a partition column.
+boxes to all queries, kept where they are within a threshold from upper bounds; (2) exact
+distances in the boxes of least lower bound that hold k points give a better threshold;
+(3) exact distances in every box whose lower bound is within it.  A constant number of jobs.
+Where leaves name a ``bucket`` (index files), only directories of chosen leaves are read.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bounds import box_bounds
 from ..functions.generators import Generator
+from ..storage import stored
 from .search import hit_projection, projection, top_k
 
+#: Bucket directories that a search names one by one; beyond, the join alone selects.
+MOST_BUCKETS = 10_000
+
 
 def bound_table(boxes: DataFrame, vectors: DataFrame, gen: Generator, d: int, bound: str) -> DataFrame:
     """(qid, leaf_id, n, lb, ub) for each box and broadcast query."""
@@ -29,54 +35,91 @@ def bounds_of(met: DataFrame, gen: Generator, d: int, bound: str) -> DataFrame:
     return met.select("qid", "leaf_id", "n", low.alias("lb"), high.alias("ub"))
 
 
+def _first(bounds: DataFrame, by: str, k: int) -> DataFrame:
+    """The first k boxes of each query in an order, with ``held``, the points of them and those
+    before.  No more are needed to hold k points, as no box is empty; tasks keep k rows a query."""
+    order = Window.partitionBy("qid").orderBy(by, "leaf_id")
+    few = bounds.select("qid", "leaf_id", "n", by).withColumn("r", F.row_number().over(order)).where(F.col("r") <= k)
+    return few.withColumn("held", F.sum("n").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+
+
 def within_reach(bounds: DataFrame, k: int) -> DataFrame:
     """Boxes whose lower bound is within the least upper bound that holds k points."""
-    by_ub = Window.partitionBy("qid").orderBy("ub", "leaf_id").rowsBetween(Window.unboundedPreceding, 0)
-    held = bounds.withColumn("held", F.sum("n").over(by_ub))
-    limit = F.min(F.when(F.col("held") >= k, F.col("ub"))).over(Window.partitionBy("qid"))
-    return held.withColumn("t0", limit).where("t0 is null or lb <= t0").drop("held", "t0")
+    limit = _first(bounds, "ub", k).where(F.col("held") >= k).groupBy("qid").agg(F.min("ub").alias("t0"))
+    return bounds.join(F.broadcast(limit), "qid", "left").where("t0 is null or lb <= t0").drop("t0")
 
 
-def _distances(points: DataFrame, chosen: DataFrame, vectors: DataFrame, d: int) -> DataFrame:
-    score = projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset")
-    return points.join(chosen, "leaf_id").join(vectors, "qid").select("qid", "id", F.greatest(score, F.lit(0.0)).alias("distance"))
+def members(points: DataFrame, chosen: DataFrame, leaves: DataFrame) -> DataFrame:
+    """The points of chosen leaves (leaf_id, ...)."""
+    if "bucket" not in leaves.columns:
+        return points.join(chosen, "leaf_id")
+    chosen = stored(chosen.join(leaves.select("leaf_id", "bucket"), "leaf_id"), "chosen")
+    used = [r[0] for r in chosen.select("bucket").distinct().limit(MOST_BUCKETS + 1).collect()]
+    if len(used) <= MOST_BUCKETS:
+        points = points.where(F.col("bucket").isin(used))  # reaches the scan as a partition filter
+    return points.join(chosen, ["bucket", "leaf_id"])
 
 
-def threshold(bounds: DataFrame, points: DataFrame, vectors: DataFrame, k: int, d: int) -> DataFrame:
-    """(qid, theta): no k-th neighbour lies beyond it.  Infinite where fewer than k points."""
-    by_ub = Window.partitionBy("qid").orderBy("ub", "leaf_id").rowsBetween(Window.unboundedPreceding, 0)
-    by_lb = Window.partitionBy("qid").orderBy("lb", "leaf_id")
-    upper = bounds.withColumn("held", F.sum("n").over(by_ub)).where(F.col("held") >= k).groupBy("qid").agg(F.min("ub").alias("t0"))
-    before = F.coalesce(F.sum("n").over(by_lb.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    seeds = bounds.withColumn("before", before).where(F.col("before") < k).select("qid", "leaf_id")
-    near = top_k(_distances(points, seeds, vectors, d), k).where(F.col("rank") == k).select("qid", F.col("distance").alias("t1"))
-    base = bounds.select("qid").distinct()
-    inf = F.lit(float("inf"))
-    return base.join(upper, "qid", "left").join(near, "qid", "left").select(
-        "qid", (F.least(F.coalesce("t0", inf), F.coalesce("t1", inf)) + 1e-9).alias("theta"))
+def distances(points: DataFrame, chosen: DataFrame, vectors: DataFrame, d: int, leaves: DataFrame) -> DataFrame:
+    """(qid, id, distance) of the points of chosen (qid, leaf_id)."""
+    score = projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset")
+    return members(points, chosen, leaves).join(vectors, "qid").select("qid", "id", F.greatest(score, F.lit(0.0)).alias("distance"))
 
 
-def knn(points: DataFrame, boxes: DataFrame, vectors: DataFrame, k: int, gen: Generator, d: int, bound: str) -> DataFrame:
+def knn(points: DataFrame, leaves: DataFrame, vectors: DataFrame, k: int, gen: Generator, d: int, bound: str) -> DataFrame:
     """Exact k nearest neighbours: (qid, id, distance, rank)."""
-    if k <= 0:
-        raise ValueError("k must be positive")
-    return knn_over(points, bound_table(boxes, vectors, gen, d, bound), vectors, k, d)
+    return knn_over(points, leaves, bound_table(leaves, vectors, gen, d, bound), vectors, k, d)
 
 
-def knn_over(points: DataFrame, bounds: DataFrame, vectors: DataFrame, k: int, d: int) -> DataFrame:
+def knn_over(points: DataFrame, leaves: DataFrame, bounds: DataFrame, vectors: DataFrame, k: int, d: int) -> DataFrame:
     """The answer from bounds of all boxes that may hold one."""
-    theta = threshold(bounds, points, vectors, k, d)
-    chosen = bounds.join(theta, "qid").where("lb <= theta").select("qid", "leaf_id")
-    return top_k(_distances(points, chosen, vectors, d), k)
+    if k <= 0:
+        raise ValueError("k must be positive")
+    near = stored(within_reach(bounds, k), "near")
+    seeds = _first(near, "lb", k).where(F.col("held") - F.col("n") < k).select("qid", "leaf_id")
+    kth = top_k(distances(points, seeds, vectors, d, leaves), k).where(F.col("rank") == k).select("qid", (F.col("distance") + 1e-9).alias("theta"))
+    chosen = near.join(F.broadcast(kth), "qid", "left").where("theta is null or lb <= theta").select("qid", "leaf_id")
+    return top_k(distances(points, chosen, vectors, d, leaves), k)
 
 
-def within(points: DataFrame, boxes: DataFrame, vectors: DataFrame, theta: float, gen: Generator, d: int, bound: str) -> DataFrame:
+def in_waves(ranked: DataFrame, fetch: Callable[[DataFrame], DataFrame], k: int, first: int = 2) -> tuple[DataFrame, DataFrame]:
+    """Best-first search: keys (qid, key, lb) are visited in order of their lower bounds, until
+    a query's next bound is beyond its k-th distance.
+
+    A wave visits the next keys of every open query at once and waves double, so a directory
+    of n keys takes at most log2(n) jobs.  ``fetch`` gives (qid, id, distance) of chosen (qid,
+    key).  Returns (answers with rank, (qid, visited) counts of keys visited)."""
+    if k <= 0:
+        raise ValueError("k must be positive")
+    order = Window.partitionBy("qid").orderBy("lb", "key")
+    ranked = stored(ranked.select("qid", "key", "lb").withColumn("r", F.row_number().over(order)), "ranked")
+    most = ranked.agg(F.max("r")).first()[0] or 0
+    found = visited = None
+    low, size = 0, first
+    while low < max(most, 1):
+        wave = ranked.where((F.col("r") > low) & (F.col("r") <= low + size))
+        if found is not None:
+            kth = found.where(F.col("rank") == k).select("qid", (F.col("distance") + 1e-9).alias("theta"))
+            wave = wave.join(F.broadcast(kth), "qid", "left").where("theta is null or lb <= theta")
+            wave = stored(wave.select("qid", "key"), "wave")
+            if wave.isEmpty():
+                break
+        wave = wave.select("qid", "key")
+        new = fetch(wave)
+        found = stored(top_k(new if found is None else found.drop("rank").unionByName(new), k), "found")
+        seen = wave.groupBy("qid").agg(F.count(F.lit(1)).alias("visited"))
+        visited = seen if visited is None else visited.unionByName(seen)
+        low, size = low + size, size * 2
+    return found, visited.groupBy("qid").agg(F.sum("visited").alias("visited"))
+
+
+def within(points: DataFrame, leaves: DataFrame, vectors: DataFrame, theta: float, gen: Generator, d: int, bound: str) -> DataFrame:
     """Range search: boxes beyond theta are dropped, boxes wholly within are taken without
     a test, points of the others are tested by projection.  (qid, id, distance, tested)."""
     if theta < 0:
         raise ValueError("theta must not be negative")
-    chosen = bound_table(boxes, vectors, gen, d, bound).where(F.col("lb") <= theta).select("qid", "leaf_id", (F.col("ub") > theta).alias("tested"))
+    chosen = bound_table(leaves, vectors, gen, d, bound).where(F.col("lb") <= theta).select("qid", "leaf_id", (F.col("ub") > theta).alias("tested"))
     score = projection(F.col("vec"), F.col("f"), F.col("v"), d)
-    hit = points.join(chosen, "leaf_id").join(vectors, "qid").where(~F.col("tested") | (score <= F.lit(float(theta)) - F.col("offset")))
+    hit = members(points, chosen, leaves).join(vectors, "qid").where(~F.col("tested") | (score <= F.lit(float(theta)) - F.col("offset")))
     final = hit_projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset")
     return hit.select("qid", "id", F.greatest(final, F.lit(0.0)).alias("distance"), "tested")

@@ -1,23 +1,30 @@
-"""Cost counters: pages, bound evaluations, exact distances, pruning.
+"""Cost counters: pages, bytes, bound evaluations, exact distances, pruning, sizes, CPU time.
 
 The page model: a record is 8d bytes, linear scans read whole pages in order, an
 approximation file reads its codes in order and then one page per refined point (also counted
-as distinct pages), an R-tree reads a page per visited node, the root always.  No cache.
+as distinct pages), an R-tree reads a page per visited node, the root always, and one more
+for each page by which a leaf of equal points overflows.  No cache.
+
+``limits`` tables hold (value, qid, t): the final thresholds of queries at one or more
+settings, so that one pass over an index gives the counters of them all.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
+from time import perf_counter
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.bounds import box_bounds
 from ..functions.generators import Generator, generator
 from ..functions.workload import query_stats
+from ..storage import stored
 from .balltree import BallTree
-from .rtree import RTree
-from .search import dimension, knn_scan, query_vectors, range_scan
+from .rtree import RTree, page_layout
+from .search import dimension, divergence, in_blocks, knn_scan, query_vectors, range_scan
 from .vafile import VAFile
 
 METHODS = ("LS", "R", "R-B", "R-Q", "R-BQ", "V", "V-B", "V-Q", "V-BQ", "BBT")
@@ -36,36 +43,63 @@ def code_pages(n: int, bits: list[int], page_bytes: int) -> int:
     return -(-n * sum(bits) // (8 * page_bytes))
 
 
+def kth_distances(points: DataFrame, queries: DataFrame, ks: list[int], gen: str | Generator) -> DataFrame:
+    """(value, qid, t): the true k-th distance for each k (the largest there is where there are
+    fewer points), by one linear scan."""
+    ranked = stored(knn_scan(points, queries, max(ks), gen), "kth")
+    each = [ranked.where(F.col("rank") <= k).groupBy("qid").agg(F.max("distance").alias("t")).select(F.lit(float(k)).alias("value"), "qid", "t") for k in ks]
+    return reduce(DataFrame.unionByName, each)
+
+
 def kth_distance(points: DataFrame, queries: DataFrame, k: int, gen: str | Generator) -> DataFrame:
     """(qid, t): the true k-th distance, by linear scan."""
-    return knn_scan(points, queries, k, gen).groupBy("qid").agg(F.max("distance").alias("t"))
+    return kth_distances(points, queries, [k], gen).drop("value")
+
+
+def _settings(limits: DataFrame) -> DataFrame:
+    return limits if "value" in limits.columns else limits.withColumn("value", F.lit(0.0))
 
 
 def rtree_cost(tree: RTree, queries: DataFrame, limits: DataFrame, bound: str) -> DataFrame:
-    """(qid, pages, leaves_read, bounds_made, distances): a best-first search visits exactly
-    the nodes whose lower bound is within the final threshold, ``limits`` (qid, t)."""
-    nodes = tree.nodes()
-    low, _ = box_bounds(F.col("lo"), F.col("hi"), F.col("q"), F.col("v"), F.col("offset"), tree.gen, tree.d, bound)
-    deepest = nodes.groupBy().agg(F.max("level").alias("deep"))
-    found = nodes.join(F.broadcast(deepest), how="cross").join(tree.vectors(queries), how="cross").withColumn("lb", low)
-    hit = found.join(F.broadcast(limits), "qid").withColumn("visited", (F.col("lb") <= F.col("t")) | (F.col("level") == 0))
-    leaf = F.col("level") == F.col("deep")
-    return hit.groupBy("qid").agg(
-        F.count_if("visited").alias("pages"), F.count_if(F.col("visited") & leaf).alias("leaves_read"),
-        F.count(F.lit(1)).alias("bounds_made"), F.coalesce(F.sum(F.when(F.col("visited") & leaf, F.col("n"))), F.lit(0)).alias("distances"))
+    """(value, qid, pages, leaves_read, bounds_made, distances): a best-first search visits
+    exactly the nodes whose lower bound is within the final threshold, and computes bounds of
+    the children of those it visits."""
+    c = F.col
+    nodes = stored(tree.nodes(), "nodes")
+    kids = nodes.where("level > 0").groupBy((c("level") - 1).alias("level"), c("parent").alias("node")).agg(F.count(F.lit(1)).alias("kids"))
+    capacity = page_layout(tree.page_bytes, tree.d)[0]
+    pages = F.when(c("leaf"), F.ceil(c("n") / capacity)).otherwise(F.lit(1))
+    known = nodes.join(kids, ["level", "node"], "left").withColumn("pages", pages)
+    low, _ = box_bounds(c("lo"), c("hi"), c("q"), c("v"), c("offset"), tree.gen, tree.d, bound)
+
+    def count(vectors: DataFrame) -> DataFrame:
+        found = known.join(vectors, how="cross").select("qid", "level", "leaf", "n", "kids", "pages", low.alias("lb"))
+        hit = found.join(F.broadcast(_settings(limits)), "qid").where((c("lb") <= c("t")) | (c("level") == 0))
+        zero = F.lit(0).cast("long")
+        return hit.groupBy("value", "qid").agg(
+            F.sum("pages").alias("pages"), F.count_if("leaf").alias("leaves_read"), (F.coalesce(F.sum("kids"), zero) + 1).alias("bounds_made"),
+            F.coalesce(F.sum(F.when(c("leaf"), c("n"))), zero).alias("distances"))
+
+    return in_blocks(queries, tree.gen, tree.d, count)
 
 
 def va_cost(va: VAFile, queries: DataFrame, limits: DataFrame, bound: str, page_bytes: int) -> DataFrame:
-    """(qid, pages, scan_pages, refined, distinct_pages, bounds_made): points whose cell is
-    within ``limits`` are refined, each a page access in storage order of ids."""
-    found = va.bounds(queries, bound).join(F.broadcast(limits), "qid")
-    n = va.codes.count()
+    """(value, qid, pages, scan_pages, refined, distinct_pages, bounds_made): points whose cell
+    is within ``limits`` are refined, each a page access in storage order of ids."""
+    n = va.n
     per = max(1, records_a_page(page_bytes, va.d))
-    read = F.col("lb") <= F.col("t")
-    scan = code_pages(n, va.bits, page_bytes)
-    return found.groupBy("qid").agg(
-        F.count_if(read).alias("refined"), F.count_distinct(F.when(read, F.floor(F.col("id") / per))).alias("distinct_pages"), F.count(F.lit(1)).alias("bounds_made"),
-    ).select("qid", (F.lit(scan) + F.col("refined")).alias("pages"), F.lit(scan).alias("scan_pages"), "refined", "distinct_pages", "bounds_made")
+    scan = F.lit(code_pages(n, va.bits, page_bytes)).cast("long")
+
+    def count(vectors: DataFrame) -> DataFrame:
+        met = va._bounds(va.codes, vectors, bound).select("qid", "id", "lb").join(F.broadcast(_settings(limits)), "qid").where("lb <= t")
+        refined = met.groupBy("value", "qid").agg(F.count(F.lit(1)).alias("refined"), F.count_distinct(F.floor(F.col("id") / per)).alias("distinct_pages"))
+        every = _settings(limits).select("value", "qid").join(vectors.select("qid"), "qid").join(refined, ["value", "qid"], "left")
+        zero = F.lit(0).cast("long")
+        got = F.coalesce("refined", zero)
+        return every.select("value", "qid", (scan + got).alias("pages"), scan.alias("scan_pages"), got.alias("refined"),
+                            F.coalesce("distinct_pages", zero).alias("distinct_pages"), F.lit(n).cast("long").alias("bounds_made"))
+
+    return in_blocks(queries, va.gen, va.d, count)
 
 
 def bound_tightness(boxes: DataFrame, queries: DataFrame, gen: Generator, d: int) -> DataFrame:
@@ -75,25 +109,29 @@ def bound_tightness(boxes: DataFrame, queries: DataFrame, gen: Generator, d: int
     for bound in ("naive", "separable", "both"):
         low, high = box_bounds(c("lo"), c("hi"), c("q"), c("v"), c("offset"), gen, d, bound)
         gaps.append((high - low).alias(f"gap_{bound}"))
-    return boxes.join(F.broadcast(query_vectors(queries, gen, d)), how="cross").select("leaf_id", "qid", *gaps)
+    return in_blocks(queries, gen, d, lambda vectors: boxes.join(vectors, how="cross").select("leaf_id", "qid", *gaps))
 
 
 def bound_violations(points: DataFrame, boxes: DataFrame, queries: DataFrame, gen: Generator, d: int, bound: str) -> DataFrame:
     """(checked, violations): points of boxes whose true distance is outside the bounds."""
-    from .search import divergence
-
     c = F.col
     low, high = box_bounds(c("lo"), c("hi"), c("q"), c("v"), c("offset"), gen, d, bound)
-    rows = points.select("id", "vec", "leaf_id").join(boxes.select("leaf_id", "lo", "hi"), "leaf_id").join(F.broadcast(query_vectors(queries, gen, d)), how="cross")
     dist = divergence(c("vec"), c("q"), gen, d)
-    return rows.agg(F.count(F.lit(1)).alias("checked"), F.count_if((dist < low) | (dist > high)).alias("violations"))
+
+    def count(vectors: DataFrame) -> DataFrame:
+        limits = boxes.join(vectors, how="cross").select("leaf_id", "qid", low.alias("low"), high.alias("high"))
+        rows = points.select("id", "vec", "leaf_id").join(limits, "leaf_id").join(vectors, "qid")
+        return rows.agg(F.count(F.lit(1)).alias("checked"), F.count_if((dist < c("low")) | (dist > c("high"))).alias("violations"))
+
+    return in_blocks(queries, gen, d, count).agg(F.sum("checked").alias("checked"), F.sum("violations").alias("violations"))
 
 
 def empirical_distortion(boxes: DataFrame, queries: DataFrame, gen: Generator, d: int, bound: str = "naive") -> DataFrame:
     """(leaf_id, distortion): mean gap of the bounds over a query sample."""
     c = F.col
     low, high = box_bounds(c("lo"), c("hi"), c("q"), c("v"), c("offset"), gen, d, bound)
-    return boxes.join(F.broadcast(query_vectors(queries, gen, d)), how="cross").groupBy("leaf_id").agg(F.avg(high - low).alias("distortion"))
+    part = in_blocks(queries, gen, d, lambda vectors: boxes.join(vectors, how="cross").groupBy("leaf_id").agg(F.sum(high - low).alias("gap"), F.count(F.lit(1)).alias("m")))
+    return part.groupBy("leaf_id").agg((F.sum("gap") / F.sum("m")).alias("distortion"))
 
 
 def recall(found: DataFrame, truth: DataFrame) -> DataFrame:
@@ -108,13 +146,39 @@ def label_agreement(found: DataFrame, labels: DataFrame, query_labels: DataFrame
         F.avg((F.col("label") == F.col("own")).cast("double")).alias("agreement"))
 
 
-def index_of(code: str, points: DataFrame, queries: DataFrame, gen: str | Generator, bits: int = 12, page_bytes: int = 4096, build: str = "bulk"):
-    """The index of a method code; Q takes its statistics from ``queries``."""
+def range_cardinality(found: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, n): answers of each query of a range search, 0 where there are none."""
+    return queries.select("qid").join(found.groupBy("qid").agg(F.count(F.lit(1)).alias("n")), "qid", "left").select("qid", F.coalesce("n", F.lit(0)).alias("n"))
+
+
+def index_size(index: RTree | VAFile | BallTree, page_bytes: int = 4096) -> DataFrame:
+    """(points, nodes, pages, bytes, bits_a_point) of an index in the page model.  The bytes
+    are those of boxes, codes or balls, beside the points."""
+    c = F.col
+    if isinstance(index, RTree):
+        capacity = page_layout(index.page_bytes, index.d)[0]
+        pages = F.when(c("leaf"), F.ceil(c("n") / capacity)).otherwise(1)
+        got = index.nodes().agg(
+            F.coalesce(F.sum(F.when(c("leaf"), c("n"))), F.lit(0)).alias("points"), F.count(F.lit(1)).alias("nodes"),
+            F.coalesce(F.sum(pages), F.lit(0)).alias("pages"), (F.count(F.lit(1)) * (16 * (index.d + 1) + 8)).alias("bytes"))
+    elif isinstance(index, VAFile):
+        size = F.ceil(F.count(F.lit(1)) * sum(index.bits) / 8)
+        got = index.codes.agg(F.count(F.lit(1)).alias("points"), F.lit(0).cast("long").alias("nodes"), F.ceil(size / page_bytes).alias("pages"), size.alias("bytes"))
+    else:
+        size = F.count(F.lit(1)) * (8 * (index.d + 1) + 16)
+        got = index.balls.agg(
+            F.coalesce(F.sum(F.when(c("left") < 0, c("n"))), F.lit(0)).alias("points"), F.count(F.lit(1)).alias("nodes"), F.ceil(size / page_bytes).alias("pages"), size.alias("bytes"))
+    return got.withColumn("bits_a_point", F.when(c("points") > 0, 8 * c("bytes") / c("points")).otherwise(0.0))
+
+
+def index_of(code: str, points: DataFrame, workload: DataFrame, gen: str | Generator, bits: int = 12, page_bytes: int = 4096, build: str = "bulk"):
+    """The index of a method code; Q takes its statistics from ``workload``, a sample of the
+    queries to come."""
     gen, kind = generator(gen), code.split("-")[0]
     letters = code.partition("-")[2]
     if code not in METHODS:
         raise ValueError(f"method must be one of {METHODS}")
-    stats = query_stats(query_vectors(queries, gen, dimension(points))) if "Q" in letters else None
+    stats = query_stats(query_vectors(workload, gen, dimension(points))) if "Q" in letters else None
     if kind == "R":
         return RTree.build(points, gen, page_bytes, build, "distortion" if stats else "margin", stats)
     if kind == "V":
@@ -124,23 +188,43 @@ def index_of(code: str, points: DataFrame, queries: DataFrame, gen: str | Genera
     return points
 
 
-def run_method(code: str, points: DataFrame, queries: DataFrame, gen: str | Generator, k: int | None = None, theta: float | None = None, **options) -> DataFrame:
-    """kNN (``k``) or range (``theta``) search by a method code: all answers are exact."""
-    index = index_of(code, points, queries, gen, **options)
-    bound = "both" if "B" in code.partition("-")[2] else "naive"
+def bound_of(code: str) -> str:
+    return "both" if "B" in code.partition("-")[2] else "naive"
+
+
+def search(index, code: str, queries: DataFrame, gen: str | Generator, k: int | None = None, theta: float | None = None) -> DataFrame:
+    """kNN (``k``) or range (``theta``) search in a built index."""
     if code == "LS":
-        return knn_scan(points, queries, k, gen) if k is not None else range_scan(points, queries, theta, gen)
-    extra: tuple = () if code == "BBT" else (bound,)
+        return knn_scan(index, queries, k, gen) if k is not None else range_scan(index, queries, theta, gen)
+    extra: tuple = () if code == "BBT" else (bound_of(code),)
     return index.knn(queries, k, *extra) if k is not None else index.range(queries, theta, *extra)
 
 
+def run_method(code: str, points: DataFrame, queries: DataFrame, gen: str | Generator, k: int | None = None, theta: float | None = None, workload: DataFrame | None = None, **options) -> DataFrame:
+    """Build and search by a method code: all answers are exact.  Without a ``workload`` sample
+    the queries themselves stand for it."""
+    return search(index_of(code, points, queries if workload is None else workload, gen, **options), code, queries, gen, k, theta)
+
+
 def timed(action: Callable[[], object]) -> float:
     """Wall seconds of an action."""
-    import time
+    began = perf_counter()
+    action()
+    return perf_counter() - began
+
+
+def executor_cpu(spark: SparkSession) -> float:
+    """CPU seconds of all tasks of the session's application so far (JVM side)."""
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None)
+    return sum(stages.apply(i).executorCpuTime() for i in range(stages.size())) / 1e9
+
 
-    began = time.perf_counter()
+def cpu_of(spark: SparkSession, action: Callable[[], object]) -> float:
+    """CPU seconds that tasks spend on an action."""
+    before = executor_cpu(spark)
     action()
-    return time.perf_counter() - began
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    return executor_cpu(spark) - before
 
 
 def suggest_method(d: int, n: int) -> str:

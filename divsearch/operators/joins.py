@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.bounds import implied_intervals
+from ..functions.bounds import implied_bounds
 from ..functions.generators import Generator, generator
-from .search import MAX_QUERIES, dimension, divergence
+from .search import divergence, prepared, query_blocks
 
 
 def interval_join(points: DataFrame, value: Column, intervals: DataFrame, width: float) -> DataFrame:
@@ -18,34 +21,47 @@ def interval_join(points: DataFrame, value: Column, intervals: DataFrame, width:
     if width <= 0:
         raise ValueError("width must be positive")
     number = lambda x: F.floor(x / F.lit(float(width))).cast("long")
-    spread = intervals.withColumn("__bin", F.explode(F.sequence(number(F.col("low")), number(F.col("high"))))).where("low <= high")
+    spread = intervals.where("low <= high").withColumn("__bin", F.explode(F.sequence(number(F.col("low")), number(F.col("high")))))
     return points.withColumn("__x", value).withColumn("__bin", number(F.col("__x"))).join(spread, "__bin").where(
         F.col("__x").between(F.col("low"), F.col("high"))).drop("__x", "__bin", "low", "high")
 
 
+#: Bins that the range of a coordinate is cut into at most.
+MOST_BINS = 1 << 12
+
+
 def range_join(points: DataFrame, queries: DataFrame, theta: float, gen: str | Generator) -> DataFrame:
-    """(qid, id, distance) within ``theta`` for a bounded set of queries, by an interval join.
+    """(qid, id, distance) within ``theta``, by an interval join, block of queries by block.
 
     The interval that each query implies along one coordinate finds the candidates.  The
-    coordinate is the one whose intervals are least against the spread of the queries."""
+    coordinate is the one whose intervals are least against the range of the points; open
+    intervals end where the points do."""
     if theta < 0:
         raise ValueError("theta must not be negative")
-    gen, d = generator(gen), dimension(points)
-    rows = queries.limit(MAX_QUERIES + 1).collect()
-    if len(rows) > MAX_QUERIES:
-        raise ValueError(f"more than {MAX_QUERIES} queries in one run: split them")
+    gen = generator(gen)
+    points, d, n = prepared(points, gen)
     spark = points.sparkSession
-    out = "qid bigint, q array<double>, low double, high double"
-    if not rows or not d:
-        return spark.createDataFrame([], "qid bigint, id bigint, distance double")
-    every = [implied_intervals(list(r["vec"]), theta, gen) for r in rows]
-    lengths = [sum(e[i][1] - e[i][0] for e in every) / len(every) for i in range(d)]
-    spreads = [max(r["vec"][i] for r in rows) - min(r["vec"][i] for r in rows) for i in range(d)]
-    best = min(range(d), key=lambda i: (lengths[i] / max(spreads[i], 1e-300), i))
-    sides = spark.createDataFrame([(r["qid"], list(r["vec"]), *map(float, e[best])) for r, e in zip(rows, every)], out)
-    found = interval_join(points.select("id", "vec"), F.col("vec")[best], sides, max(lengths[best], 1e-12))
-    dist = F.greatest(divergence(F.col("vec"), F.col("q"), gen, d), F.lit(0.0))
-    return found.select("qid", "id", dist.alias("distance")).where(F.col("distance") <= theta)
+    empty = spark.createDataFrame([], "qid bigint, id bigint, distance double")
+    if not n:
+        return empty
+    ends = points.agg(*[fn(F.col("vec")[i]) for i in range(d) for fn in (F.min, F.max)]).first()
+    low, high = np.array(ends[0::2]), np.array(ends[1::2])
+    found = [empty]
+    for block in query_blocks(queries, gen, d):
+        rows = block.collect()  # at most a block
+        if not rows:
+            continue
+        a, b = implied_bounds(np.array([r["vec"] for r in rows]), theta, gen)
+        a, b = np.maximum(a, low), np.minimum(b, high)
+        share = np.maximum(b - a, 0).mean(axis=0) / np.maximum(high - low, 1e-300)
+        best = int(np.argmin(share))
+        width = max(float(np.maximum(b - a, 0).mean(axis=0)[best]), float(high[best] - low[best]) / MOST_BINS, 1e-12)
+        sides = spark.createDataFrame(
+            [(r["qid"], r["vec"], float(x), float(y)) for r, x, y in zip(rows, a[:, best], b[:, best])], "qid bigint, q array<double>, low double, high double")
+        near = interval_join(points.select("id", "vec"), F.col("vec")[best], sides, width)
+        dist = F.greatest(divergence(F.col("vec"), F.col("q"), gen, d), F.lit(0.0))
+        found.append(near.select("qid", "id", dist.alias("distance")).where(F.col("distance") <= theta))
+    return reduce(DataFrame.unionByName, found)
 
 
 def asof_join(left: DataFrame, right: DataFrame, key: str, time: str, tie: str, slot_seconds: int = 86400) -> DataFrame:

@@ -2,29 +2,36 @@
 
 Bulk loading cuts a bounded sample into slabs, always along the dimension of largest spread
 (times the workload's weight under distortion-guided loading); all points then find their
-leaf by walking the cuts, held in one broadcast row, and one aggregate gives exact boxes.
-Insertion building grows local trees inside slabs (a forest: any grouping gives valid
-boxes) with volume, margin or expected distortion as the measure of expansion.
-Leaf ids follow slab order; a parent is a run of ``fanout`` leaves of one slab order, or a
-node of the local tree.
+slab by walking the cuts, held in one broadcast row, and one aggregate gives exact boxes.
+Where a sample of that size cannot tell as many leaves as the points need, each slab is cut
+again from a bounded sample of its own.  Insertion building grows local trees inside slabs (a
+forest: any grouping gives valid boxes) with volume, margin or expected distortion as the
+measure of expansion.  Leaf ids follow slab order; a parent is a run of ``fanout`` leaves of
+one slab order, or a node of the local tree.  A built tree is a stored table.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, replace
+from hashlib import blake2b
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.generators import Generator, generator
 from ..functions.workload import QueryStats
 from ..shipping import ship_code
+from ..storage import stored
 from . import boxes as bx
-from .search import bounded, dimension, lift, query_vectors
+from .search import in_blocks, lift, prepared
 
-SAMPLE = 50_000
+#: Points in the sample behind the first cuts, and levels of cuts that such a sample (or one
+#: of a slab) carries: at least twelve points a part.
+SAMPLE, CUT_BITS = 50_000, 12
+#: Digits by which cuts part values of the lifted coordinate: sums in another order are equal.
+CUT_DIGITS = 9
 
 
 def page_layout(page_bytes: int, d: int) -> tuple[int, int]:
@@ -76,16 +83,52 @@ def _cuts(sample: np.ndarray, depth: int, weight: np.ndarray) -> tuple[list[int]
     return dims, cuts
 
 
-def _place(points: DataFrame, dims: list[int], cuts: list[float], depth: int, d: int) -> DataFrame:
-    """Add leaf_id by walking the cuts: heap arrays in a broadcast row, no shuffle."""
-    if depth == 0:
-        return points.withColumn("leaf_id", F.lit(0).cast("long"))
-    spark = points.sparkSession
-    tree = spark.createDataFrame([(dims, cuts)], "dims array<int>, cuts array<double>")
-    ext = F.concat("vec", F.array("f"))
-    step = lambda n, _: F.lit(2) * n + F.lit(1) + F.when(ext[F.col("dims")[n]] > F.col("cuts")[n], 1).otherwise(0)
-    node = F.aggregate(F.sequence(F.lit(1), F.lit(depth)), F.lit(0), step)
-    return points.join(F.broadcast(tree), how="cross").withColumn("leaf_id", (node - F.lit((1 << depth) - 1)).cast("long")).drop("dims", "cuts")
+def _extended(d: int) -> Column:
+    """The extended point as cuts see it."""
+    return F.concat("vec", F.array(F.round("f", CUT_DIGITS)))
+
+
+def _walk(depth: int) -> Column:
+    """Number of the part of ``ext`` under cuts in heap order, from the left."""
+    step = lambda n, _: F.lit(2) * n + F.lit(1) + F.when(F.col("ext")[F.col("dims")[n]] > F.col("cuts")[n], 1).otherwise(0)
+    return (F.aggregate(F.sequence(F.lit(1), F.lit(depth)), F.lit(0), step) - F.lit((1 << depth) - 1)).cast("long")
+
+
+def _placed(lifted: DataFrame, n: int, depth: int, weight: np.ndarray, d: int, seed: int, sample_size: int = SAMPLE, cut_bits: int = CUT_BITS) -> DataFrame:
+    """Add leaf_id: 2^depth slabs, by cuts level by level.  Nothing is shuffled for the first
+    ``cut_bits`` levels (all of them if the sample holds every point)."""
+    placed = lifted.withColumn("leaf_id", F.lit(0).cast("long"))
+    if not depth:
+        return placed
+    share = min(1.0, sample_size / max(n, 1))
+    drawn = lifted.where(F.shiftrightunsigned(F.xxhash64("id", F.lit(seed)), 32) < int(share * (1 << 32))).select(_extended(d).alias("x"), "id")
+    rows = sorted(drawn.collect(), key=lambda r: r["id"])
+    sample = np.array([r["x"] for r in rows]) if rows else np.zeros((0, d + 1))
+    bits = depth if n <= sample_size else min(depth, cut_bits)
+    dims, cuts = _cuts(sample, bits, weight)
+    tree = placed.sparkSession.createDataFrame([(dims, cuts)], "dims array<int>, cuts array<double>")
+    keep = [*lifted.columns, "leaf_id"]
+    placed = placed.withColumn("ext", _extended(d)).join(F.broadcast(tree), how="cross").withColumn("leaf_id", _walk(bits)).select(*keep)
+    done = bits
+    while done < depth:
+        # each slab again, from a sample of its own: the rows of least hash
+        bits = min(depth - done, cut_bits)
+        most, order = 16 << bits, F.xxhash64("id", F.lit(seed + done))
+        share = min(1.0, 4.0 * (most << done) / n)
+        some = placed.where(F.shiftrightunsigned(order, 32) < int(share * (1 << 32))).select("leaf_id", _extended(d).alias("x"), order.alias("o"))
+        some = some.withColumn("r", F.row_number().over(Window.partitionBy("leaf_id").orderBy("o"))).where(F.col("r") <= most).drop("r")
+        ship_code(placed.sparkSession)
+
+        def cut(pdf: pd.DataFrame, bits: int = bits) -> pd.DataFrame:
+            dims, cuts = _cuts(np.stack(pdf.sort_values("o")["x"].to_numpy()), bits, weight)
+            return pd.DataFrame({"leaf_id": [int(pdf["leaf_id"].iloc[0])], "dims": [dims], "cuts": [cuts]})
+
+        made = stored(some.groupBy("leaf_id").applyInPandas(cut, "leaf_id bigint, dims array<int>, cuts array<double>"), "cuts")
+        placed = stored(placed, "slabs").withColumn("ext", _extended(d)).join(made, "leaf_id", "left")
+        part = F.when(F.col("dims").isNull(), F.lit(0).cast("long")).otherwise(_walk(bits))
+        placed = placed.withColumn("leaf_id", F.shiftleft("leaf_id", bits) + part).select(*keep)
+        done += bits
+    return placed
 
 
 class LocalTree:
@@ -202,108 +245,159 @@ class RTree:
 
     @staticmethod
     def build(points: DataFrame, gen: str | Generator, page_bytes: int = 4096, method: str = "bulk", expansion: str = "margin",
-              stats: QueryStats | None = None, seed: int = 42, slab_points: int = 4096, seed_pairs: int = 32, min_fill: float = 0.4) -> "RTree":
+              stats: QueryStats | None = None, seed: int = 42, slab_points: int = 4096, seed_pairs: int = 32, min_fill: float = 0.4,
+              policy: str = "reject", sample_size: int = SAMPLE, cut_bits: int = CUT_BITS) -> "RTree":
         gen = generator(gen)
-        d = dimension(points)
-        capacity, fanout = page_layout(page_bytes, d)
+        if method not in ("bulk", "insert"):
+            raise ValueError("method must be bulk or insert")
         if expansion == "distortion" and stats is None:
             raise ValueError("expansion='distortion' needs workload statistics")
+        measure_of(expansion, stats.weight if stats else None)
+        points, d, n = prepared(points, gen, policy=policy)
+        capacity, fanout = page_layout(page_bytes, d)
         lifted = lift(points.select("id", "vec"), gen, d)
-        n = lifted.count()
         weight = np.asarray(stats.weight) if expansion == "distortion" else np.ones(d + 1)
-        share = min(1.0, SAMPLE / max(n, 1))
-        drawn = lifted.where(F.shiftrightunsigned(F.xxhash64("id", F.lit(seed)), 32) < int(share * (1 << 32))).select("id", "vec", "f")
-        rows = sorted(drawn.collect(), key=lambda r: r["id"])
-        sample = np.array([[*r["vec"], r["f"]] for r in rows]) if rows else np.zeros((0, d + 1))
         target = capacity if method == "bulk" else slab_points
         depth = int(np.ceil(np.log2(max(1.0, n / target)))) if n else 0
-        placed = _place(lifted, *_cuts(sample, depth, weight), depth, d)
+        placed = _placed(lifted, n, depth, weight, d, seed, sample_size, cut_bits)
         if method == "bulk":
             levels = max(1, int(np.ceil(np.log(max(2, 1 << depth)) / np.log(fanout))))
             step = [F.floor(F.col("leaf_id") / F.lit(float(fanout) ** lv)).cast("long") for lv in range(levels, -1, -1)]
             placed = placed.withColumn("path", F.array(*step))
-        elif method == "insert":
-            placed = _insert_built(placed, slab_points, d, capacity, fanout, expansion, stats.weight if stats else None, seed, seed_pairs, min_fill)
         else:
-            raise ValueError("method must be bulk or insert")
+            placed = _insert_built(placed, slab_points, d, capacity, fanout, expansion, stats.weight if stats else None, seed, seed_pairs, min_fill)
         options = dict(method=method, expansion=expansion, stats=stats, seed=seed, slab_points=slab_points, seed_pairs=seed_pairs, min_fill=min_fill)
-        return RTree(placed, box_table(placed, ["leaf_id", "path"], d), gen, d, page_bytes, options)
+        return RTree._of(placed, gen, d, page_bytes, options)
 
-    def vectors(self, queries: DataFrame) -> DataFrame:
-        return bounded(query_vectors(queries, self.gen, self.d))
+    @staticmethod
+    def _of(placed: DataFrame, gen: Generator, d: int, page_bytes: int, options: dict) -> "RTree":
+        """Store the points and their leaf boxes: no search places a point again."""
+        placed = stored(placed, "rtree")
+        return RTree(placed, stored(box_table(placed, ["leaf_id", "path"], d), "leaves"), gen, d, page_bytes, options)
 
-    def knn(self, queries: DataFrame, k: int, bound: str = "both", mode: str = "flat") -> DataFrame:
+    def knn(self, queries: DataFrame, k: int, bound: str = "both", mode: str = "flat", policy: str = "reject") -> DataFrame:
         """``flat`` compares queries with every leaf box; ``descend`` goes down level by level
         and looks only at children of nodes that may still hold an answer, for directories
-        that are too large to be compared with every query."""
-        if mode not in ("flat", "descend"):
-            raise ValueError("mode must be flat or descend")
-        if mode == "descend":
-            return bx.knn_over(self.points, self.descend(queries, k, bound), self.vectors(queries), k, self.d)
-        return bx.knn(self.points, self.leaves, self.vectors(queries), k, self.gen, self.d, bound)
-
-    def descend(self, queries: DataFrame, k: int, bound: str = "both") -> DataFrame:
-        """(qid, leaf_id, n, lb, ub) of the leaves that survive on every level.  A level's
-        threshold is the least upper bound within which its nodes hold k points."""
+        that are too large to be compared with every query; ``best_first`` descends, then
+        visits leaves in the order of their bounds, in waves, until none can hold an answer."""
+        if mode not in ("flat", "descend", "best_first"):
+            raise ValueError("mode must be flat, descend or best_first")
         if k <= 0:
             raise ValueError("k must be positive")
-        deep = self.leaves.agg(F.max(F.size("path"))).first()[0] or 0
-        vectors = self.vectors(queries)
-        at = lambda lv: F.element_at("path", F.least(F.lit(lv + 1), F.size("path")))
-        alive = None
-        for lv in range(deep - 1):
-            tagged = self.leaves.select("lo", "hi", "n", at(lv).alias("leaf_id"), (at(lv - 1) if lv else F.lit(0)).alias("parent"))
-            nodes = box_union(tagged, ["leaf_id", "parent"], self.d)
+
+        def search(vectors: DataFrame) -> DataFrame:
+            if mode == "flat":
+                return bx.knn(self.points, self.leaves, vectors, k, self.gen, self.d, bound)
+            near = self.descend(vectors, k, bound)
+            if mode == "descend":
+                return bx.knn_over(self.points, self.leaves, near, vectors, k, self.d)
+            return self._waves(near, vectors, k)[0]
+
+        return in_blocks(queries, self.gen, self.d, search, policy)
+
+    def _waves(self, near: DataFrame, vectors: DataFrame, k: int) -> tuple[DataFrame, DataFrame]:
+        fetch = lambda wave: bx.distances(self.points, wave.withColumnRenamed("key", "leaf_id"), vectors, self.d, self.leaves)
+        return bx.in_waves(near.withColumnRenamed("leaf_id", "key"), fetch, k)
+
+    def visits(self, queries: DataFrame, k: int, bound: str = "both") -> DataFrame:
+        """(qid, visited): leaves that a best-first search in waves reads."""
+        return in_blocks(queries, self.gen, self.d, lambda vectors: self._waves(self.descend(vectors, k, bound), vectors, k)[1])
+
+    def descend(self, vectors: DataFrame, k: int, bound: str = "both") -> DataFrame:
+        """(qid, leaf_id, n, lb, ub) of the leaves that survive on every level.  A level's
+        threshold is the least upper bound within which its nodes hold k points."""
+        nodes = stored(self.nodes(), "nodes")
+        deep = nodes.agg(F.max("level")).first()[0] or 0
+        alive, kept = None, []
+        for lv in range(deep + 1):
+            level = nodes.where(F.col("level") == lv).select(F.col("node").alias("leaf_id"), "parent", "leaf", "lo", "hi", "n")
             if alive is None:
-                found = bx.bound_table(nodes, vectors, self.gen, self.d, bound)
+                met = level.join(vectors, how="cross")
             else:
-                found = bx.bounds_of(nodes.join(alive.withColumnRenamed("leaf_id", "parent"), "parent").join(vectors, "qid"), self.gen, self.d, bound)
-            alive = bx.within_reach(found, k).select("qid", "leaf_id")
-        leaves = self.leaves.withColumn("parent", at(deep - 2)) if deep > 1 else self.leaves
-        if alive is None:
-            return bx.bound_table(leaves, vectors, self.gen, self.d, bound)
-        return bx.bounds_of(leaves.join(alive.withColumnRenamed("leaf_id", "parent"), "parent").join(vectors, "qid"), self.gen, self.d, bound)
-
-    def range(self, queries: DataFrame, theta: float, bound: str = "both") -> DataFrame:
-        return bx.within(self.points, self.leaves, self.vectors(queries), theta, self.gen, self.d, bound).drop("tested")
+                met = level.join(alive.select("qid", F.col("leaf_id").alias("parent")), "parent").join(vectors, "qid")
+            c = F.col
+            low, high = bx.box_bounds(c("lo"), c("hi"), c("q"), c("v"), c("offset"), self.gen, self.d, bound)
+            found = met.select("qid", "leaf_id", "leaf", "n", low.alias("lb"), high.alias("ub"))
+            found = stored(bx.within_reach(found, k), "level")
+            kept.append(found.where("leaf").drop("leaf"))
+            alive = found.where("not leaf")
+        out = kept[0]
+        for more in kept[1:]:
+            out = out.unionByName(more)
+        return out
+
+    def range(self, queries: DataFrame, theta: float, bound: str = "both", policy: str = "reject") -> DataFrame:
+        search = lambda vectors: bx.within(self.points, self.leaves, vectors, theta, self.gen, self.d, bound).drop("tested")
+        return in_blocks(queries, self.gen, self.d, search, policy)
 
     def nodes(self) -> DataFrame:
-        """All nodes with level (0: root): (level, node, lo, hi, n); leaves come last."""
-        spread = self.leaves.select(F.posexplode("path").alias("level", "node"), "lo", "hi", "n")
-        return box_union(spread, ["level", "node"], self.d)
-
-    def insert(self, more: DataFrame) -> "RTree":
-        """Each new point goes to the leaf whose box grows least (margin, or distortion under
-        workload-guided building), ties to the smaller leaf id; only boxes are recomputed.
-        New points are a bounded batch: they are compared with the whole directory."""
-        fresh = lift(more.select("id", "vec"), self.gen, self.d)
-        stats = self.options["stats"]
+        """All nodes: (level from 0 at the root, node, parent, leaf, lo, hi, n)."""
+        at = F.col("level")
+        spread = self.leaves.select(F.posexplode("path").alias("level", "node"), "path", "lo", "hi", "n").select(
+            "level", "node", F.when(at > 0, F.get("path", at - 1)).alias("parent"), (at == F.size("path") - 1).alias("leaf"), "lo", "hi", "n")
+        return box_union(spread, ["level", "node", "parent", "leaf"], self.d)
+
+    def insert(self, more: DataFrame, policy: str = "reject") -> "RTree":
+        """Each new point goes down to the child whose box grows least (margin, or distortion
+        under workload-guided building; ties to the smaller node), level by level; leaves that
+        get more points than a page holds are split by local trees that hang in their place."""
+        more, d, n = prepared(more, self.gen, policy=policy)
+        if not n:
+            return self
+        if d != self.d and self.d:
+            raise ValueError(f"points of length {d} for a tree of length {self.d}")
+        if self.leaves.isEmpty():
+            return RTree.build(more, self.gen, self.page_bytes, **self.options)
+        fresh = stored(lift(more.select("id", "vec"), self.gen, self.d).withColumn("uid", F.monotonically_increasing_id()), "fresh")
+        nodes = stored(self.nodes(), "nodes")
+        stats, c = self.options["stats"], F.col
         w = stats.weight if self.options["expansion"] == "distortion" else [1.0] * (self.d + 1)
-        grow = sum((F.lit(float(w[i])) * (F.greatest(F.col("hi")[i], _ext(i, self.d)) - F.least(F.col("lo")[i], _ext(i, self.d)) - F.col("hi")[i] + F.col("lo")[i]) for i in range(self.d + 1)), F.lit(0.0))
-        routed = bounded(fresh, 100_000).join(self.leaves.select("leaf_id", "path", "lo", "hi"), how="cross").groupBy("id", "vec", "f").agg(
-            F.min(F.struct(grow.alias("grow"), "leaf_id", "path")).alias("to"))
-        rows = routed.select("id", "vec", "f", F.col("to.leaf_id").alias("leaf_id"), F.col("to.path").alias("path"))
+        grow = sum((F.lit(float(w[i])) * (F.greatest(c("hi")[i], _ext(i, self.d)) - F.least(c("lo")[i], _ext(i, self.d)) - c("hi")[i] + c("lo")[i]) for i in range(self.d + 1)), F.lit(0.0))
+        root = nodes.where("level = 0").first()
+        at, done = fresh.select("uid", F.lit(root["node"]).cast("long").alias("node"), F.lit(root["leaf"]).alias("leaf")), []
+        for lv in range(1, (nodes.agg(F.max("level")).first()[0] or 0) + 1):
+            done.append(at.where("leaf").select("uid", c("node").alias("leaf_id")))
+            kids = nodes.where(c("level") == lv).select("node", "leaf", "lo", "hi", "parent")
+            met = fresh.join(at.where("not leaf").select("uid", c("node").alias("parent")), "uid").join(kids, "parent")
+            best = met.groupBy("uid").agg(F.min(F.struct(grow.alias("grow"), "node", "leaf")).alias("to"))
+            at = stored(best.select("uid", "to.node", "to.leaf"), "routed")
+        done.append(at.where("leaf").select("uid", c("node").alias("leaf_id")))
+        routed = done[0]
+        for rows in done[1:]:
+            routed = routed.unionByName(rows)
+        paths = self.leaves.select("leaf_id", "path")
+        rows = fresh.join(routed, "uid").join(paths, "leaf_id").select("id", "vec", "f", "leaf_id", "path")
         placed = self.points.select("id", "vec", "f", "leaf_id", "path").unionByName(rows)
-        return replace(self, points=placed, leaves=box_table(placed, ["leaf_id", "path"], self.d))
+        return RTree._of(self._split(placed), self.gen, self.d, self.page_bytes, self.options)
+
+    def _split(self, placed: DataFrame) -> DataFrame:
+        capacity, fanout = page_layout(self.page_bytes, self.d)
+        placed = stored(placed, "grown")
+        over = placed.groupBy("leaf_id").count().where(F.col("count") > capacity).select("leaf_id")
+        o, stats = self.options, self.options["stats"]
+        parted = placed.join(over, "leaf_id", "left_semi")
+        split = _insert_built(parted, o["slab_points"], self.d, capacity, fanout, o["expansion"], stats.weight if stats else None, o["seed"], o["seed_pairs"], o["min_fill"], below=True)
+        return placed.join(over, "leaf_id", "left_anti").select("id", "vec", "f", "leaf_id", "path").unionByName(split)
 
     def delete(self, ids: DataFrame) -> "RTree":
         """Remove ids and shrink boxes; points of leaves left under the minimal fill are put
-        into the neighbouring leaves that they enlarge least."""
-        kept = self.points.join(ids.select("id"), "id", "left_anti").select("id", "vec", "f", "leaf_id", "path")
+        into the leaves that they enlarge least."""
+        kept = stored(self.points.join(ids.select("id").distinct(), "id", "left_anti").select("id", "vec", "f", "leaf_id", "path"), "kept")
         leaves = box_table(kept, ["leaf_id", "path"], self.d)
         least = max(1, int(self.options["min_fill"] * page_layout(self.page_bytes, self.d)[0]))
         before = self.leaves.select("leaf_id", F.col("n").alias("was"))
-        thin = leaves.join(before, "leaf_id").where((F.col("n") < least) & (F.col("n") < F.col("was"))).select("leaf_id")
-        full = leaves.join(thin, "leaf_id", "left_anti")
+        thin = stored(leaves.join(before, "leaf_id").where((F.col("n") < least) & (F.col("n") < F.col("was"))).select("leaf_id"), "thin")
+        full = stored(leaves.join(thin, "leaf_id", "left_anti"), "full")
         if thin.isEmpty() or full.isEmpty():
-            return replace(self, points=kept, leaves=leaves)
+            return replace(self, points=kept, leaves=stored(leaves, "leaves"))
         loose = kept.join(thin, "leaf_id", "left_semi").select("id", "vec")
         rest = kept.join(thin, "leaf_id", "left_anti")
         return replace(self, points=rest, leaves=full).insert(loose)
 
 
-def _insert_built(placed: DataFrame, slab_points: int, d: int, capacity: int, fanout: int, expansion: str, weight, seed: int, pairs: int, fill: float) -> DataFrame:
-    """Grow a local tree inside every slab; node numbers are made unique by the slab.  Cuts
+def _insert_built(placed: DataFrame, slab_points: int, d: int, capacity: int, fanout: int, expansion: str, weight, seed: int, pairs: int, fill: float, below: bool = False) -> DataFrame:
+    """Grow a local tree inside every slab (``below`` an old leaf: its nodes then follow the
+    leaf's path, under ids drawn by hash); node numbers are made unique by the slab.  Cuts
     cannot part equal points, so slabs over twice the usual size are dealt to several trees by
     a hash of the id (any grouping gives valid boxes): no group grows with the data."""
     measure_of(expansion, weight)
@@ -312,17 +406,22 @@ def _insert_built(placed: DataFrame, slab_points: int, d: int, capacity: int, fa
 
     def grow(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("id").reset_index(drop=True)
-        slab = int(pdf["leaf_id"].iloc[0])
+        slab, salt = int(pdf["leaf_id"].iloc[0]), int(pdf["salt"].iloc[0])
         x = np.hstack([np.stack(pdf["vec"].to_numpy()), pdf[["f"]].to_numpy()])
-        place, paths = LocalTree(x, capacity, fanout, measure_of(expansion, weight), seed + slab, pairs, fill).placement()
-        base = ((slab << 20) + int(pdf["salt"].iloc[0])) << node_bits
+        place, paths = LocalTree(x, capacity, fanout, measure_of(expansion, weight), (seed + slab) % (1 << 62), pairs, fill).placement()
+        if below:
+            node = lambda k: int.from_bytes(blake2b(f"{slab}|{salt}|{k}".encode(), digest_size=8).digest(), "big") >> 1
+            above = [int(v) for v in pdf["path"].iloc[0]]
+            named = [[*above, *map(node, p)] for p in paths]
+        else:
+            base = ((slab << 20) + salt) << node_bits
+            named = [[-1, *(base + k for k in p)] for p in paths]
         return pd.DataFrame({
-            "id": pdf["id"], "vec": pdf["vec"], "f": pdf["f"], "leaf_id": base + place,
-            "path": [[-1, *(base + k for k in paths[p])] for p in place]})
+            "id": pdf["id"], "vec": pdf["vec"], "f": pdf["f"], "leaf_id": [named[p][-1] for p in place], "path": [named[p] for p in place]})
 
     large = placed.groupBy("leaf_id").count().where(F.col("count") > 2 * slab_points).select(
         "leaf_id", F.ceil(F.col("count") / slab_points).cast("long").alias("salts"))
-    dealt = placed.select("id", "vec", "f", "leaf_id").join(large, "leaf_id", "left").withColumn(
+    dealt = placed.select("id", "vec", "f", "leaf_id", *(["path"] if below else [])).join(large, "leaf_id", "left").withColumn(
         "salt", F.when(F.col("salts").isNull(), F.lit(0)).otherwise(F.pmod(F.xxhash64("id"), F.col("salts"))).cast("long")).drop("salts")
     return dealt.groupBy("leaf_id", "salt").applyInPandas(
         grow, "id bigint, vec array<double>, f double, leaf_id bigint, path array<bigint>")

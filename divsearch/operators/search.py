@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bounds import implied_intervals
 from ..functions.generators import Generator, generator, summed, total
 
-#: Queries of one run; more are to be split into runs, as they are broadcast.
+#: Queries that are broadcast at once; larger sets are answered block by block.
 MAX_QUERIES = 4096
 
 
@@ -20,21 +23,34 @@ def dimension(points: DataFrame) -> int:
     return low or 0
 
 
-def check_domain(points: DataFrame, gen: str | Generator, query: bool = False, policy: str = "reject") -> DataFrame:
-    """``reject`` raises when a vector lies outside the generator's domain, ``drop`` leaves
-    such rows out, ``clip`` lifts coordinates to 1e-3 (and to 0.999 for ``unit``)."""
+def prepared(points: DataFrame, gen: str | Generator, query: bool = False, policy: str = "reject") -> tuple[DataFrame, int, int]:
+    """(points, vector length, number of points), after one pass over the vectors.
+
+    ``reject`` raises when a vector lies outside the generator's domain (also for nulls and
+    NaN), ``drop`` leaves such rows out, ``clip`` lifts coordinates to 1e-3 (and to 0.999 for
+    ``unit``) and raises for what is left.  Vectors of different lengths are an error."""
     gen = generator(gen)
+    if policy not in ("reject", "drop", "clip"):
+        raise ValueError("policy must be reject, drop or clip")
     ok = gen.in_domain(F.col("vec"), query)
-    if policy == "drop":
-        return points.where(ok)
     if policy == "clip":
-        top = F.lit(0.999 if gen.domain == "unit" else 1e300)
-        return points.withColumn("vec", F.transform("vec", lambda x: F.least(F.greatest(x, F.lit(1e-3)), top)))
-    if policy != "reject":
-        raise ValueError("policy must be reject, drop or clip")
-    if not points.where(~ok).isEmpty():
-        raise ValueError(f"vectors outside the domain of {gen.key}")
-    return points
+        top = F.lit(0.999 if gen.domain == "unit" else 1.7e308)
+        known = lambda x: x.isNotNull() & ~F.isnan(x)
+        points = points.withColumn("vec", F.transform("vec", lambda x: F.when(known(x), F.least(F.greatest(x, F.lit(1e-3)), top)).otherwise(x)))
+    if policy == "drop":
+        points = points.where(ok)
+    low, high, n, bad = points.agg(
+        F.min(F.size("vec")), F.max(F.size("vec")), F.count(F.lit(1)), F.count_if(~ok)).first()
+    if bad:
+        raise ValueError(f"{bad} vectors outside the domain of {gen.key}")
+    if low != high:
+        raise ValueError(f"vectors of length {low} and {high} in one table")
+    return points, low or 0, n
+
+
+def check_domain(points: DataFrame, gen: str | Generator, query: bool = False, policy: str = "reject") -> DataFrame:
+    """The points that may be searched, under a policy of ``prepared``."""
+    return prepared(points, gen, query, policy)[0]
 
 
 def lift(points: DataFrame, gen: str | Generator, d: int) -> DataFrame:
@@ -50,6 +66,26 @@ def query_vectors(queries: DataFrame, gen: str | Generator, d: int) -> DataFrame
     return queries.select("qid", F.col("vec").alias("q"), F.array(*[-x for x in s], F.lit(1.0)).alias("v"), offset.alias("offset"))
 
 
+def query_blocks(queries: DataFrame, gen: str | Generator, d: int, policy: str = "reject", most: int | None = None) -> list[DataFrame]:
+    """The queries (qid, vec), checked, in blocks of at most ``most`` rows (one where they fit)."""
+    most = most or MAX_QUERIES
+    queries, length, n = prepared(queries.select("qid", "vec"), gen, True, policy)
+    if n and d and length != d:
+        raise ValueError(f"queries of length {length} for points of length {d}")
+    if n <= most:
+        return [queries]
+    parts = -(-2 * n // most)
+    part = F.pmod(F.xxhash64("qid"), F.lit(parts))
+    if queries.groupBy(part.alias("b")).count().agg(F.max("count")).first()[0] > most:
+        raise ValueError("query ids repeat too often to be dealt to blocks")
+    return [queries.where(part == i) for i in range(parts)]
+
+
+def in_blocks(queries: DataFrame, gen: str | Generator, d: int, search: Callable[[DataFrame], DataFrame], policy: str = "reject", most: int | None = None) -> DataFrame:
+    """``search`` over broadcast tables of query vectors (qid, q, v, offset), block by block."""
+    return reduce(DataFrame.unionByName, [search(F.broadcast(query_vectors(b, gen, d))) for b in query_blocks(queries, gen, d, policy, most)])
+
+
 def projection(vec: Column, f: Column, v: Column, d: int) -> Column:
     return f + total([vec[i] * v[i] for i in range(d)])
 
@@ -68,14 +104,6 @@ def divergence(p: Column, q: Column, gen: str | Generator, d: int) -> Column:
     return gen.f(p, d) - gen.f(q, d) - total([s * (p[i] - q[i]) for i, s in enumerate(gen.grad(q, d))])
 
 
-def bounded(queries: DataFrame, most: int = MAX_QUERIES) -> DataFrame:
-    """The queries for broadcast, after checking that there are not too many."""
-    n = queries.limit(most + 1).count()
-    if n > most:
-        raise ValueError(f"more than {most} queries in one run: split them")
-    return F.broadcast(queries)
-
-
 def scored(points: DataFrame, vectors: DataFrame, d: int) -> DataFrame:
     """(qid, id, distance) of all points to a broadcast table of query vectors, through the
     projection; points carry ``f``."""
@@ -92,35 +120,43 @@ def top_k(found: DataFrame, k: int) -> DataFrame:
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
-def knn_scan(points: DataFrame, queries: DataFrame, k: int, gen: str | Generator, score: str = "projection") -> DataFrame:
+def knn_scan(points: DataFrame, queries: DataFrame, k: int, gen: str | Generator, score: str = "projection", policy: str = "reject") -> DataFrame:
     """Linear scan: exact k nearest neighbours of each query (all points if there are fewer)."""
-    d = dimension(points)
+    if k <= 0:
+        raise ValueError("k must be positive")
+    if score not in ("projection", "definition"):
+        raise ValueError("score must be projection or definition")
+    points, d, _ = prepared(points, gen, policy=policy)
     if score == "projection":
-        return top_k(scored(lift(points, gen, d), bounded(query_vectors(queries, gen, d)), d), k)
-    direct = points.join(bounded(queries.select("qid", F.col("vec").alias("q"))), how="cross")
-    return top_k(direct.select("qid", "id", F.greatest(divergence(F.col("vec"), F.col("q"), gen, d), F.lit(0.0)).alias("distance")), k)
+        lifted = lift(points.select("id", "vec"), gen, d)
+        return in_blocks(queries, gen, d, lambda vectors: top_k(scored(lifted, vectors, d), k), policy)
+    value = F.greatest(divergence(F.col("vec"), F.col("q"), gen, d), F.lit(0.0)).alias("distance")
+    return in_blocks(queries, gen, d, lambda vectors: top_k(points.join(vectors.select("qid", "q"), how="cross").select("qid", "id", value), k), policy)
 
 
-def range_scan(points: DataFrame, queries: DataFrame, theta: float, gen: str | Generator) -> DataFrame:
+def range_scan(points: DataFrame, queries: DataFrame, theta: float, gen: str | Generator, policy: str = "reject") -> DataFrame:
     """All points within ``theta`` (inclusive), by the projection threshold."""
     if theta < 0:
         raise ValueError("theta must not be negative")
-    d = dimension(points)
-    vectors = bounded(query_vectors(queries, gen, d))
+    points, d, _ = prepared(points, gen, policy=policy)
+    lifted = lift(points.select("id", "vec"), gen, d)
     score = projection(F.col("vec"), F.col("f"), F.col("v"), d)
-    return lift(points, gen, d).join(vectors, score <= F.lit(float(theta)) - F.col("offset")).select(
-        "qid", "id", F.greatest(hit_projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset"), F.lit(0.0)).alias("distance"))
+    near = score <= F.lit(float(theta)) - F.col("offset")
+    value = F.greatest(hit_projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset"), F.lit(0.0)).alias("distance")
+    return in_blocks(queries, gen, d, lambda vectors: lifted.join(vectors, near).select("qid", "id", value), policy)
 
 
 def range_by_intervals(points: DataFrame, query: list[float], theta: float, gen: str | Generator) -> DataFrame:
     """Range search of one query over flat columns c1..cd: the implied intervals are plain
-    comparisons that reach the Parquet scan, the exact test follows."""
+    comparisons that reach the Parquet scan, the exact test follows.  Rows outside the domain
+    are not searched (no interval holds NaN or null)."""
     gen = generator(gen)
     d = len(query)
     for i, (low, high) in enumerate(implied_intervals(query, theta, gen), 1):
         points = points.where(F.col(f"c{i}").between(low, high))
     q = F.array(*map(F.lit, map(float, query)))
     vec = F.array(*[F.col(f"c{i}") for i in range(1, d + 1)])
+    points = points.where(gen.in_domain(vec))
     return points.withColumn("distance", F.greatest(divergence(vec, q, gen, d), F.lit(0.0))).where(F.col("distance") <= theta).select("id", "distance")
 
 
@@ -131,20 +167,31 @@ def flat(points: DataFrame, d: int) -> DataFrame:
 
 def gram_scores(points: DataFrame, queries: DataFrame, gen: str | Generator) -> DataFrame:
     """(qid, id, score): plain products of extended points and query vectors."""
-    d = dimension(points)
+    points, d, _ = prepared(points, gen)
+    lifted = lift(points.select("id", "vec"), gen, d)
     score = projection(F.col("vec"), F.col("f"), F.col("v"), d)
-    return lift(points, gen, d).join(bounded(query_vectors(queries, gen, d)), how="cross").select("qid", "id", score.alias("score"))
+    return in_blocks(queries, gen, d, lambda vectors: lifted.join(vectors, how="cross").select("qid", "id", score.alias("score")))
 
 
-def metric_violations(points: DataFrame, gen: str | Generator, most: int = 64) -> DataFrame:
+def metric_violations(points: DataFrame, queries: DataFrame, gen: str | Generator, pivots: int = 5) -> DataFrame:
     """(pairs, asymmetric, triples, broken): how often symmetry and the triangle inequality
-    fail among at most ``most`` points (those of least id)."""
-    d = dimension(points)
-    few = points.orderBy("id").limit(most)
-    pair = F.broadcast(few.select(F.col("id").alias("a"), F.col("vec").alias("va"))).join(few.select(F.col("id").alias("b"), F.col("vec").alias("vb")), F.col("a") != F.col("b"))
-    dist = pair.select("a", "b", divergence(F.col("va"), F.col("vb"), gen, d).alias("x"))
-    back = dist.select(F.col("b").alias("a"), F.col("a").alias("b"), F.col("x").alias("y"))
-    sym = dist.join(back, ["a", "b"]).agg(F.count(F.lit(1)).alias("pairs"), F.count_if(F.abs(F.col("x") - F.col("y")) > 1e-9).alias("asymmetric"))
-    tri = dist.join(dist.select(F.col("a").alias("b"), F.col("b").alias("c"), F.col("x").alias("y")), "b").where("a <> c").join(
-        dist.select("a", F.col("b").alias("c"), F.col("x").alias("z")), ["a", "c"])
-    return sym.join(tri.agg(F.count(F.lit(1)).alias("triples"), F.count_if(F.col("z") > F.col("x") + F.col("y") + 1e-9).alias("broken")), how="cross")
+    fail between queries and all points.
+
+    A pair is a query and another point; a triple goes from a query to a point by way of one
+    of the ``pivots`` queries of least id.  Tasks count their points; no pair is shuffled."""
+    points, d, _ = prepared(points, gen)
+    block = query_blocks(queries, gen, d)
+    by = F.broadcast(queries.orderBy("qid").limit(pivots).select(F.col("qid").alias("pid"), F.col("vec").alias("p")))
+    c, sums = F.col, ["pairs", "asymmetric", "triples", "broken"]
+
+    def counts(part: DataFrame) -> DataFrame:
+        q = F.broadcast(part.select("qid", c("vec").alias("q")))
+        pair = points.join(q, c("id") != c("qid"))
+        there, back = divergence(c("q"), c("vec"), gen, d), divergence(c("vec"), c("q"), gen, d)
+        sym = pair.agg(F.count(F.lit(1)).alias("pairs"), F.count_if(F.abs(there - back) > 1e-9).alias("asymmetric"))
+        first = F.broadcast(part.select("qid", c("vec").alias("q")).join(by, c("qid") != c("pid")).withColumn("qp", divergence(c("q"), c("p"), gen, d)))
+        way = points.join(first, (c("id") != c("qid")) & (c("id") != c("pid")))
+        tri = way.agg(F.count(F.lit(1)).alias("triples"), F.count_if(there > c("qp") + divergence(c("p"), c("vec"), gen, d) + 1e-9).alias("broken"))
+        return sym.join(tri, how="cross")
+
+    return reduce(DataFrame.unionByName, map(counts, block)).agg(*[F.sum(x).alias(x) for x in sums])

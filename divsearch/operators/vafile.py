@@ -8,7 +8,7 @@ and search reads original vectors only for candidates.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -16,7 +16,9 @@ from pyspark.sql import functions as F
 from ..functions.bounds import box_bounds
 from ..functions.generators import Generator, generator
 from ..functions.workload import QueryStats, allocate_bits, weights
-from .search import bounded, dimension, lift, projection, query_vectors, top_k
+from ..storage import stored
+from . import boxes as bx
+from .search import in_blocks, lift, prepared, projection, top_k
 
 
 def _ext(i: int, d: int) -> Column:
@@ -80,6 +82,13 @@ def unpack_codes(packed: Column, bits: list[int]) -> Column:
     return F.array(*out)
 
 
+def _bits(ranges: list[tuple[float, float]], bits: int, d: int, stats: QueryStats | None, most: int, allocate_f: bool) -> list[int]:
+    if stats is None:
+        return [bits] * (d + 1)
+    w = weights(ranges, stats)
+    return allocate_bits(w if allocate_f else [*w[:d], 0.0], bits * (d + 1), most)
+
+
 @dataclass(frozen=True)
 class VAFile:
     """Codes beside the lifted points they stand for, with the grid."""
@@ -90,95 +99,129 @@ class VAFile:
     bits: list[int]
     gen: Generator
     d: int
+    n: int
 
     @staticmethod
     def build(points: DataFrame, gen: str | Generator, bits: int = 12, allocation: str = "equal", stats: QueryStats | None = None,
-              most_bits: int = 16, allocate_f: bool = True) -> "VAFile":
+              most_bits: int = 16, allocate_f: bool = True, policy: str = "reject") -> "VAFile":
         """``allocation='workload'`` gives the same total of bits by weight; ``allocate_f``
         False spends none on f, which separable bounds do not use."""
         gen = generator(gen)
-        d = dimension(points)
+        if allocation not in ("equal", "workload"):
+            raise ValueError("allocation must be equal or workload")
+        if allocation == "workload" and stats is None:
+            raise ValueError("allocation='workload' needs workload statistics")
+        points, d, n = prepared(points, gen, policy=policy)
         lifted = lift(points.select("id", "vec"), gen, d)
         ranges = fit_ranges(lifted, d)
-        if allocation == "equal":
-            each = [bits] * (d + 1)
-        elif allocation == "workload":
-            if stats is None:
-                raise ValueError("allocation='workload' needs workload statistics")
-            w = weights(ranges, stats)
-            each = allocate_bits(w if allocate_f else [*w[:d], 0.0], bits * (d + 1), most_bits)
-        else:
-            raise ValueError("allocation must be equal or workload")
-        return VAFile(lifted, encode(lifted, ranges, each), ranges, each, gen, d)
+        each = _bits(ranges, bits, d, stats if allocation == "workload" else None, most_bits, allocate_f)
+        return VAFile(lifted, stored(encode(lifted, ranges, each), "codes"), ranges, each, gen, d, n)
 
-    def vectors(self, queries: DataFrame) -> DataFrame:
-        return bounded(query_vectors(queries, self.gen, self.d))
+    def regrid(self, bits: int, stats: QueryStats | None = None, most_bits: int = 16) -> "VAFile":
+        """The same points and ranges under another number of bits; codes are made when read."""
+        each = _bits(self.ranges, bits, self.d, stats, most_bits, True)
+        return replace(self, codes=encode(self.points, self.ranges, each), bits=each)
 
-    def bounds(self, queries: DataFrame, bound: str = "both") -> DataFrame:
+    def _bounds(self, codes: DataFrame, vectors: DataFrame, bound: str) -> DataFrame:
         """(qid, id, lb, ub) of every point's cell to every query, from codes alone."""
         lo, hi = cell_box(self.ranges, self.bits)
         low, high = box_bounds(F.col("lo"), F.col("hi"), F.col("q"), F.col("v"), F.col("offset"), self.gen, self.d, bound)
         # cells are decoded once below the join, not once per query above it
-        return self.codes.select("id", lo.alias("lo"), hi.alias("hi")).join(self.vectors(queries), how="cross").select("qid", "id", low.alias("lb"), high.alias("ub"))
+        return codes.select("id", lo.alias("lo"), hi.alias("hi")).join(vectors, how="cross").select("qid", "id", low.alias("lb"), high.alias("ub"))
+
+    def bounds(self, queries: DataFrame, bound: str = "both") -> DataFrame:
+        return in_blocks(queries, self.gen, self.d, lambda vectors: self._bounds(self.codes, vectors, bound))
 
-    def seed(self, queries: DataFrame, k: int, bound: str = "both", rows: int = 20_000) -> DataFrame:
+    def _kth(self, bounds: DataFrame, k: int) -> DataFrame:
+        """(qid, t): the k-th smallest upper bound, of queries that have as many."""
+        rank = F.row_number().over(Window.partitionBy("qid").orderBy("ub"))
+        few = bounds.select("qid", "ub").withColumn("r", rank).where(F.col("r") <= k)
+        return few.groupBy("qid").agg(F.max("ub").alias("t"), F.count(F.lit(1)).alias("have")).where(F.col("have") >= k).select("qid", "t")
+
+    def _seed(self, vectors: DataFrame, k: int, bound: str, rows: int | None = None) -> DataFrame:
         """(qid, t): the k-th smallest upper bound in a sample of about ``rows`` codes (by a
         hash of the id), for queries with k points in it: no k-th neighbour is beyond it."""
-        share = min(1.0, rows / max(1, self.codes.count()))
-        few = VAFile(self.points, self.codes.where(F.shiftrightunsigned(F.xxhash64("id"), 32) < int(share * (1 << 32))), self.ranges, self.bits, self.gen, self.d)
-        rank = F.row_number().over(Window.partitionBy("qid").orderBy("ub"))
-        return few.bounds(queries, bound).withColumn("r", rank).where(F.col("r") <= k).groupBy("qid").agg(
-            F.max("ub").alias("t"), F.count(F.lit(1)).alias("have")).where(F.col("have") >= k).select("qid", "t")
+        share = min(1.0, (rows or 1000 + 100 * k) / max(1, self.n))
+        few = self.codes.where(F.shiftrightunsigned(F.xxhash64("id"), 32) < int(share * (1 << 32)))
+        return self._kth(self._bounds(few, vectors, bound), k)
 
-    def candidates(self, queries: DataFrame, k: int, bound: str = "both", theta_seed: str = "none") -> DataFrame:
+    def _candidates(self, vectors: DataFrame, k: int, bound: str, theta_seed: str) -> DataFrame:
+        found = self._bounds(self.codes, vectors, bound)
+        if theta_seed == "sample":
+            # points beyond a sample's threshold go during the scan; what is left is kept, so
+            # that no bound is computed twice
+            first = F.broadcast(self._seed(vectors, k, bound))
+            found = stored(found.join(first, "qid", "left").where("t is null or lb <= t").drop("t"), "within")
+        theta = F.broadcast(self._kth(found, k))
+        return found.join(theta, "qid", "left").where("t is null or lb <= t").select("qid", "id", "lb")
+
+    def candidates(self, queries: DataFrame, k: int, bound: str = "both", theta_seed: str = "sample") -> DataFrame:
         """Points whose lower bound is within the k-th smallest upper bound: (qid, id, lb).
-        ``theta_seed='sample'`` drops points beyond a sample's threshold during the scan; the
-        candidates stay the same."""
+        ``theta_seed='none'`` takes no threshold from a sample; the candidates are the same."""
         if k <= 0:
             raise ValueError("k must be positive")
         if theta_seed not in ("none", "sample"):
             raise ValueError("theta_seed must be none or sample")
-        found = self.bounds(queries, bound)
-        if theta_seed == "sample":
-            first = F.broadcast(self.seed(queries, k, bound))
-            found = found.join(first, "qid", "left").where("t is null or lb <= t").drop("t")
-        rank = F.row_number().over(Window.partitionBy("qid").orderBy("ub"))
-        kth = found.select("qid", "ub").withColumn("r", rank).where(F.col("r") <= k).groupBy("qid").agg(
-            F.max("ub").alias("t"), F.count(F.lit(1)).alias("have"))
-        theta = kth.select("qid", F.when(F.col("have") < k, F.lit(float("inf"))).otherwise(F.col("t")).alias("theta"))
-        return found.join(F.broadcast(theta), "qid").where("lb <= theta").select("qid", "id", "lb")
+        return in_blocks(queries, self.gen, self.d, lambda vectors: self._candidates(vectors, k, bound, theta_seed))
 
-    def refine(self, candidates: DataFrame, queries: DataFrame) -> DataFrame:
-        """(qid, id, lb, distance) of candidates, from original vectors."""
+    def _refine(self, candidates: DataFrame, vectors: DataFrame) -> DataFrame:
+        """(qid, id, distance, ...) of candidates, from original vectors."""
         score = projection(F.col("vec"), F.col("f"), F.col("v"), self.d) + F.col("offset")
-        return candidates.join(self.points, "id").join(self.vectors(queries), "qid").select("qid", "id", "lb", F.greatest(score, F.lit(0.0)).alias("distance"))
+        met = candidates.join(self.points, "id").join(vectors, "qid")
+        return met.select(*candidates.columns, F.greatest(score, F.lit(0.0)).alias("distance"))
 
-    def knn(self, queries: DataFrame, k: int, bound: str = "both") -> DataFrame:
-        return top_k(self.refine(self.candidates(queries, k, bound), queries).drop("lb"), k)
+    def knn(self, queries: DataFrame, k: int, bound: str = "both", theta_seed: str = "sample", waves: bool = False, policy: str = "reject") -> DataFrame:
+        """``waves`` refines candidates in the order of their lower bounds and stops beyond the
+        k-th distance; else all candidates are refined at once."""
+        if k <= 0:
+            raise ValueError("k must be positive")
+
+        def search(vectors: DataFrame) -> DataFrame:
+            near = self._candidates(vectors, k, bound, theta_seed)
+            return self._waves(near, vectors, k)[0] if waves else top_k(self._refine(near.select("qid", "id"), vectors), k)
+
+        return in_blocks(queries, self.gen, self.d, search, policy)
+
+    def _waves(self, near: DataFrame, vectors: DataFrame, k: int) -> tuple[DataFrame, DataFrame]:
+        fetch = lambda wave: self._refine(wave.withColumnRenamed("key", "id"), vectors)
+        return bx.in_waves(near.withColumnRenamed("id", "key"), fetch, k, first=2 * k)
 
     def visits(self, queries: DataFrame, k: int, bound: str = "both") -> DataFrame:
-        """(qid, candidates, visited): a scan in order of lower bounds that stops beyond the
-        k-th distance reads exactly the points whose lower bound is within it."""
-        exact = self.refine(self.candidates(queries, k, bound), queries)
-        kth = top_k(exact, k).groupBy("qid").agg(F.max("distance").alias("dk"))
-        return exact.join(F.broadcast(kth), "qid").groupBy("qid").agg(F.count(F.lit(1)).alias("candidates"), F.count_if(F.col("lb") <= F.col("dk")).alias("visited"))
+        """(qid, points, candidates, pruned, visited): candidates of the filter pass, the share
+        of points that it prunes, and how many a scan in order of lower bounds reads that stops
+        beyond the k-th distance (exactly those whose lower bound is within it)."""
+        n = self.n
+
+        def count(vectors: DataFrame) -> DataFrame:
+            exact = stored(self._refine(self._candidates(vectors, k, bound, "sample"), vectors), "refined")
+            kth = F.broadcast(top_k(exact, k).groupBy("qid").agg(F.max("distance").alias("dk")))
+            return exact.join(kth, "qid").groupBy("qid").agg(
+                F.lit(n).cast("long").alias("points"), F.count(F.lit(1)).alias("candidates"), (1 - F.count(F.lit(1)) / F.lit(max(n, 1))).alias("pruned"),
+                F.count_if(F.col("lb") <= F.col("dk")).alias("visited"))
 
-    def range(self, queries: DataFrame, theta: float, bound: str = "both") -> DataFrame:
+        return in_blocks(queries, self.gen, self.d, count)
+
+    def range(self, queries: DataFrame, theta: float, bound: str = "both", policy: str = "reject") -> DataFrame:
         """Cells beyond theta are dropped, cells wholly within accepted, others refined."""
         if theta < 0:
             raise ValueError("theta must not be negative")
-        near = self.bounds(queries, bound).where(F.col("lb") <= theta).select("qid", "id", (F.col("ub") <= theta).alias("inside"))
-        score = projection(F.col("vec"), F.col("f"), F.col("v"), self.d) + F.col("offset")
-        exact = near.join(self.points, "id").join(self.vectors(queries), "qid").select("qid", "id", "inside", F.greatest(score, F.lit(0.0)).alias("distance"))
-        return exact.where(F.col("inside") | (F.col("distance") <= theta)).select("qid", "id", "distance")
+
+        def search(vectors: DataFrame) -> DataFrame:
+            near = self._bounds(self.codes, vectors, bound).where(F.col("lb") <= theta).select("qid", "id", (F.col("ub") <= theta).alias("inside"))
+            return self._refine(near, vectors).where(F.col("inside") | (F.col("distance") <= theta)).select("qid", "id", "distance")
+
+        return in_blocks(queries, self.gen, self.d, search, policy)
 
     def append(self, more: DataFrame) -> "VAFile":
-        """New points under the same grid (codes at the edge for values outside it: check
-        ``needs_refit`` first, their cells do not contain them)."""
-        fresh = lift(more.select("id", "vec"), self.gen, self.d)
+        """New points under the same grid; points outside it are an error, as their cells would
+        not contain them."""
+        more, d, n = prepared(more, self.gen)
+        if not n:
+            return self
         if self.needs_refit(more):
             raise ValueError("points lie outside the grid: build again")
-        return VAFile(self.points.unionByName(fresh), self.codes.unionByName(encode(fresh, self.ranges, self.bits)), self.ranges, self.bits, self.gen, self.d)
+        fresh = lift(more.select("id", "vec"), self.gen, self.d)
+        return VAFile(self.points.unionByName(fresh), self.codes.unionByName(encode(fresh, self.ranges, self.bits)), self.ranges, self.bits, self.gen, self.d, self.n + n)
 
     def needs_refit(self, more: DataFrame) -> bool:
         outside = None

@@ -46,3 +46,45 @@ def register(spark: SparkSession) -> None:
             return UniformReader(rows, d, o.get("seed", "u"), parts)
 
     spark.dataSource.register(Uniform)
+
+
+def register_index(spark: SparkSession) -> None:
+    """``spark.read.format('divsearch_index').load(path)``: the boxes (leaf_id, lo, hi, n) of an
+    R-tree folder, one task a file, from any store that Arrow opens."""
+    class File(InputPartition):
+        def __init__(self, path: str):
+            self.path = path
+
+    class BoxReader(DataSourceReader):
+        def __init__(self, path: str):
+            self.path = path
+
+        def partitions(self):
+            from pyarrow import fs
+
+            store, base = fs.FileSystem.from_uri(self.path) if "://" in self.path else (fs.LocalFileSystem(), self.path)
+            found = store.get_file_info(fs.FileSelector(f"{base}/leaves"))
+            return [File(f.path) for f in found if f.path.endswith(".parquet")] or [File("")]
+
+        def read(self, part):
+            import pyarrow.parquet as pq
+            from pyarrow import fs
+
+            if not part.path:
+                return
+            store = fs.FileSystem.from_uri(self.path)[0] if "://" in self.path else fs.LocalFileSystem()
+            with store.open_input_file(part.path) as f:
+                yield from pq.ParquetFile(f).iter_batches(columns=["leaf_id", "lo", "hi", "n"])
+
+    class Index(DataSource):
+        @classmethod
+        def name(cls):
+            return "divsearch_index"
+
+        def schema(self):
+            return "leaf_id bigint, lo array<double>, hi array<double>, n bigint"
+
+        def reader(self, schema):
+            return BoxReader(self.options["path"])
+
+    spark.dataSource.register(Index)

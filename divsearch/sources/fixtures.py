@@ -5,20 +5,24 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import wraps
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .. import storage
+from ..shipping import ship_code
+
 LETTERS = "abcdefghijklmnopqrstuvwxyz"
 
 
 def stored(make: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
-    """Vectors are written once (a checkpoint in the shared folder) before they are indexed:
-    else every use of a coordinate would repeat the expressions that made the array."""
+    """Vectors are written once to the shared folder before they are indexed: else every use
+    of a coordinate would repeat the expressions that made the array."""
     @wraps(make)
     def run(*args, **options) -> DataFrame:
-        from .tables import cut_lineage
-
-        return cut_lineage(make(*args, **options))
+        return storage.stored(make(*args, **options), make.__name__)
 
     return run
 
@@ -39,24 +43,39 @@ def shares(values: Column) -> Column:
     return F.aggregate(F.array(values), F.array().cast("array<double>"), lambda _, a: F.transform(a, lambda x: x / whole(a)))
 
 
-def letter_counts(text: Column) -> list[Column]:
-    text = F.coalesce(text, F.lit(""))
-    return [F.char_length(text) - F.char_length(F.translate(text, c + c.upper(), "")) for c in LETTERS]
+def letter_shares(df: DataFrame, text: Column, alpha: float = 1.0) -> Column:
+    """Shares of the 26 letters (either case) in a text of ``df``, ``alpha`` added to each count;
+    a null text has none.  Bytes are counted in one pass: no letter is a part of another
+    character in UTF-8."""
+    ship_code(df.sparkSession)
+    kind = np.full(256, 26, dtype=np.uint8)
+    for i, c in enumerate(LETTERS):
+        kind[[ord(c), ord(c.upper())]] = i
+
+    def count(texts: pa.Array) -> pa.Array:
+        texts = pc.fill_null(texts.cast(pa.large_binary()), b"")
+        at = np.frombuffer(texts.buffers()[1], dtype=np.int64)[texts.offset:texts.offset + len(texts) + 1]
+        data = texts.buffers()[2]
+        codes = kind[np.frombuffer(data, dtype=np.uint8)] if data is not None and data.size else np.zeros(0, dtype=np.uint8)
+        n = np.stack([np.bincount(codes[a:b], minlength=27)[:26] for a, b in zip(at, at[1:])]) + alpha if len(texts) else np.zeros((0, 26))
+        shares = (n / n.sum(axis=1, keepdims=True)).ravel()
+        return pa.ListArray.from_arrays(pa.array(np.arange(0, 26 * len(texts) + 1, 26), pa.int32()), pa.array(shares))
+
+    return F.arrow_udf(count, "array<double>")(text)
 
 
 @stored
 def letter_hist(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """26-letter distributions of texts (id, vec)."""
-    return df.select(F.col(id_col).cast("bigint").alias("id"), smoothed(letter_counts(F.col(text_col))).alias("vec"))
+    return df.select(F.col(id_col).cast("bigint").alias("id"), letter_shares(df, F.col(text_col)).alias("vec"))
 
 
 def positions(df: DataFrame, order: list[str]) -> DataFrame:
     """Add ``pos``, the global row number from 0, without gathering rows in one task: range
-    partition, number inside partitions, add the broadcast sizes of those before."""
-    from .tables import cut_lineage
-
-    # cut: numbers and sizes must come from one and the same partitioning
-    placed = cut_lineage(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__p", F.spark_partition_id()).withColumn(
+    partition, number inside partitions, add the broadcast sizes of those before (one row a
+    partition)."""
+    # written: numbers and sizes must come from one and the same partitioning
+    placed = storage.stored(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__p", F.spark_partition_id()).withColumn(
         "__m", F.monotonically_increasing_id()))
     inner = F.col("__m") - F.shiftleft(F.col("__p").cast("long"), 33)
     sizes = placed.groupBy("__p").count()
@@ -96,14 +115,22 @@ def ship_windows(spark: SparkSession, sf_dir: str, width: int = 500, step: int =
     return counts.select("id", smoothed([F.col("counts")[i] for i in range(72)]).alias("vec"))
 
 
+def event_types(events: DataFrame) -> list[str]:
+    """All types that occur: they are the width of vectors and pivots."""
+    return sorted(r[0] for r in events.select("event_type").where("event_type is not null").distinct().collect())
+
+
 @stored
 def event_windows(spark: SparkSession, sf_dir: str, width: int = 500, step: int = 10) -> DataFrame:
-    """60-category (type, two-hour slot) distributions over row windows of events."""
-    types = F.array(*map(F.lit, sorted(r[0] for r in read(spark, sf_dir, "events").select("event_type").distinct().limit(64).collect())))
-    rows = positions(read(spark, sf_dir, "events").select("ts", "event_id", "event_type"), ["ts", "event_id"])
-    cat = (F.array_position(types, F.col("event_type")) - 1) * 12 + F.floor(F.hour("ts") / 2)
-    counts = windows_of(rows.select("pos", cat.cast("int").alias("cat")), 60, width, step)
-    return counts.select("id", smoothed([F.col("counts")[i] for i in range(60)]).alias("vec"))
+    """Distributions over (type, two-hour slot) in row windows of events: 60 categories where
+    there are five types."""
+    events = read(spark, sf_dir, "events").select("ts", "event_id", "event_type")
+    types = event_types(events)
+    known = F.array(*map(F.lit, types)) if types else F.array().cast("array<string>")
+    cat = (F.array_position(known, F.col("event_type")) - 1) * 12 + F.floor(F.hour("ts") / 2)
+    rows = positions(events.where("event_type is not null"), ["ts", "event_id"])
+    counts = windows_of(rows.select("pos", cat.cast("int").alias("cat")), 12 * len(types), width, step)
+    return counts.select("id", smoothed([F.col("counts")[i] for i in range(12 * len(types))]).alias("vec"))
 
 
 def customer_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -126,12 +153,16 @@ def customer_fields(spark: SparkSession, sf_dir: str) -> DataFrame:
     return field_counts(spark, sf_dir).select("id", smoothed([F.col(f"n{b}") for b in range(8)]).alias("vec"))
 
 
-def co_customers(spark: SparkSession, sf_dir: str, shared: int = 6) -> DataFrame:
+def co_customers(spark: SparkSession, sf_dir: str, shared: int = 6, buyers: int = 1000) -> DataFrame:
     """(src, dst), src < dst: customers with at least ``shared`` distinct parts in common.
-    The join is on the part, so work is the sum of squared buyers a part, not all pairs."""
-    owns = customer_parts(spark, sf_dir).distinct()
-    other = owns.select(F.col("cust").alias("other"), F.col("part").alias("p2"))
-    return owns.join(other, (F.col("part") == F.col("p2")) & (F.col("cust") < F.col("other"))).groupBy("cust", "other").count().where(
+    The join is on the part, so work is the sum of squared buyers a part, not all pairs; a
+    part with more than ``buyers`` of them is dealt to several keys."""
+    owns = storage.stored(customer_parts(spark, sf_dir).distinct(), "owns")
+    hot = owns.groupBy("part").count().where(F.col("count") > buyers).select("part", F.ceil(F.col("count") / buyers).cast("int").alias("salts"))
+    dealt = owns.join(hot, "part", "left").withColumn("salts", F.coalesce("salts", F.lit(1)))
+    one = dealt.select("part", "cust", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"))
+    other = dealt.select("part", F.col("cust").alias("other"), F.pmod(F.xxhash64("cust"), F.col("salts")).cast("int").alias("salt"))
+    return one.join(other, ["part", "salt"]).where(F.col("cust") < F.col("other")).groupBy("cust", "other").count().where(
         F.col("count") >= shared).select(F.col("cust").alias("src"), F.col("other").alias("dst"))
 
 
@@ -140,8 +171,7 @@ def hop_average(points: DataFrame, edges: DataFrame, hops: int, d: int) -> DataF
     """Mean vector over everything within ``hops`` edges, oneself included, all alike.
 
     A frontier join per hop, stopped when nothing new is reached; lineage is cut each hop."""
-    from .tables import cut_lineage
-
+    cut_lineage = storage.stored
     both = edges.select("src", "dst").union(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).distinct()
     reach = points.select(F.col("id").alias("root"), F.col("id").alias("node"))
     front = reach
@@ -219,6 +249,15 @@ def user_spectrum(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sums.select("id", F.array(*[F.col(f"h{h}") + 1 for h in range(24)]).alias("vec"))
 
 
+@stored
+def user_matrix3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Packed 3x3 covariances of (value / 100, hour / 24, weekday / 7) per user, plus 0.01 on
+    the diagonal."""
+    xs = [F.col("value") / 100, F.hour("ts") / 24, F.dayofweek("ts") / 7]
+    pair = lambda i, j: F.avg(xs[i] * xs[j]) - F.avg(xs[i]) * F.avg(xs[j]) + (0.01 if i == j else 0.0)
+    return read(spark, sf_dir, "events").groupBy(F.col("user_id").alias("id")).agg(F.array(*[pair(i, j) for i in range(3) for j in range(i, 3)]).alias("vec"))
+
+
 @stored
 def user_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Packed 2x2 covariances of (value / 100, hour / 24) per user, plus 0.01 on the diagonal."""
@@ -238,6 +277,16 @@ def embed_simplex(spark: SparkSession, sf_dir: str, d: int = 16, tau: float = 8.
     return embed_raw(spark, sf_dir, d).select("id", shares(F.transform("vec", lambda x: F.exp(tau * x))).alias("vec"))
 
 
+def query_set(points: DataFrame, remainder: int = 0) -> DataFrame:
+    """(qid, vec): every point whose id is divisible by 20 (or leaves another remainder)."""
+    return points.where(F.col("id") % 20 == remainder).select(F.col("id").alias("qid"), "vec")
+
+
+def workload_sample(points: DataFrame) -> DataFrame:
+    """(qid, vec): points that stand for queries seen before, none of them in ``query_set``."""
+    return query_set(points, 10)
+
+
 def query_sample(points: DataFrame, n: int, seed: int = 0) -> DataFrame:
     """(qid, vec): the n points of least md5, the same in any engine."""
     key = F.md5(F.concat_ws("|", F.lit(str(seed)), F.col("id").cast("string")))

@@ -9,10 +9,12 @@ from collections.abc import Callable, Iterator
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from ..functions.generators import Generator
 from ..operators.search import query_vectors
-from ..shipping import ship_code
+from ..shipping import remove_at_end, ship_code
+from ..storage import shared_folder
 
 EVENT_TYPES = 5
 
@@ -78,26 +80,37 @@ def probe(queries: DataFrame, search: Callable[[DataFrame], DataFrame], sink: Ca
     return queries.writeStream.foreachBatch(lambda batch, n: sink(search(batch), n))
 
 
-def drain(found: DataFrame, mode: str) -> DataFrame:
+def drain(found: DataFrame, mode: str, report: list | None = None) -> DataFrame:
     """Run a streaming plan over all that its source holds now, and read the outcome back.
 
     ``append`` keeps every batch's rows, ``complete`` the last batch's.  Batches go to folders
-    by number in the shared folder, so that a batch that is run again replaces itself."""
-    from ..sources.tables import shared_folder
-
+    by number in the shared folder, so that a batch that is run again replaces itself.
+    ``report`` collects the progress of batches."""
     if mode not in ("append", "complete"):
         raise ValueError("mode must be append or complete")
     spark = found.sparkSession
     base = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
-    done: list[int] = []
+    remove_at_end(spark, base)
 
     def keep(batch: DataFrame, n: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{base}/out/{n}")
-        done.append(n)
+        batch.withColumn("__batch", F.lit(n).cast("long")).write.mode("overwrite").parquet(f"{base}/out/batch={n}")
 
     query = found.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(keep).start()
     query.awaitTermination()
-    if not done:
+    if report is not None:
+        report.extend(p for p in query.recentProgress)
+    where = spark._jvm.org.apache.hadoop.fs.Path(f"{base}/out")
+    if not where.getFileSystem(spark._jsc.sc().hadoopConfiguration()).exists(where):
         return spark.createDataFrame([], found.schema)
-    keep_from = sorted(set(done)) if mode == "append" else [max(done)]
-    return spark.read.schema(found.schema).parquet(*[f"{base}/out/{n}" for n in keep_from])
+    # the folders tell which batches there are, also after a restart of the driver
+    schema = StructType([*found.schema.fields, StructField("__batch", LongType())])
+    out = spark.read.schema(schema).parquet(f"{base}/out/batch=*")
+    if mode == "complete":
+        out = out.where(F.col("__batch") == (out.agg(F.max("__batch")).first()[0] or 0))
+    return out.drop("__batch")
+
+
+def late_rows(report: list) -> int:
+    """Rows that streaming aggregates dropped because they came after the watermark (combined
+    rows of a task count once)."""
+    return sum(op.numRowsDroppedByWatermark for p in report for op in p.stateOperators)
