@@ -9,22 +9,98 @@ Where leaves name a ``bucket`` (index files), only directories of chosen leaves
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
+from pyspark.sql.types import DoubleType, StructField, StructType
 
-from ..functions.bounds import box_bounds
-from ..functions.generators import Generator
+from ..functions.bounds import BOUNDS, SLACK, box_bounds
+from ..functions.generators import UNROLL, Generator
+from ..shipping import ship_code
 from ..storage import stored
-from .search import hit_projection, projection, top_k
+from .search import projection, top_k
 
 #: Bucket directories that a search names one by one; beyond, the join alone selects.
 MOST_BUCKETS = 10_000
 
 
+#: Cells of a block of bounds that a task holds at once.
+BLOCK_CELLS = 1 << 19
+
+
+def np_bounds(lo: np.ndarray, hi: np.ndarray, q: np.ndarray, v: np.ndarray, offset: np.ndarray, gen: Generator, d: int, bound: str) -> tuple[np.ndarray, np.ndarray]:
+    """``box_bounds`` of every box with every query, as (boxes, queries) arrays."""
+    if bound not in BOUNDS:
+        raise ValueError(f"bound must be one of {BOUNDS}")
+    if bound == "separable" and not gen.separable:
+        raise ValueError(f"{gen.key} is not separable: only naive bounds hold")
+    low = high = None
+    with np.errstate(all="ignore"):
+        if bound != "separable":
+            up, down = np.maximum(v, 0).T, np.minimum(v, 0).T
+            low, high = offset + lo @ up + hi @ down, offset + hi @ up + lo @ down
+        if bound != "naive" and gen.separable:
+            least, most = np.zeros((len(lo), len(q))), np.zeros((len(lo), len(q)))
+            for i in range(d):
+                a, b, y = lo[:, i, None], hi[:, i, None], q[None, :, i]
+                if gen.domain == "nonneg":
+                    a, b = np.maximum(a, 0.0), np.maximum(b, 0.0)
+                gy, slope = gen.np_g(y), gen.np_dg(y)
+                at = np.clip(y, a, b)
+                least += np.maximum(gen.np_g(at) - gy - slope * (at - y), 0.0)
+                ends = [np.where(_open(t, gen), np.inf, gen.np_g(t) - gy - slope * (t - y)) for t in (a, b)]
+                most += np.maximum(*ends)
+            low, high = (least, most) if low is None else (np.maximum(low, least), np.minimum(high, most))
+    return low * (1 - SLACK) - SLACK, high * (1 + SLACK) + SLACK
+
+
+def _open(t: np.ndarray, gen: Generator) -> np.ndarray:
+    """Whether an end lies on or beyond the open border of the domain."""
+    if gen.domain == "unit":
+        return (t <= 0) | (t >= 1)
+    return t <= 0 if gen.domain == "pos" else np.zeros(t.shape, dtype=bool)
+
+
+def block_bounds(boxes: DataFrame, vectors: DataFrame, gen: Generator, d: int, bound: str, reach: DataFrame | None = None) -> DataFrame:
+    """(qid, columns of the boxes but lo and hi, lb, ub) for each box and query, by arrays: for
+    many coordinates, where generated code is too long to be compiled.  ``reach`` (qid, t): pairs
+    with a lower bound beyond t are dropped at once."""
+    ship_code(boxes.sparkSession)
+    keys = [c for c in boxes.columns if c not in ("lo", "hi")]
+    rows = vectors.select("qid", "q", "v", "offset").collect()  # at most a block
+    limit = {r["qid"]: r["t"] for r in reach.select("qid", "t").collect()} if reach is not None else {}
+    far = np.array([limit.get(r["qid"], np.inf) for r in rows])
+    qid_type = vectors.schema["qid"].dataType
+    qids = pa.array([r["qid"] for r in rows], to_arrow_type(qid_type))
+    m = len(rows)
+    sent = boxes.sparkSession.sparkContext.broadcast((
+        qids, np.array([r["q"] for r in rows]).reshape(m, d), np.array([r["v"] for r in rows]).reshape(m, d + 1), np.array([r["offset"] for r in rows]), far))
+    schema = StructType([StructField("qid", qid_type), *[boxes.schema[c] for c in keys], StructField("lb", DoubleType()), StructField("ub", DoubleType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        qids, q, v, offset, far = sent.value
+        size = max(1, BLOCK_CELLS // max(1, len(qids)))
+        for b in batches:
+            for at in range(0, b.num_rows if len(qids) else 0, size):
+                part = b.slice(at, size)
+                ends = [part.column(len(keys) + i).flatten().to_numpy(zero_copy_only=False).reshape(part.num_rows, d + 1) for i in (0, 1)]
+                low, high = np_bounds(*ends, q, v, offset, gen, d, bound)
+                i, j = np.nonzero(low <= far)
+                at_box = pa.array(i)
+                yield pa.RecordBatch.from_arrays(
+                    [qids.take(pa.array(j)), *[part.column(c).take(at_box) for c in range(len(keys))], pa.array(low[i, j]), pa.array(high[i, j])], names=schema.names)
+
+    return boxes.select(*keys, "lo", "hi").mapInArrow(run, schema)
+
+
 def bound_table(boxes: DataFrame, vectors: DataFrame, gen: Generator, d: int, bound: str) -> DataFrame:
     """(qid, leaf_id, n, lb, ub) for each box and broadcast query."""
+    if d > UNROLL:
+        return block_bounds(boxes.select("leaf_id", "n", "lo", "hi"), vectors, gen, d, bound)
     return bounds_of(boxes.join(vectors, how="cross"), gen, d, bound)
 
 
@@ -121,5 +197,5 @@ def within(points: DataFrame, leaves: DataFrame, vectors: DataFrame, theta: floa
     chosen = bound_table(leaves, vectors, gen, d, bound).where(F.col("lb") <= theta).select("qid", "leaf_id", (F.col("ub") > theta).alias("tested"))
     score = projection(F.col("vec"), F.col("f"), F.col("v"), d)
     hit = members(points, chosen, leaves).join(vectors, "qid").where(~F.col("tested") | (score <= F.lit(float(theta)) - F.col("offset")))
-    final = hit_projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset")
+    final = projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset")
     return hit.select("qid", "id", F.greatest(final, F.lit(0.0)).alias("distance"), "tested")

@@ -19,10 +19,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.bounds import box_bounds
-from ..functions.generators import Generator, generator
+from ..functions.generators import UNROLL, Generator, generator
 from ..functions.workload import query_stats
 from ..storage import stored
 from .balltree import BallTree
+from .boxes import block_bounds
 from .rtree import RTree, page_layout
 from .search import dimension, divergence, in_blocks, knn_scan, query_vectors, range_scan
 from .vafile import VAFile
@@ -69,11 +70,14 @@ def rtree_cost(tree: RTree, queries: DataFrame, limits: DataFrame, bound: str) -
     kids = nodes.where("level > 0").groupBy((c("level") - 1).alias("level"), c("parent").alias("node")).agg(F.count(F.lit(1)).alias("kids"))
     capacity = page_layout(tree.page_bytes, tree.d)[0]
     pages = F.when(c("leaf"), F.ceil(c("n") / capacity)).otherwise(F.lit(1))
-    known = nodes.join(kids, ["level", "node"], "left").withColumn("pages", pages)
+    known = stored(nodes.join(kids, ["level", "node"], "left").withColumn("pages", pages), "known", spread=True)
     low, _ = box_bounds(c("lo"), c("hi"), c("q"), c("v"), c("offset"), tree.gen, tree.d, bound)
 
     def count(vectors: DataFrame) -> DataFrame:
-        found = known.join(vectors, how="cross").select("qid", "level", "leaf", "n", "kids", "pages", low.alias("lb"))
+        if tree.d > UNROLL:
+            found = block_bounds(known.select("level", "leaf", "n", "kids", "pages", "lo", "hi"), vectors, tree.gen, tree.d, bound)
+        else:
+            found = known.join(vectors, how="cross").select("qid", "level", "leaf", "n", "kids", "pages", low.alias("lb"))
         hit = found.join(F.broadcast(_settings(limits)), "qid").where((c("lb") <= c("t")) | (c("level") == 0))
         zero = F.lit(0).cast("long")
         return hit.groupBy("value", "qid").agg(
@@ -91,7 +95,8 @@ def va_cost(va: VAFile, queries: DataFrame, limits: DataFrame, bound: str, page_
     scan = F.lit(code_pages(n, va.bits, page_bytes)).cast("long")
 
     def count(vectors: DataFrame) -> DataFrame:
-        met = va._bounds(va.codes, vectors, bound).select("qid", "id", "lb").join(F.broadcast(_settings(limits)), "qid").where("lb <= t")
+        far = _settings(limits).groupBy("qid").agg(F.max("t").alias("t"))
+        met = va._bounds(va.codes, vectors, bound, far).select("qid", "id", "lb").join(F.broadcast(_settings(limits)), "qid").where("lb <= t")
         refined = met.groupBy("value", "qid").agg(F.count(F.lit(1)).alias("refined"), F.count_distinct(F.floor(F.col("id") / per)).alias("distinct_pages"))
         every = _settings(limits).select("value", "qid").join(vectors.select("qid"), "qid").join(refined, ["value", "qid"], "left")
         zero = F.lit(0).cast("long")

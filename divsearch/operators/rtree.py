@@ -273,7 +273,7 @@ class RTree:
     def _of(placed: DataFrame, gen: Generator, d: int, page_bytes: int, options: dict) -> "RTree":
         """Store the points and their leaf boxes: no search places a point again."""
         placed = stored(placed, "rtree")
-        return RTree(placed, stored(box_table(placed, ["leaf_id", "path"], d), "leaves"), gen, d, page_bytes, options)
+        return RTree(placed, stored(box_table(placed, ["leaf_id", "path"], d), "leaves", spread=True), gen, d, page_bytes, options)
 
     def knn(self, queries: DataFrame, k: int, bound: str = "both", mode: str = "flat", policy: str = "reject") -> DataFrame:
         """``flat`` compares queries with every leaf box; ``descend`` goes down level by level
@@ -306,7 +306,7 @@ class RTree:
     def descend(self, vectors: DataFrame, k: int, bound: str = "both") -> DataFrame:
         """(qid, leaf_id, n, lb, ub) of the leaves that survive on every level.  A level's
         threshold is the least upper bound within which its nodes hold k points."""
-        nodes = stored(self.nodes(), "nodes")
+        nodes = stored(self.nodes(), "nodes", spread=True)
         deep = nodes.agg(F.max("level")).first()[0] or 0
         alive, kept = None, []
         for lv in range(deep + 1):
@@ -349,7 +349,7 @@ class RTree:
         if self.leaves.isEmpty():
             return RTree.build(more, self.gen, self.page_bytes, **self.options)
         fresh = stored(lift(more.select("id", "vec"), self.gen, self.d).withColumn("uid", F.monotonically_increasing_id()), "fresh")
-        nodes = stored(self.nodes(), "nodes")
+        nodes = stored(self.nodes(), "nodes", spread=True)
         stats, c = self.options["stats"], F.col
         w = stats.weight if self.options["expansion"] == "distortion" else [1.0] * (self.d + 1)
         grow = sum((F.lit(float(w[i])) * (F.greatest(c("hi")[i], _ext(i, self.d)) - F.least(c("lo")[i], _ext(i, self.d)) - c("hi")[i] + c("lo")[i]) for i in range(self.d + 1)), F.lit(0.0))
@@ -387,9 +387,9 @@ class RTree:
         least = max(1, int(self.options["min_fill"] * page_layout(self.page_bytes, self.d)[0]))
         before = self.leaves.select("leaf_id", F.col("n").alias("was"))
         thin = stored(leaves.join(before, "leaf_id").where((F.col("n") < least) & (F.col("n") < F.col("was"))).select("leaf_id"), "thin")
-        full = stored(leaves.join(thin, "leaf_id", "left_anti"), "full")
+        full = stored(leaves.join(thin, "leaf_id", "left_anti"), "full", spread=True)
         if thin.isEmpty() or full.isEmpty():
-            return replace(self, points=kept, leaves=stored(leaves, "leaves"))
+            return replace(self, points=kept, leaves=stored(leaves, "leaves", spread=True))
         loose = kept.join(thin, "leaf_id", "left_semi").select("id", "vec")
         rest = kept.join(thin, "leaf_id", "left_anti")
         return replace(self, points=rest, leaves=full).insert(loose)

@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
+from pyspark.sql.types import DoubleType, StructField, StructType
 
 from ..functions.bounds import implied_intervals
-from ..functions.generators import Generator, generator, summed, total
+from ..functions.generators import UNROLL, Generator, generator, summed, total
+from ..shipping import ship_code
 
 #: Queries that are broadcast at once; larger sets are answered block by block.
 MAX_QUERIES = 4096
@@ -87,12 +92,6 @@ def in_blocks(queries: DataFrame, gen: str | Generator, d: int, search: Callable
 
 
 def projection(vec: Column, f: Column, v: Column, d: int) -> Column:
-    return f + total([vec[i] * v[i] for i in range(d)])
-
-
-def hit_projection(vec: Column, f: Column, v: Column, d: int) -> Column:
-    """The projection for the few rows that passed a test on ``projection``: a fold when there
-    are many coordinates, as two unrolled sums would not fit into one generated method."""
     return f + summed(d, lambda i: vec[i] * v[i])
 
 
@@ -111,6 +110,40 @@ def scored(points: DataFrame, vectors: DataFrame, d: int) -> DataFrame:
     return points.join(vectors, how="cross").select("qid", "id", F.greatest(score, F.lit(0.0)).alias("distance"))
 
 
+#: Cells of a block of scores that a task holds at once.
+BLOCK_CELLS = 1 << 22
+
+
+def block_scores(lifted: DataFrame, vectors: DataFrame, d: int, k: int | None = None, theta: float | None = None) -> DataFrame:
+    """(qid, id, distance) by matrix products of blocks of points with a block of queries: all
+    within ``theta``, or a superset of the ``k`` nearest, as each task drops what is beyond the
+    k-th distance that it has seen.  For many coordinates: generated code for so many terms is
+    too long to be compiled, and products of arrays are far faster than folds."""
+    ship_code(lifted.sparkSession)
+    rows = vectors.select("qid", "v", "offset").collect()  # at most a block
+    v, offset = np.array([r["v"] for r in rows]).reshape(len(rows), d + 1), np.array([r["offset"] for r in rows])
+    qid_type, id_type = vectors.schema["qid"].dataType, lifted.schema["id"].dataType
+    schema = StructType([StructField("qid", qid_type), StructField("id", id_type), StructField("distance", DoubleType())])
+    qids = pa.array([r["qid"] for r in rows], to_arrow_type(qid_type))
+    sent = lifted.sparkSession.sparkContext.broadcast((qids, np.ascontiguousarray(v.T), offset))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        qids, vt, offset = sent.value
+        reach = np.full(len(qids), np.inf if theta is None else theta)
+        size = max(1, BLOCK_CELLS // max(1, len(qids)))
+        for b in batches:
+            for at in range(0, b.num_rows if len(qids) else 0, size):
+                part = b.slice(at, size)
+                x = part.column(1).flatten().to_numpy(zero_copy_only=False).reshape(part.num_rows, d)
+                dist = np.maximum(x @ vt[:d] + part.column(2).to_numpy()[:, None] + offset, 0.0)
+                if k is not None and part.num_rows >= k:
+                    reach = np.minimum(reach, np.partition(dist, k - 1, axis=0)[k - 1] + 2e-9)
+                i, j = np.nonzero(dist <= reach)
+                yield pa.RecordBatch.from_arrays([qids.take(pa.array(j)), part.column(0).take(pa.array(i)), pa.array(dist[i, j])], names=["qid", "id", "distance"])
+
+    return lifted.select("id", "vec", "f").mapInArrow(run, schema)
+
+
 def top_k(found: DataFrame, k: int) -> DataFrame:
     """(qid, id, distance, rank): the k nearest by (distance to 9 digits, id).  Each task
     keeps k rows a query before anything is shuffled."""
@@ -129,7 +162,8 @@ def knn_scan(points: DataFrame, queries: DataFrame, k: int, gen: str | Generator
     points, d, _ = prepared(points, gen, policy=policy)
     if score == "projection":
         lifted = lift(points.select("id", "vec"), gen, d)
-        return in_blocks(queries, gen, d, lambda vectors: top_k(scored(lifted, vectors, d), k), policy)
+        scores = (lambda vectors: block_scores(lifted, vectors, d, k=k)) if d > UNROLL else (lambda vectors: scored(lifted, vectors, d))
+        return in_blocks(queries, gen, d, lambda vectors: top_k(scores(vectors), k), policy)
     value = F.greatest(divergence(F.col("vec"), F.col("q"), gen, d), F.lit(0.0)).alias("distance")
     return in_blocks(queries, gen, d, lambda vectors: top_k(points.join(vectors.select("qid", "q"), how="cross").select("qid", "id", value), k), policy)
 
@@ -140,9 +174,11 @@ def range_scan(points: DataFrame, queries: DataFrame, theta: float, gen: str | G
         raise ValueError("theta must not be negative")
     points, d, _ = prepared(points, gen, policy=policy)
     lifted = lift(points.select("id", "vec"), gen, d)
+    if d > UNROLL:
+        return in_blocks(queries, gen, d, lambda vectors: block_scores(lifted, vectors, d, theta=float(theta)), policy)
     score = projection(F.col("vec"), F.col("f"), F.col("v"), d)
     near = score <= F.lit(float(theta)) - F.col("offset")
-    value = F.greatest(hit_projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset"), F.lit(0.0)).alias("distance")
+    value = F.greatest(projection(F.col("vec"), F.col("f"), F.col("v"), d) + F.col("offset"), F.lit(0.0)).alias("distance")
     return in_blocks(queries, gen, d, lambda vectors: lifted.join(vectors, near).select("qid", "id", value), policy)
 
 

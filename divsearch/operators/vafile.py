@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bounds import box_bounds
-from ..functions.generators import Generator, generator
+from ..functions.generators import UNROLL, Generator, generator
 from ..functions.workload import QueryStats, allocate_bits, weights
 from ..storage import stored
 from . import boxes as bx
@@ -122,12 +122,17 @@ class VAFile:
         each = _bits(self.ranges, bits, self.d, stats, most_bits, True)
         return replace(self, codes=encode(self.points, self.ranges, each), bits=each)
 
-    def _bounds(self, codes: DataFrame, vectors: DataFrame, bound: str) -> DataFrame:
-        """(qid, id, lb, ub) of every point's cell to every query, from codes alone."""
+    def _bounds(self, codes: DataFrame, vectors: DataFrame, bound: str, reach: DataFrame | None = None) -> DataFrame:
+        """(qid, id, lb, ub) of every point's cell to every query, from codes alone; with
+        ``reach`` (qid, t) those whose lower bound is within t."""
         lo, hi = cell_box(self.ranges, self.bits)
-        low, high = box_bounds(F.col("lo"), F.col("hi"), F.col("q"), F.col("v"), F.col("offset"), self.gen, self.d, bound)
         # cells are decoded once below the join, not once per query above it
-        return codes.select("id", lo.alias("lo"), hi.alias("hi")).join(vectors, how="cross").select("qid", "id", low.alias("lb"), high.alias("ub"))
+        cells = codes.select("id", lo.alias("lo"), hi.alias("hi"))
+        if self.d > UNROLL:
+            return bx.block_bounds(cells, vectors, self.gen, self.d, bound, reach)
+        low, high = box_bounds(F.col("lo"), F.col("hi"), F.col("q"), F.col("v"), F.col("offset"), self.gen, self.d, bound)
+        found = cells.join(vectors, how="cross").select("qid", "id", low.alias("lb"), high.alias("ub"))
+        return found if reach is None else found.join(F.broadcast(reach), "qid", "left").where("t is null or lb <= t").drop("t")
 
     def bounds(self, queries: DataFrame, bound: str = "both") -> DataFrame:
         return in_blocks(queries, self.gen, self.d, lambda vectors: self._bounds(self.codes, vectors, bound))
@@ -146,12 +151,12 @@ class VAFile:
         return self._kth(self._bounds(few, vectors, bound), k)
 
     def _candidates(self, vectors: DataFrame, k: int, bound: str, theta_seed: str) -> DataFrame:
-        found = self._bounds(self.codes, vectors, bound)
         if theta_seed == "sample":
             # points beyond a sample's threshold go during the scan; what is left is kept, so
             # that no bound is computed twice
-            first = F.broadcast(self._seed(vectors, k, bound))
-            found = stored(found.join(first, "qid", "left").where("t is null or lb <= t").drop("t"), "within")
+            found = stored(self._bounds(self.codes, vectors, bound, stored(self._seed(vectors, k, bound), "seed")), "within")
+        else:
+            found = self._bounds(self.codes, vectors, bound)
         theta = F.broadcast(self._kth(found, k))
         return found.join(theta, "qid", "left").where("t is null or lb <= t").select("qid", "id", "lb")
 

@@ -103,7 +103,7 @@ def over_sizes(points: DataFrame, gen: str, shares: list[float], methods: list[s
     """Data-size ladder: nested shares of the points by md5 of the id."""
     rows = []
     for share in shares:
-        part = stored(points.where(F.conv(F.substring(F.md5(F.col("id").cast("string")), 1, 8), 16, 10).cast("double") < share * 4294967296.0), "share")
+        part = stored(points.where(F.conv(F.substring(F.md5(F.col("id").cast("string")), 1, 8), 16, 10).cast("double") < share * 4294967296.0), "share", spread=True)
         queries = query_set(part)
         limits = limits_of(part, queries, gen, [k])
         rows += [measure(m, part, queries, workload_sample(part), gen, limits, "share", share, ks=[k], **fixed) for m in methods]

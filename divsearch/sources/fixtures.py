@@ -22,7 +22,7 @@ def stored(make: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
     of a coordinate would repeat the expressions that made the array."""
     @wraps(make)
     def run(*args, **options) -> DataFrame:
-        return storage.stored(make(*args, **options), make.__name__)
+        return storage.stored(make(*args, **options), make.__name__, spread=True)
 
     return run
 

@@ -22,9 +22,18 @@ def shared_folder(spark: SparkSession) -> str:
     return str(sc._jsc.sc().getCheckpointDir().get()).rstrip("/")
 
 
-def stored(df: DataFrame, label: str = "rows") -> DataFrame:
+#: Files that a small table is spread over at most.
+MOST_FILES = 256
+
+
+def stored(df: DataFrame, label: str = "rows", spread: bool = False) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts lineage, survives lost
-    executors and tells the planner the true size.  Removed when the application ends."""
+    executors and tells the planner the true size.  Removed when the application ends.
+
+    ``spread`` deals the rows evenly to at least as many files as there are cores, for tables
+    of few bytes whose rows mean much work (boxes that meet every query)."""
+    if spread:
+        df = df.repartition(min(MOST_FILES, df.sparkSession.sparkContext.defaultParallelism))
     path = f"{shared_folder(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     remove_at_end(df.sparkSession, path)
