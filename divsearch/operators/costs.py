@@ -220,7 +220,8 @@ def timed(action: Callable[[], object]) -> float:
 
 def executor_cpu(spark: SparkSession) -> float:
     """CPU seconds of all tasks of the session's application so far (JVM side)."""
-    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None)
+    sc = spark.sparkContext
+    stages = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), None)
     return sum(stages.apply(i).executorCpuTime() for i in range(stages.size())) / 1e9
 
 

@@ -94,6 +94,15 @@ def _walk(depth: int) -> Column:
     return (F.aggregate(F.sequence(F.lit(1), F.lit(depth)), F.lit(0), step) - F.lit((1 << depth) - 1)).cast("long")
 
 
+def _slab_cuts(bits: int, weight: np.ndarray):
+    """Cuts of one slab from its sample."""
+    def cut(pdf: pd.DataFrame) -> pd.DataFrame:
+        dims, cuts = _cuts(np.stack(pdf.sort_values("o")["x"].to_numpy()), bits, weight)
+        return pd.DataFrame({"leaf_id": [int(pdf["leaf_id"].iloc[0])], "dims": [dims], "cuts": [cuts]})
+
+    return cut
+
+
 def _placed(lifted: DataFrame, n: int, depth: int, weight: np.ndarray, d: int, seed: int, sample_size: int = SAMPLE, cut_bits: int = CUT_BITS) -> DataFrame:
     """Add leaf_id: 2^depth slabs, by cuts level by level.  Nothing is shuffled for the first
     ``cut_bits`` levels (all of them if the sample holds every point)."""
@@ -119,11 +128,7 @@ def _placed(lifted: DataFrame, n: int, depth: int, weight: np.ndarray, d: int, s
         some = some.withColumn("r", F.row_number().over(Window.partitionBy("leaf_id").orderBy("o"))).where(F.col("r") <= most).drop("r")
         ship_code(placed.sparkSession)
 
-        def cut(pdf: pd.DataFrame, bits: int = bits) -> pd.DataFrame:
-            dims, cuts = _cuts(np.stack(pdf.sort_values("o")["x"].to_numpy()), bits, weight)
-            return pd.DataFrame({"leaf_id": [int(pdf["leaf_id"].iloc[0])], "dims": [dims], "cuts": [cuts]})
-
-        made = stored(some.groupBy("leaf_id").applyInPandas(cut, "leaf_id bigint, dims array<int>, cuts array<double>"), "cuts")
+        made = stored(some.groupBy("leaf_id").applyInPandas(_slab_cuts(bits, weight), "leaf_id bigint, dims array<int>, cuts array<double>"), "cuts")
         placed = stored(placed, "slabs").withColumn("ext", _extended(d)).join(made, "leaf_id", "left")
         part = F.when(F.col("dims").isNull(), F.lit(0).cast("long")).otherwise(_walk(bits))
         placed = placed.withColumn("leaf_id", F.shiftleft("leaf_id", bits) + part).select(*keep)

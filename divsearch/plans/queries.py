@@ -680,12 +680,12 @@ def streamed_stats(s: SparkSession, d: str) -> DataFrame:
 
 
 def late_hist(s: SparkSession, d: str) -> DataFrame:
-    """Tumbling windows of a stream whose second batch is late: rows of windows that the
-    watermark has closed are dropped."""
+    """Tumbling windows of a stream whose last batch is late: rows of windows that the watermark
+    had closed a batch before are dropped."""
     path = f"{shared_folder(s)}/late-{uuid.uuid4().hex}"
     events = fx.read(s, d, "events").select("event_id", "ts", "event_type")
-    for part, rows in (("0", events.where("event_id % 3 <> 0")), ("1", events.where("event_id % 3 = 0"))):
-        rows.coalesce(1).write.parquet(f"{path}/{part}")
+    for part in (1, 2, 0):  # files are read in the order in which they were written
+        events.where(F.col("event_id") % 3 == part).coalesce(1).write.parquet(f"{path}/{part}")
     remove_at_end(s, path)
     stream = s.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/*")
     found = hour_windows(as_timestamps(stream), "6 hours", None, "12 hours")
@@ -694,7 +694,7 @@ def late_hist(s: SparkSession, d: str) -> DataFrame:
 
 LATE_SQL = (
     "WITH e AS (SELECT *, time_bucket(INTERVAL 6 HOURS, ts, TIMESTAMP '1970-01-01') AS start FROM events), "
-    "w AS (SELECT max(ts) FILTER (WHERE event_id % 3 <> 0) - INTERVAL 12 HOURS AS first, max(ts) - INTERVAL 12 HOURS AS last FROM events) "
+    "w AS (SELECT max(ts) FILTER (WHERE event_id % 3 = 1) - INTERVAL 12 HOURS AS first, max(ts) - INTERVAL 12 HOURS AS last FROM events) "
     "SELECT start, event_type, count(*) AS n FROM e, w WHERE start + INTERVAL 6 HOURS <= last AND (event_id % 3 <> 0 OR start + INTERVAL 6 HOURS > first) GROUP BY 1, 2")
 
 

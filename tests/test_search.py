@@ -113,6 +113,11 @@ def test_codes_round_trip(points):
 
 
 def test_implied_intervals_and_stationary_point():
+    # ends are open where the limit itself is within theta, and never cut far points off
+    assert implied_intervals([1e-4], 1.0, generator("kl"))[0][0] <= 0
+    low, high = implied_intervals([1.0], 1e15, generator("neglog"))[0]
+    assert high > 1e15 - 100 and low <= 0
+    assert implied_intervals([0.0], 5.0, generator("exp"))[0][0] < -5.9
     gen = generator("kl")
     for (lo, hi), q in zip(implied_intervals([0.2, 0.5], 0.05, gen), [0.2, 0.5]):
         for x in np.linspace(1e-6, 1, 400):
@@ -145,8 +150,8 @@ def test_matrices(spark):
 
 
 def test_non_metric_and_errors(spark, points, queries):
-    row = metric_violations(points, "kl", 20).first()
-    assert row.asymmetric > 0 and row.broken > 0
+    row = metric_violations(points, queries, "kl", 2).first()
+    assert row.pairs == 3 * 299 and row.triples == 4 * 298 and row.asymmetric > 0 and row.broken > 0
     with pytest.raises(ValueError):
         knn_scan(points, queries, 0, "kl")
     with pytest.raises(ValueError):
@@ -158,16 +163,17 @@ def test_non_metric_and_errors(spark, points, queries):
 
 
 def test_descent_and_seeded_thresholds_are_exact(points, queries):
-    from divsearch.operators.search import top_k
-
     want = brute(points, queries, "kl", 5)
     for build in ("bulk", "insert"):
         tree = RTree.build(points, "kl", 256, build, slab_points=60)
-        assert {(r.qid, r.id, r["rank"]) for r in tree.knn(queries, 5, mode="descend").collect()} == want
+        for mode in ("descend", "best_first"):
+            assert {(r.qid, r.id, r["rank"]) for r in tree.knn(queries, 5, mode=mode).collect()} == want
+        assert tree.visits(queries, 5).agg(F.max("visited")).first()[0] < tree.leaves.count()
     va = VAFile.build(points, "kl", bits=4)
     plain, seeded = (va.candidates(queries, 5, theta_seed=s) for s in ("none", "sample"))
     assert {(r.qid, r.id) for r in plain.collect()} == {(r.qid, r.id) for r in seeded.collect()}
-    assert {(r.qid, r.id, r["rank"]) for r in top_k(va.refine(seeded, queries).drop("lb"), 5).collect()} == want
+    for options in ({"theta_seed": "none"}, {"theta_seed": "sample"}, {"waves": True}):
+        assert {(r.qid, r.id, r["rank"]) for r in va.knn(queries, 5, **options).collect()} == want
 
 
 def test_copies_of_one_point_are_dealt_to_several_trees(spark, queries):
@@ -225,3 +231,139 @@ def test_index_files_round_trip(spark, points, queries, tmp_path):
     write_va(VAFile.build(points, "kl", 6), str(tmp_path / "v"))
     for index in (read_rtree(spark, str(tmp_path / "r")), read_va(spark, str(tmp_path / "v"))):
         assert {(r.qid, r.id, r["rank"]) for r in index.knn(queries, 5).collect()} == want
+
+
+def test_domain_is_checked_alike_by_every_method(spark, queries):
+    """Zero, negative, NaN and null coordinates, in points and in queries."""
+    good = [(i, [0.1 + i / 100, 0.2, 0.3, 0.4]) for i in range(40)]
+    schema = "id bigint, vec array<double>"
+    for gen, bad in (("neglog", [0.0, 0.2, 0.3, 0.4]), ("kl", [-0.1, 0.2, 0.3, 0.4]), ("kl", [float("nan"), 0.2, 0.3, 0.4]), ("kl", [None, 0.2, 0.3, 0.4]), ("kl", None)):
+        points = spark.createDataFrame([*good, (99, bad)], schema)
+        for code in costs.METHODS:
+            with pytest.raises(ValueError):
+                costs.run_method(code, points, queries, gen, k=3, workload=queries)
+        assert {r.id for r in knn_scan(points, queries, 100, gen, policy="drop").collect()} == set(range(40))
+    zero = spark.createDataFrame([(1, [0.0, 0.3, 0.3, 0.4])], "qid bigint, vec array<double>")
+    points = spark.createDataFrame(good, schema)
+    for code in costs.METHODS:
+        with pytest.raises(ValueError):
+            costs.run_method(code, points, zero, "kl", theta=0.1, workload=queries)
+    clipped = knn_scan(spark.createDataFrame([*good, (99, [0.0, 0.2, 0.3, 0.4])], schema), queries, 100, "neglog", policy="clip")
+    assert clipped.where("id = 99 and distance > 0").count() == 3
+    with pytest.raises(ValueError):
+        check_domain(spark.createDataFrame([(1, [None, 1.0])], schema), "kl", policy="clip")
+
+
+@pytest.mark.parametrize("code", ["LS", "R-BQ", "V-B", "BBT"])
+def test_zeros_in_points(spark, queries, code):
+    r = np.random.default_rng(9)
+    x = r.dirichlet([0.3] * 4, 200)
+    x[r.random(x.shape) < 0.3] = 0.0
+    points = spark.createDataFrame([(i, row.tolist()) for i, row in enumerate(x)], "id bigint, vec array<double>")
+    found = {(r.qid, r.id, r["rank"]) for r in costs.run_method(code, points, queries, "kl", k=4, page_bytes=512).collect()}
+    assert found == brute(points, queries, "kl", 4)
+
+
+def test_more_queries_than_a_block(points, monkeypatch):
+    from divsearch.operators import search
+
+    every = points.select(F.col("id").alias("qid"), "vec")
+    want = brute(points, every, "kl", 2)
+    monkeypatch.setattr(search, "MAX_QUERIES", 200)
+    assert {(r.qid, r.id, r["rank"]) for r in knn_scan(points, every, 2, "kl").collect()} == want
+    assert {(r.qid, r.id, r["rank"]) for r in RTree.build(points, "kl", 512).knn(every, 2).collect()} == want
+    repeated = every.limit(1).crossJoin(points.select(F.col("id").alias("x"))).drop("x")
+    with pytest.raises(ValueError):
+        knn_scan(points, repeated, 2, "kl").count()
+
+
+def test_cuts_in_several_levels(points, queries):
+    """A sample too small for all leaves: slabs are cut again from samples of their own."""
+    tree = RTree.build(points, "kl", 256, sample_size=60, cut_bits=2)
+    assert tree.leaves.count() > 16 and tree.leaves.agg(F.sum("n")).first()[0] == 300
+    assert {(r.qid, r.id, r["rank"]) for r in tree.knn(queries, 5).collect()} == brute(points, queries, "kl", 5)
+
+
+def test_inserts_split_leaves(points, queries):
+    tree = RTree.build(points.where("id < 40"), "kl", 512).insert(points.where("id >= 40"))
+    assert tree.leaves.agg(F.max("n")).first()[0] <= 512 // 40 and tree.points.count() == 300
+    for mode in ("flat", "best_first"):
+        assert {(r.qid, r.id, r["rank"]) for r in tree.knn(queries, 5, mode=mode).collect()} == brute(points, queries, "kl", 5)
+    nodes = tree.nodes().alias("c").join(tree.nodes().alias("p"), F.expr("c.parent = p.node and c.level = p.level + 1"))
+    assert nodes.where("exists(zip_with(c.lo, p.lo, (x, y) -> x < y), b -> b) or exists(zip_with(c.hi, p.hi, (x, y) -> x > y), b -> b)").count() == 0
+
+
+def test_arrays_and_expressions_give_the_same_bounds(spark):
+    from divsearch.operators import boxes as bx
+    from divsearch.operators.search import block_scores, lift
+    from divsearch.operators.rtree import box_table
+
+    x = np.random.default_rng(6).dirichlet([1.0] * 12, 90)
+    points = spark.createDataFrame([(i, r.tolist()) for i, r in enumerate(x)], "id bigint, vec array<double>")
+    vectors = query_vectors(points.where("id < 4").withColumnRenamed("id", "qid"), "kl", 12)
+    lifted = lift(points, "kl", 12)
+    leaves = box_table(lifted.withColumn("leaf_id", F.col("id") % 9), ["leaf_id"], 12)
+    gen = generator("kl")
+    for bound in ("naive", "separable", "both"):
+        a = {(r.qid, r.leaf_id): (r.lb, r.ub) for r in bx.block_bounds(leaves.select("leaf_id", "n", "lo", "hi"), vectors, gen, 12, bound).collect()}
+        b = {(r.qid, r.leaf_id): (r.lb, r.ub) for r in bx.bounds_of(leaves.join(vectors, how="cross"), gen, 12, bound).collect()}
+        assert a.keys() == b.keys() and all(a[k] == pytest.approx(b[k]) for k in a)
+    near = {(r.qid, r.id): r.distance for r in block_scores(lifted, vectors, 12, theta=0.5).collect()}
+    plain = {(r.qid, r.id): r.distance for r in scored(lifted, vectors, 12).where("distance <= 0.5").collect()}
+    assert near.keys() == plain.keys() and all(near[k] == pytest.approx(plain[k], abs=1e-12) for k in near)
+
+
+def test_ball_tree_is_a_tree(points, queries):
+    from divsearch.operators.balltree import BallTree
+
+    tree = BallTree.build(points, "kl", leaf_size=10, slab_points=100)
+    balls = {(r.tree, r.node): r for r in tree.balls.collect()}
+    assert tree.roots.agg(F.sum("n")).first()[0] == 300 and tree.roots.count() >= 3
+    inner = [r for r in balls.values() if r.left >= 0]
+    assert inner and all(r.n == balls[r.tree, r.left].n + balls[r.tree, r.right].n for r in inner)
+    for r in tree.points.collect():
+        b = balls[r.tree, r.node]
+        assert float(generator("kl").np_divergence(np.array(r.vec), np.array(b.mu))) <= b.radius
+    assert {(r.qid, r.id, r["rank"]) for r in tree.knn(queries, 5).collect()} == brute(points, queries, "kl", 5)
+    cost = tree.cost(queries, k=5).collect()
+    assert len(cost) == 3 and all(0 < r.distances < 300 and 0 < r.bounds_made < len(balls) + 3 for r in cost)
+
+
+def test_search_in_files_reads_chosen_directories(spark, points, queries, tmp_path):
+    from divsearch.operators import boxes as bx
+    from divsearch.operators.search import query_vectors
+    from divsearch.sources.tables import read_index, write_rtree
+
+    write_rtree(RTree.build(points, "kl", 256), str(tmp_path / "r"), 2)
+    tree = read_index(spark, str(tmp_path / "r"))
+    one = queries.limit(1)
+    vectors = query_vectors(one, "kl", 4)
+    chosen = bx.bound_table(tree.leaves, vectors, tree.gen, 4, "both").where("lb <= 0.001").select("qid", "leaf_id")
+    met = bx.members(tree.points, chosen, tree.leaves)
+    plan = met._jdf.queryExecution().executedPlan().toString()
+    assert "bucket" in plan.split("PartitionFilters")[1].split("]")[0]
+    every = tree.points.select("bucket").distinct().count()
+    assert met.select("bucket").distinct().count() < every // 2
+    assert {(r.qid, r.id, r["rank"]) for r in tree.knn(queries, 5).collect()} == brute(points, queries, "kl", 5)
+
+
+def test_event_types_have_no_limit(spark):
+    from divsearch.sources import fixtures as fx
+
+    events = spark.range(300).select(F.concat(F.lit("t"), F.format_string("%03d", F.col("id") % 90)).alias("event_type"))
+    assert len(fx.event_types(events)) == 90
+
+
+def test_vector_import_and_late_rows(spark, tmp_path):
+    from divsearch.sources.tables import read_vectors
+    from divsearch.streaming.windows import drain, hour_windows, late_rows
+
+    (tmp_path / "v.csv").write_text("id,a,b\n1,0.5,0.5\n2,1,3\n")
+    (tmp_path / "v.json").write_text('{"id": 7, "vec": [1, 2.5]}\n')
+    assert [(r.id, r.vec) for r in read_vectors(spark, str(tmp_path / "v.csv"), "csv", columns=["a", "b"]).orderBy("id").collect()] == [(1, [0.5, 0.5]), (2, [1.0, 3.0])]
+    assert [(r.id, r.vec) for r in read_vectors(spark, str(tmp_path / "v.json"), "json").collect()] == [(7, [1.0, 2.5])]
+    for part, hours in (("0", range(0, 48)), ("1", (48,)), ("2", (1, 2, 47, 60))):
+        spark.createDataFrame([(h,) for h in hours], "h int").select(F.expr("timestamp'2024-01-01' + make_interval(0, 0, 0, 0, h)").alias("ts"), F.lit("a").alias("event_type")).coalesce(1).write.parquet(str(tmp_path / "s" / part))
+    stream, report = spark.readStream.schema("ts timestamp, event_type string").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "s" / "*")), []
+    got = {r.start.hour + 24 * (r.start.day - 1): r.n for r in drain(hour_windows(stream, "6 hours", None, "2 hours"), "append", report).collect()}
+    assert got[0] == 6 and got[42] == 7 and 60 not in got and late_rows(report) > 0

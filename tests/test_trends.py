@@ -31,9 +31,11 @@ def test_pages_against_k_and_theta(points, queries):
     by_k = table(ex.sweep(points, queries, "kl", "k", [5, 40], ["R", "R-B", "V"], bits=6), "pages")
     assert by_k["R-B", 5] <= by_k["R", 5] and by_k["R-B", 40] <= by_k["R", 40]
     assert all(by_k[m, 5] <= by_k[m, 40] for m in ("R", "R-B", "V"))
-    rows = ex.sweep(points, queries, "kl", "theta", [0.005, 0.08], ["R-B", "V"], bits=6)
+    rows = ex.sweep(points, queries, "kl", "theta", [0.005, 0.08], ["R-B", "V"], bits=6, page_bytes=512)
     pages, bounds = table(rows, "pages"), table(rows, "bounds")
-    assert pages["R-B", 0.005] <= pages["R-B", 0.08] and bounds["V", 0.005] == bounds["V", 0.08] == 1600
+    # a tree computes more bounds as theta grows, an approximation file always the same
+    assert pages["R-B", 0.005] < pages["R-B", 0.08] and bounds["R-B", 0.005] < bounds["R-B", 0.08]
+    assert bounds["V", 0.005] == bounds["V", 0.08] == 1600
 
 
 def test_pages_against_page_size_and_bits(points, queries):
@@ -57,7 +59,7 @@ def test_improved_bounds_matter_less_with_many_bits(points, queries):
 
 
 def test_scan_grows_linearly(points):
-    sizes = ex.over_sizes(points, "kl", [0.5, 1.0], ["LS", "V"], lambda p: p.orderBy("id").limit(3).select(F.col("id").alias("qid"), "vec"))
+    sizes = ex.over_sizes(points, "kl", [0.5, 1.0], ["LS", "V"])
     n = table(sizes, "bounds")["V", 0.5]
     assert 650 < n < 950 and table(sizes, "distances")["LS", 1.0] == 1600
 
@@ -84,3 +86,21 @@ def test_query_stream_against_a_static_index(spark, points, queries, tmp_path):
     run = probe(stream, lambda batch: tree.knn(batch, 3), lambda answer, n: found.extend((r.qid, r.id) for r in answer.collect()))
     run.option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start().awaitTermination()
     assert set(found) == {(r.qid, r.id) for r in knn_scan(points, queries, 3, "kl").collect()} and len(found) == 15
+
+
+def test_ball_tree_counters_and_cpu(points, queries):
+    rows = ex.sweep(points, queries, "kl", "k", [5, 40], ["BBT"])
+    bounds, distances, pages = (table(rows, m) for m in ("bounds", "distances", "pages"))
+    assert 0 < bounds["BBT", 5] <= bounds["BBT", 40] and distances["BBT", 5] <= distances["BBT", 40] < 1600 and pages["BBT", 5] is None
+    seen = ex.query_cpu("V", points, "kl", [queries, queries], queries, 5)
+    assert 0 < seen["least"] <= seen["mean"] <= seen["most"]
+    assert ex.build_ratios({"R": 2.0, "BBT": 6.0, "V": 1.0}) == {"BBT/R": 3.0, "R/V": 2.0}
+
+
+def test_workload_bits_lower_the_distortion_of_skewed_data(points, queries):
+    from divsearch.functions.workload import allocate_bits, grid_distortion
+
+    w = ex.grid_weights(points, queries, "neglog")
+    assert grid_distortion(w, allocate_bits(w, 6 * len(w))) < grid_distortion(w, [6] * len(w))
+    size = {m: costs.index_size(costs.index_of(m, points, queries, "neglog", bits=6)).first() for m in ("V", "V-BQ", "R", "BBT")}
+    assert size["V"].bytes == size["V-BQ"].bytes == 1600 * 5 * 6 // 8 and size["R"].points == size["BBT"].points == 1600
