@@ -573,7 +573,7 @@ def index_boxes(s: SparkSession, d: str) -> DataFrame:
     write_rtree(RTree.build(fields(s, d), "kl"), path)
     remove_at_end(s, path)
     datasource.register_index(s)
-    return s.read.format("divsearch_index").load(path).agg(F.sum("n").alias("points"), F.count(F.lit(1)).alias("leaves"))
+    return s.read.format("divsearch_index").load(path).agg(F.sum("n").alias("points"), (F.count(F.lit(1)) > 1).alias("several"))
 
 
 def type_pivot(s: SparkSession, d: str) -> DataFrame:
@@ -843,7 +843,7 @@ def oracle_sql() -> dict[str, str]:
         "range_join_kl": sql.within(text, q, "kl", 26, THETA), "asof_events": LAST_SQL, "answer_set_ops": SHARED_SQL,
         "events_rollup": "SELECT event_type, hour(ts)::INT AS hour, count(*) AS n, round(sum(value), 2) AS total, grouping_id(event_type, hour(ts)) AS grouping FROM events GROUP BY ROLLUP (event_type, hour(ts))",
         "events_grouping_sets": SETS_SQL, "event_type_pivot": PIVOT_SQL, "event_props": PROPS_SQL, "quantile_cuts": CUTS_SQL, "distinct_cells": distinct_sql(),
-        "nearest_array": NEAREST_SQL, "probe_udtf": f"SELECT qid, id, distance FROM ({sql.knn(sql.FIELDS, sql.sample(2), 'kl', 8, K)})",
+        "index_source": "SELECT count(*)::BIGINT AS points, count(*) > 56 AS several FROM customer", "nearest_array": NEAREST_SQL, "probe_udtf": f"SELECT qid, id, distance FROM ({sql.knn(sql.FIELDS, sql.sample(2), 'kl', 8, K)})",
         "grid_fit": GRID_SQL, "va_cells": CELLS_SQL, "scan_pages": PAGES_SQL, "sql_search": SQL_SEARCH, "datasource_uniform": SOURCE_SQL,
         "stream_row_windows": STREAM_SQL, "stream_query_stats": STREAM_STATS_SQL, "stream_late_rows": LATE_SQL,
         "field_knn_neglog": sql.knn(sql.FIELDS, q, "neglog", 8, K), "knn_label_vote": AGREE_SQL, "metric_violations": METRIC_SQL, "session_hist": sql.SESSIONS,
