@@ -775,7 +775,7 @@ def queries() -> dict[str, Query]:
         found[f"zero_knn_{name(code)}"] = zero_knn(code)
     found |= {
         "exp_bits": _grid(small_clustered(8), "kl", "bits", GRID_BITS, ["V", "V-BQ"]), "exp_bits_io": _bits_io,
-        "exp_dim": _dims(small_clustered, "neglog", GRID_D, ["LS", "R", "R-BQ", "V", "V-BQ"]), "exp_dim_kl": _dims(small_clustered, "kl", GRID_D, ["LS", "R", "R-B", "R-BQ", "V-BQ"]),
+        "exp_dim": _dims(small_clustered, "neglog", GRID_D, ["LS", "R", "R-BQ", "V-BQ"]), "exp_dim_kl": _dims(small_clustered, "kl", [2, 8, 32], ["LS", "R", "R-B", "R-BQ"]),
         "exp_k": _grid(f, "kl", "k", GRID_K, ["LS", *half]), "exp_k_packets": _grid(packets, "kl", "k", GRID_K, half), "exp_k_clustered": _grid(small_clustered(8), "neglog", "k", GRID_K, half),
         "exp_page": _grid(f, "kl", "page_bytes", GRID_PAGES, half), "exp_page_packets": _grid(packets, "kl", "page_bytes", GRID_PAGES, half),
         "exp_size": exp_size, "exp_theta": _grid(f, "kl", "theta", GRID_THETA, half), "exp_theta_packets": _grid(packets, "kl", "theta", GRID_THETA, half),
@@ -787,21 +787,21 @@ def queries() -> dict[str, Query]:
     return found
 
 
-BITS_D = [2, 8, 16, 32]
+BITS_D = {"uniform": [2, 8, 32], "clustered": [8]}
 
 
 def _bits_io(s: SparkSession, d: str) -> DataFrame:
     """Bits by dimension on uniform data (KL) and clustered data (log-ratio)."""
     rows = []
     for data, make, gen in (("uniform", small_uniform, "kl"), ("clustered", small_clustered, "neglog")):
-        rows += [_grid(make(n), gen, "bits", GRID_BITS, ["V"])(s, d).withColumn("data", F.lit(data)).withColumn("d", F.lit(n)) for n in BITS_D]
+        rows += [_grid(make(n), gen, "bits", GRID_BITS, ["V"])(s, d).withColumn("data", F.lit(data)).withColumn("d", F.lit(n)) for n in BITS_D[data]]
     return reduce(DataFrame.unionByName, rows)
 
 
 def bits_io_sql() -> str:
     labs, rows = [], []
     for data, make, gen in (("uniform", lambda n: sql.md5_uniform(n, key="c_custkey", table="customer"), "kl"), ("clustered", lambda n: sql.mixture_points("c_custkey", "customer", n), "neglog")):
-        for n in BITS_D:
+        for n in BITS_D[data]:
             labs.append(sql.Lab(make(n), n, gen, [K], name=f"{data[0]}{n}_"))
             rows += [f"SELECT *, '{data}' AS data, {n} AS d FROM ({labs[-1].row('V', 'bits', b, bits=b)})" for b in GRID_BITS]
     return sql.labs(labs, rows)
@@ -835,7 +835,7 @@ def oracle_sql() -> dict[str, str]:
         "packet_knn": packet, "packet_range": sql.within(sql.WINDOWS, q, "kl", 72, 0.005), "field_counts": sql.FIELD_COUNTS, "coedge": sql.EDGES, "hop_average": sql.hop_average(10),
         "uniform_points": f"SELECT id, {', '.join(f'vec[{i + 1}] AS v{i}' for i in range(4))} FROM ({sql.md5_uniform(4)})", "clustered_points": sql.mixture(8),
         # every query has its k nearest within this distance
-        "lineitem_range": sql.within(sql.BOX4, q, "kl", 4, 0.005), "lineitem_rtree_knn": sql.distances(sql.BOX4, q, "kl", 4) + sql.ranked(K, "WHERE d <= 0.1"),
+        "lineitem_range": sql.within(sql.BOX4, q, "kl", 4, 0.005), "lineitem_rtree_knn": sql.distances(sql.BOX4, q, "kl", 4) + sql.ranked(K, "WHERE d <= 0.2"),
         "embedding_knn": sql.knn(sql.EMBED16, q, "kl", 16, K), "embedding_exp_knn": sql.knn(sql.EMBED_RAW, q, "exp", 16, K), "user_spectrum_knn": sql.knn(sql.SPECTRUM, q, "neglog", 24, K),
         "events_window_hist": "SELECT time_bucket(INTERVAL 6 HOURS, ts, TIMESTAMP '1970-01-01') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2",
         "kl_vs_euclid": f"SELECT a.qid, a.id AS kl, b.id AS euclid FROM ({_first('kl')}) a JOIN ({_first('sq_euclidean')}) b USING (qid)",
@@ -848,7 +848,7 @@ def oracle_sql() -> dict[str, str]:
         "stream_row_windows": STREAM_SQL, "stream_query_stats": STREAM_STATS_SQL, "stream_late_rows": LATE_SQL,
         "field_knn_neglog": sql.knn(sql.FIELDS, q, "neglog", 8, K), "knn_label_vote": AGREE_SQL, "metric_violations": METRIC_SQL, "session_hist": sql.SESSIONS,
         "exp_bits": sql.sweep(small(8), 8, "kl", "bits", GRID_BITS, ["V", "V-BQ"]), "exp_bits_io": bits_io_sql(),
-        "exp_dim": sql.over_dimensions(small, "neglog", GRID_D, ["LS", "R", "R-BQ", "V", "V-BQ"]), "exp_dim_kl": sql.over_dimensions(small, "kl", GRID_D, ["LS", "R", "R-B", "R-BQ", "V-BQ"]),
+        "exp_dim": sql.over_dimensions(small, "neglog", GRID_D, ["LS", "R", "R-BQ", "V-BQ"]), "exp_dim_kl": sql.over_dimensions(small, "kl", [2, 8, 32], ["LS", "R", "R-B", "R-BQ"]),
         "exp_k": sql.sweep(sql.FIELDS, 8, "kl", "k", GRID_K, ["LS", *half]), "exp_k_packets": sql.sweep(sql.WINDOWS, 72, "kl", "k", GRID_K, half, levels=14),
         "exp_k_clustered": sql.sweep(small(8), 8, "neglog", "k", GRID_K, half), "exp_page": sql.sweep(sql.FIELDS, 8, "kl", "page_bytes", GRID_PAGES, half),
         "exp_page_packets": sql.sweep(sql.WINDOWS, 72, "kl", "page_bytes", GRID_PAGES, half, levels=14),
