@@ -129,7 +129,8 @@ def training_lifts(docs: DataFrame, labels: DataFrame, s: Settings, id_col: str
 
     known = known_labels(labels, "toxic", id_col).select("k", (F.col("y") * 2 + is_check().cast("int")).cast("int").alias("slot"))
     slim = docs.where(~is_held_out(id_col)).select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    rows = slim.join(known, F.col("id") == F.col("k")).select("text", "slot")
+    # labels grow with the documents: both sides are shuffled, at every size alike
+    rows = slim.join(known.hint("merge"), F.col("id") == F.col("k")).select("text", "slot")
     slots = [F.sum(F.when(F.col("slot") == i, F.col("n")).otherwise(0)).cast("double").alias(f"n{i}") for i in range(4)]
     counts = materialise(rows.mapInArrow(run, "w string, slot int, n bigint").groupBy("w").agg(*slots), "toxic-words")
     size = counts.where("w = ''").first()
