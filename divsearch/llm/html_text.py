@@ -275,26 +275,20 @@ class Page:
 def main_text(page: Page, before: list[tuple[int, Page]], after: list[tuple[int, Page]]) -> str:
     """The page's text after deleting what it shares with its neighbours: pages of its host,
     nearest first, each with the length of the path prefix it shares."""
-    if page.article:
-        drop = _frame(page, before, after)
+    # nearest first, the page before on ties
+    near = sorted([(-n, i, 0, p) for i, (n, p) in enumerate(before)] + [(-n, i, 1, p) for i, (n, p) in enumerate(after)], key=lambda x: x[:3])
+    side, nearest, shared = next(((side, p, shared) for *_, side, p in near for shared, version in [page.meet(p)] if not version), (0, None, set()))
+    if page.article and shared:  # a marked article loses only what the page on its other side shares too
+        rest = (s for _, p in (before if side else after) for s, version in [page.meet(p)] if not version and not nearest.meet(p)[1])
+        drop = _frame(page, shared & next(rest, set()))
     else:
-        # nearest first, the page before on ties
-        near = sorted([(-n, i, 0, p) for i, (n, p) in enumerate(before)] + [(-n, i, 1, p) for i, (n, p) in enumerate(after)], key=lambda x: x[:3])
-        drop = next((shared for *_, p in near for shared, version in [page.meet(p)] if not version), set())
+        drop = shared
     return "\n\n".join(page.lines[i] for i in sorted(page.open - drop))
 
 
-def _frame(page: Page, before: list, after: list) -> set[int]:
-    """Lines at the ends of an article, other than prose, that the pages on both sides share."""
-    if not before or not after or not page.open:
-        return set()
-    (_, a), (_, b) = before[0], after[0]
-    if page.prose[min(page.open)] and page.prose[max(page.open)]:
-        return set()
-    (one, v1), (two, v2) = page.meet(a), page.meet(b)
-    if v1 or v2 or a.meet(b)[1]:
-        return set()
-    shared, own, drop = one & two, sorted(page.open), set()
+def _frame(page: Page, shared: set[int]) -> set[int]:
+    """What differencing may delete of a marked article: lines at its ends, other than prose."""
+    own, drop = sorted(page.open), set()
     for side in (own, own[::-1]):
         for i in side:
             if i not in shared or page.prose[i]:
