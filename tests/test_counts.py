@@ -59,3 +59,19 @@ def test_keys_are_dealt_before_vectors_are_made(spark, tmp_path):
     one = spark.read.parquet(str(tmp_path / "keys"))
     assert one.rdd.getNumPartitions() == 1 and fx.dealt(one).rdd.getNumPartitions() > 1
     assert fx.md5_mixture(one, 3).count() == 40
+
+
+@pytest.mark.parametrize("buyers, shift", [(1000, 0), (6, 0), (1000, 1 << 33)])
+def test_shared_parts_are_counted_without_rows_for_pairs(spark, tmp_path, monkeypatch, buyers, shift):
+    rng = np.random.default_rng(5)
+    items = [(i, int(p)) for i in range(60) for p in rng.integers(0, 25, 8)]
+    spark.createDataFrame(items, "l_orderkey bigint, l_partkey bigint").write.parquet(str(tmp_path / "lineitem.parquet"))
+    spark.createDataFrame([(i, i // 2 + shift) for i in range(60)], "o_orderkey bigint, o_custkey bigint").write.parquet(str(tmp_path / "orders.parquet"))
+    monkeypatch.setattr(fx, "PART_PAIRS", 100)
+    owns = {c: {p for i, p in items if i // 2 == c} for c in range(30)}
+    wanted = {(a + shift, b + shift) for a in owns for b in owns if a < b and len(owns[a] & owns[b]) >= 6}
+    found = fx.co_customers(spark, str(tmp_path), 6, buyers)
+    rows = [tuple(r) for r in found.collect()]
+    assert set(rows) == wanted and len(rows) == len(wanted) > 10
+    if not shift:  # pairs that fit one number travel as compressed differences
+        assert "Aggregate" not in found._jdf.queryExecution().optimizedPlan().toString().split("MapInArrow")[1]
