@@ -39,3 +39,17 @@ def test_payloads_that_share_a_source_stay_apart(spark):
     found = {bytes(x.payload_sha256).hex(): x for x in media.reconstruct(held, linked, b"", s).collect()}
     assert set(found) == {x.payload_sha256 for x in plain.values()}
     assert all(bytes(found[x.payload_sha256].media_sha256).hex() == x.media_sha256 for x in plain.values())
+
+
+def test_borrowed_chunks_come_from_the_store(spark, monkeypatch):
+    """A payload that borrows is built from what others lend: without it there is an error."""
+    import pytest
+
+    r = random.Random(5)
+    passage = prose(r, 120)
+    docs = spark.createDataFrame([(i, f"{prose(r, 40 + i)} {passage} {prose(r, 50)}") for i in range(6)], "doc_id bigint, text string")
+    linked = media.links(media.chunk_refs(docs)).localCheckpoint()
+    held = media.bodies(docs, b"")
+    assert media.reconstruct(held, linked, b"").count() == 6
+    with pytest.raises(Exception, match="a borrowed chunk is missing"):
+        media.reconstruct(held, linked.where("not lends"), b"").collect()
